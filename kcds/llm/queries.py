@@ -2,16 +2,18 @@
 
 from __future__ import annotations
 
-from kcds.llm import byte_bpe, exact_dedup, fair_mix
+from kcds.llm import byte_bpe, exact_dedup, fair_mix, host_extract, warc
 
 
 def queries() -> dict:
     return {
         "op1_exact_dedup": exact_dedup.op1_exact_dedup,
         "op3_fair_mix": fair_mix.op3_fair_mix,
+        "op5_warc": warc.op5_warc,
+        "op7_host_extract": host_extract.op7_host_extract,
         "op10_byte_bpe": byte_bpe.op10_byte_bpe,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_exact_dedup": exact_dedup.ORACLE, "op3_fair_mix": fair_mix.ORACLE}
+    return {"op1_exact_dedup": exact_dedup.ORACLE, "op3_fair_mix": fair_mix.ORACLE, "op5_warc": warc.ORACLE}
