@@ -111,12 +111,11 @@ def fair_mix(
     of_slot = sliced.groupBy("slot").agg(F.sum("size").alias("slot_size"))
     slots = of_slot.select(F.col("slot").alias("slot2"), F.coalesce(F.sum("slot_size").over(Window.orderBy("slot").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("offset"))
     order = Window.partitionBy("slot").orderBy("finish", F.col("source").asc_nulls_last(), "key", "doc_id", "epoch", "size").rowsBetween(Window.unboundedPreceding, 0)
-    budget = targets.agg(F.coalesce(F.sum("source_size"), F.lit(0)).alias("budget"))
+    budget = targets.agg(F.sum("source_size")).first()[0] or 0
     taken = (
         sliced.withColumn("running", F.sum("size").over(order))
         .join(slots, F.col("slot") == F.col("slot2"))
-        .join(F.broadcast(budget))  # one row
-        .where(F.col("running") + F.col("offset") <= F.col("budget"))
+        .where(F.col("running") + F.col("offset") <= budget)
         .groupBy("doc_id", "source", "key")
         .agg(F.sum("size").alias("taken"))
     )

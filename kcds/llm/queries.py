@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from kcds.llm import byte_bpe, exact_dedup, fair_mix, host_extract, warc
+from kcds.llm import byte_bpe, exact_dedup, fair_mix, host_extract, robust_quality, warc
 
 
 def queries() -> dict:
     return {
         "op1_exact_dedup": exact_dedup.op1_exact_dedup,
+        "op2_robust_quality": robust_quality.op2_robust_quality,
         "op3_fair_mix": fair_mix.op3_fair_mix,
         "op5_warc": warc.op5_warc,
         "op7_host_extract": host_extract.op7_host_extract,
