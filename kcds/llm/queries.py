@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from kcds.llm import byte_bpe, exact_dedup, fair_mix, host_extract, robust_quality, warc
+from kcds.llm import byte_bpe, exact_dedup, fair_mix, host_extract, pii, robust_quality, warc
 
 
 def queries() -> dict:
@@ -12,6 +12,7 @@ def queries() -> dict:
         "op3_fair_mix": fair_mix.op3_fair_mix,
         "op5_warc": warc.op5_warc,
         "op7_host_extract": host_extract.op7_host_extract,
+        "op9_pii": pii.op9_pii,
         "op10_byte_bpe": byte_bpe.op10_byte_bpe,
     }
 
