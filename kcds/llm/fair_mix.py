@@ -155,3 +155,11 @@ k AS (SELECT doc_id, source, sum(size)::BIGINT AS taken FROM r WHERE running <=
 SELECT q.doc_id, q.size, q.source_size, q.target, coalesce(k.taken, 0)::BIGINT AS taken
 FROM q LEFT JOIN k ON q.doc_id = k.doc_id AND q.source IS NOT DISTINCT FROM k.source
 """
+
+
+def mixed_documents(docs: DataFrame, id_col: str = "doc_id", **options) -> DataFrame:
+    """``docs`` as the mix takes them: a document as many times as its words are taken, none left out of it; columns unchanged."""
+    taken = fair_mix(docs, id_col, **options).where("taken > 0")
+    times = taken.groupBy(F.col("doc_id").alias("__mixed")).agg(F.max(F.col("taken") / F.col("size")).cast("int").alias("__times"))
+    out = docs.join(times, docs[id_col] == times["__mixed"])
+    return out.withColumn("__times", F.explode(F.sequence(F.lit(1), F.col("__times")))).select(*[docs[c] for c in docs.columns])
