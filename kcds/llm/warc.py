@@ -59,21 +59,22 @@ def _matches(headers: dict[str, str], wanted: list[tuple]) -> bool:
 def _records(stream, start: int, end: int, wanted: list[tuple], payloads: str):
     """(headers, payload or None) of the records that start in [start, end) and match; other payloads are skipped by seeking."""
     stream.seek(start)
-    while end < 0 or stream.tell() < end:
-        line = stream.readline()
-        while line in (b"\r\n", b"\n"):
-            line = stream.readline()
-        if not line:
+    while True:
+        at = stream.tell()
+        while (line := stream.readline()) in (b"\r\n", b"\n"):
+            at += len(line)
+        if not line or 0 <= end <= at:  # a record belongs to the block that it starts in
             return
         if not line.startswith(b"WARC/"):
-            raise ValueError(f"no record at byte {stream.tell() - len(line)}: {line[:40]!r}")
+            raise ValueError(f"no record at byte {at}: {line[:40]!r}")
         headers: dict[str, str] = {}
         while (line := stream.readline()) not in (b"\r\n", b"\n", b""):
             name, _, value = line.decode("utf-8", "replace").partition(":")
             headers[name.strip().lower()] = value.strip()
         length = int(headers.get("content-length", 0))
         take = _matches(headers, wanted)
-        if take and (payloads == "all" or payloads == headers.get("warc-type")):
+        kind = headers.get("warc-type")
+        if take and kind != "revisit" and payloads in ("all", kind):
             block = stream.read(length)
             if headers.get("content-type", "").startswith("application/http"):
                 block = block.partition(b"\r\n\r\n")[2]
