@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import corpus_pipeline
-from kcds.llm import bag_minhash, byte_bpe, exact_dedup, fair_mix, host_extract, pii, robust_quality, warc
+from kcds.llm import bag_minhash, byte_bpe, exact_dedup, fair_mix, host_extract, pii, repeated_bytes, robust_quality, warc
 
 
 def queries() -> dict:
@@ -13,6 +13,7 @@ def queries() -> dict:
         "op3_fair_mix": fair_mix.op3_fair_mix,
         "op4_bag_minhash": bag_minhash.op4_bag_minhash,
         "op5_warc": warc.op5_warc,
+        "op6_repeated_bytes": repeated_bytes.op6_repeated_bytes,
         "op7_host_extract": host_extract.op7_host_extract,
         "op9_pii": pii.op9_pii,
         "pipeline": corpus_pipeline.run,
