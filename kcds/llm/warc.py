@@ -88,8 +88,8 @@ def _records(stream, start: int, end: int, wanted: list[tuple], payloads: str):
 class _Gunzip(io.RawIOBase):
     """Forward-only view of concatenated gzip members (one a record); seeking ahead inflates without keeping."""
 
-    def __init__(self, raw):
-        self.raw, self.z, self.pos, self.rest = raw, zlib.decompressobj(31), 0, b""
+    def __init__(self, raw, compressed: int):
+        self.raw, self.left, self.z, self.rest = raw, compressed, zlib.decompressobj(31), b""
 
     def readable(self):
         return True
@@ -99,17 +99,21 @@ class _Gunzip(io.RawIOBase):
             if self.z.eof:
                 tail = self.z.unused_data
                 self.z = zlib.decompressobj(31)
-                data = tail or self.raw.read(1 << 16)
+                data = tail or self._more()
             else:
-                data = self.raw.read(1 << 16)
+                data = self._more()
             if not data:
                 return 0
             self.rest = self.z.decompress(data)
         n = min(len(out), len(self.rest))
         out[:n], self.rest = self.rest[:n], self.rest[n:]
-        self.pos += n
         return n
 
+    def _more(self) -> bytes:
+        data = self.raw.read(1 << 16 if self.left < 0 else min(1 << 16, self.left))
+        self.left -= len(data) if self.left >= 0 else 0
+        return data
+
 
 class _Forward:
     """tell, readline, read and relative seek over a forward-only stream."""
@@ -173,14 +177,17 @@ class WarcReader(DataSourceReader):
         if not partition.file:
             return
         fs, _ = _open_fs(self.path)
-        if partition.file.endswith(".gz"):
-            raw = fs.open_input_stream(partition.file, compression=None)
-            stream = _Forward(_Gunzip(raw))
+        start, end = partition.start, partition.end
+        raw = fs.open_input_file(partition.file)
+        if partition.file.endswith(".gz"):  # blocks are ranges of compressed bytes that hold whole members
+            raw.seek(start)
+            stream = _Forward(_Gunzip(raw, end - start if end >= 0 else -1))
+            start, end = 0, -1
         else:
-            stream = io.BufferedReader(fs.open_input_file(partition.file), 1 << 16)
+            stream = io.BufferedReader(raw, 1 << 16)
         rows: list[tuple] = []
         held = 0
-        for h, payload in _records(stream, partition.start, partition.end, self.wanted, self.payloads):
+        for h, payload in _records(stream, start, end, self.wanted, self.payloads):
             digest = h.get("warc-payload-digest")
             length = h.get("x-payload-length")
             rows.append((h.get("warc-record-id"), h.get("warc-type"), h.get("warc-target-uri"), h.get("warc-date"), h.get("warc-refers-to"), digest.removeprefix("sha256:") if digest else None, int(length) if length else None, int(h.get("content-length", 0)), payload))
@@ -221,9 +228,8 @@ class WarcWriter(DataSourceWriter):
         def close():
             if out is not None:
                 out.close()
-                if not self.gzip:
-                    with fs.open_output_stream(f"{written[-1]}.idx") as s:
-                        s.write(json.dumps(starts).encode())
+                with fs.open_output_stream(f"{written[-1]}.idx", compression=None) as s:
+                    s.write(json.dumps(starts).encode())
 
         for row in iterator:
             if out is None or (size - starts[-1] >= BLOCK_BYTES and len(starts) >= BLOCKS_PER_FILE):
@@ -234,7 +240,7 @@ class WarcWriter(DataSourceWriter):
                 starts.append(size)
             record = _record(row)
             if self.gzip:
-                z = zlib.compressobj(6, zlib.DEFLATED, 31)
+                z = zlib.compressobj(3, zlib.DEFLATED, 31)
                 record = z.compress(record) + z.flush()
             out.write(record)
             size += len(record)
@@ -246,8 +252,7 @@ class WarcWriter(DataSourceWriter):
         for m in messages:
             for f in m.files if m else ():
                 name = posixpath.basename(f)
-                if not self.gzip:
-                    fs.move(f"{f}.idx", f"{root}/{name}.idx")
+                fs.move(f"{f}.idx", f"{root}/{name}.idx")
                 fs.move(f, f"{root}/{name}")
         self._clear()
 
@@ -346,7 +351,7 @@ def read_archive(spark: SparkSession, path: str, payload: str = "all") -> DataFr
 def op5_warc(spark, sf_dir: str) -> DataFrame:
     """Write every page, read the archives back, and report each record; digests of responses are taken from the payload as read."""
     path = f"{checkpoint_dir(spark)}/warc-{uuid.uuid4().hex}"
-    archive_pages(spark.read.parquet(f"{sf_dir}/pages.parquet"), path)
+    archive_pages(spark.read.parquet(f"{sf_dir}/pages.parquet"), path, compression="gzip")
     page = lambda c: F.regexp_extract(c, "^<urn:page:(-?[0-9]*)>$", 1).try_cast("long")
     stored = F.col("record_type") == "response"
     return read_archive(spark, path).select(

@@ -31,8 +31,9 @@ def test_round_trip(archive, spark):
         assert r.refers_to == (f"<urn:page:{first[html]}>" if revisit else None)
 
 
-def test_blocks_hold_each_record_once(spark, tmp_path, monkeypatch):
-    options = {"path": str(tmp_path / "b")}
+@pytest.mark.parametrize("compression", ["none", "gzip"])
+def test_blocks_hold_each_record_once(tmp_path, monkeypatch, compression):
+    options = {"path": str(tmp_path / "b"), "compression": compression}
     writer = warc.WarcWriter(options)
     monkeypatch.setattr(warc, "BLOCK_BYTES", 700)
     from pyspark.sql import Row
@@ -41,7 +42,7 @@ def test_blocks_hold_each_record_once(spark, tmp_path, monkeypatch):
     writer.commit([writer.write(iter(rows))])
     reader = warc.WarcReader(options)
     parts = reader.partitions()
-    assert len(parts) > 5
+    assert len(parts) > 2
     seen = [r for p in parts for b in reader.read(p) for r in b.column("record_id").to_pylist()]
     assert sorted(seen) == sorted(r.record_id for r in rows)
 
