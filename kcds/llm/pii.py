@@ -158,6 +158,12 @@ def bootstrap(docs: DataFrame, found: DataFrame, text_col: str = "text") -> Data
         return supported.select("kind", "left")
     # a candidate's pattern can only gain known instances from candidates, so its uses are needed too
     lefts = durable(supported.select("left").union(cands.groupBy("left").agg(F.count("*").alias("c")).where(F.col("c") >= MIN_KNOWN).select("left")).distinct())
+    # a pattern whose possible hits are too few for its uses in any part of the corpus alone can
+    # never be trusted, so the count over the whole corpus is left to those that pass in one part
+    possible = seeds.select("left", "n").union(cands.select("left", "n")).groupBy("left").agg(F.sum("n").alias("possible"))
+    part = docs.where(F.contains(F.col(text_col).cast("string"), F.lit("@")) | F.contains(F.col(text_col).cast("string"), F.lit("+")))
+    there = corpus_counts(part, lefts, text_col).join(possible, "left").where(F.col("possible") < MIN_CONFIDENCE * F.col("uses"))
+    lefts = durable(lefts.join(there, "left", "left_anti"))
     uses = durable(corpus_counts(docs, lefts, text_col))
     trusted = None
     for _ in range(ROUNDS):
