@@ -2,24 +2,25 @@
 
 from __future__ import annotations
 
+import hashlib
 import re
 
 import numpy as np
 import pyarrow as pa
-import pyarrow.compute as pc
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from kcds.llm.arrow import slices
 from kcds.operators.components import star_contract
-from kcds.session import durable
+from kcds.session import durable, stored
 
 _WORD = re.compile(r"[^\x20\x09-\x0D]+")
 SHINGLE, SIMILARITY = 5, 0.8
 #: 24 bands of 5 values: a pair at similarity 0.8 shares a band with probability 0.99993.
 BANDS, ROWS = 24, 5
-LEADER_ROUNDS = 6
+#: Leaders that a bucket tries before its components are compared pair by pair; rows that a broadcast may hold.
+LEADER_ROUNDS, BROADCAST_ROWS = 3, 200_000
 _U = np.uint64
 _MEMO = 500_000
 
@@ -130,42 +131,52 @@ def overlap(a: tuple[np.ndarray, np.ndarray], b: tuple[np.ndarray, np.ndarray])
     return shared / total if total else 1.0
 
 
-def _band_rows(reps: DataFrame) -> DataFrame:
-    """(doc, words, keys): the band keys of every representative and the size of its bag."""
+def _signed(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """(doc, sha, bag, keys): identity of the text, size of its bag and its band keys; no shuffle, equal texts of a slice are worked out once."""
 
     def run(batches):
         shingle = Shingler()
         for whole in batches:
             for batch in slices(whole, "text", 2 << 20):
-                bags = [shingle(t) for t in batch.column("text").to_pylist()]
+                texts = batch.column("text").to_pylist()
+                distinct: dict[str, int] = {}
+                place = np.array([distinct.setdefault(t, len(distinct)) for t in texts], np.int64)
+                bags = [shingle(t) for t in distinct]
                 keys = band_keys(signatures(bags))
                 sizes = np.array([int(c.sum()) for _, c in bags], np.int64)
-                full = sizes > 0
-                ids = batch.column("doc").filter(pa.array(full))
-                flat = pa.array(keys[full].reshape(-1))
-                lists = pa.ListArray.from_arrays(pa.array(np.arange(0, full.sum() * BANDS + 1, BANDS, dtype=np.int32)), flat)
-                yield pa.RecordBatch.from_arrays([ids, pa.array(sizes[full]), lists], names=["doc", "bag", "keys"])
+                shas = [hashlib.sha256(t.encode()).digest() for t in distinct]
+                lists = [k if n else None for k, n in zip(keys, sizes)]
+                yield pa.RecordBatch.from_arrays(
+                    [batch.column("doc"), pa.array([shas[i] for i in place]), pa.array(sizes[place]), pa.array([lists[i] for i in place], pa.list_(pa.int64()))], names=["doc", "sha", "bag", "keys"]
+                )
 
-    return reps.mapInArrow(run, "doc long, bag long, keys array<long>")
+    text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
+    return docs.select(F.col(id_col).cast("long").alias("doc"), text.alias("text")).mapInArrow(run, "doc long, sha binary, bag long, keys array<long>")
+
+
+def _few(df: DataFrame) -> DataFrame:
+    """df marked for broadcast while it is small; beyond that the join shuffles."""
+    return F.broadcast(df) if df.count() <= BROADCAST_ROWS else df
 
 
-def _verified(pairs: DataFrame, reps: DataFrame, threshold: float) -> DataFrame:
+def _verified(pairs: DataFrame, texts: DataFrame, threshold: float) -> DataFrame:
     """The pairs (a, b) whose bags reach the threshold, decided on the whole texts."""
-    left = pairs.join(reps.select(F.col("doc").alias("a"), F.col("text").alias("text_a")), "a")
-    both = left.join(reps.select(F.col("doc").alias("b"), F.col("text").alias("text_b")), "b")
+    left = texts.select(F.col("doc").alias("a"), F.col("text").alias("text_a")).join(_few(pairs), "a")
+    needed = _few(durable(pairs.select(F.col("b").alias("doc")).distinct()))
+    right = texts.join(needed, "doc", "left_semi").select(F.col("doc").alias("b"), F.col("text").alias("text_b"))
 
     def run(batches):
         shingle = Shingler()
-        for batch in batches:
-            keep, last, bag = [], None, None
-            for x, tx, ty in zip(batch.column("a").to_pylist(), batch.column("text_a").to_pylist(), batch.column("text_b").to_pylist()):
-                if x != last:
-                    last, bag = x, shingle(tx)
-                keep.append(overlap(bag, shingle(ty)) >= threshold)
-            out = batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
-            yield pa.RecordBatch.from_arrays([pc.cast(out.column(0), pa.int64()), pc.cast(out.column(1), pa.int64())], names=["a", "b"])
+        for whole in batches:
+            for batch in slices(whole, "text_a", 2 << 20):
+                keep, last, bag = [], None, None
+                for x, tx, ty in zip(batch.column("a").to_pylist(), batch.column("text_a").to_pylist(), batch.column("text_b").to_pylist()):
+                    if x != last:
+                        last, bag = x, shingle(tx)
+                    keep.append(overlap(bag, shingle(ty)) >= threshold)
+                yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
-    return both.select("a", "b", "text_a", "text_b").mapInArrow(run, "a long, b long")
+    return left.join(right, "b").select("a", "b", "text_a", "text_b").mapInArrow(run, "a long, b long")
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: float = SIMILARITY) -> DataFrame:
@@ -174,83 +185,93 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     Two texts are linked if the weighted Jaccard similarity of their multisets of 5-word
     shingles is at least ``threshold``; classes are the connected components of the links.
 
-    1. Equal texts collapse to the one with the smallest id, by a grouped hash and byte count.
-    2. Every representative gets a BagMinHash signature; equal bands make candidate buckets.
-    3. A bucket proposes its most central member (whose bands are shared most) as leader; every
-       other member is verified against it by exact multiset overlap.  Members that are still in
-       another component than the leader get the next most central member not tried yet, for a
-       few rounds; what is left of a bucket is compared across its components pair by pair.
-       Verified links only ever merge components, so no link is lost to a failed leader.
-    4. Components by star contraction.
+    1. One pass over the texts gives every document a BagMinHash signature; equal texts
+       collapse to their smallest id by SHA-256; equal bands make candidate buckets.
+    2. A bucket proposes its most central member (whose bands are shared most) as leader; every
+       member of another component is verified against it by exact multiset overlap.  Then the
+       next most central member leads, for a few rounds; what is left of a bucket is compared
+       across its components pair by pair, so no link is lost to a failed leader.  A pair is
+       verified once.
+    3. Components by star contraction.
 
     * null and empty texts have no shingles and are equal to each other only; texts under five
-      words are one shingle of all their words; null ids get class null;
+      words are one shingle of all their words; null ids get the class of their text, or null;
     * repeated rows are copies of each other; an empty table gives an empty result; further
       columns are ignored.
-    """
-    text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
-    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.sha2(text, 256).alias("sha"), text.alias("text"))
-    groups = durable(rows.groupBy("sha").agg(F.min("doc_id").alias("doc"), F.count("*").alias("copies")))
-    firsts = groups.select("doc").where("doc IS NOT NULL")
-    reps = durable(rows.join(groups.select(F.col("sha").alias("sha2"), "doc"), (F.col("sha") == F.col("sha2")) & (F.col("doc_id") == F.col("doc"))).select("doc", "text").dropDuplicates(["doc"]))
 
-    members = durable(_band_rows(reps).select("doc", "bag", F.explode("keys").alias("key")))
+    Texts are not shuffled to find candidates; those of documents in a shared bucket are written
+    once, and a verification moves one text a pair.
+    """
+    rows = durable(_signed(docs, id_col, text_col))
+    groups = durable(rows.groupBy("sha").agg(F.min("doc").alias("doc"), F.count("*").alias("copies")))
+    reps = rows.join(groups.select(F.col("sha").alias("sha2"), F.col("doc").alias("doc2")), (F.col("sha") == F.col("sha2")) & (F.col("doc") == F.col("doc2"))).groupBy("doc").agg(F.first("bag").alias("bag"), F.first("keys").alias("keys"))
+    members = durable(reps.select("doc", "bag", F.explode("keys").alias("key")))
     shared = members.groupBy("key").agg(F.count("*").alias("n")).where("n > 1")
-    members = members.join(shared, "key")
+    members = durable(members.join(shared, "key"))
     central = members.groupBy("doc").agg(F.sum("n").alias("centrality")).withColumnRenamed("doc", "doc2")
     members = durable(members.join(central, F.col("doc") == F.col("doc2")).select("key", "doc", "bag", "centrality"))
-
-    links = None
-    comp = None
-    tried = None
-    for _ in range(LEADER_ROUNDS):
-        at = members if comp is None else members.join(comp.withColumnRenamed("v", "doc2"), F.col("doc") == F.col("doc2"), "left").drop("doc2")
-        at = at.withColumn("comp", F.col("doc")) if comp is None else at.withColumn("comp", F.coalesce("comp", "doc"))
-        if tried is not None:  # leaders of earlier rounds stand back
-            at = at.join(tried.withColumnRenamed("key", "key2"), (F.col("key") == F.col("key2")) & (F.col("doc") == F.col("leader")), "left").withColumn("rank", F.when(F.col("leader").isNull(), F.col("centrality")).otherwise(-1)).drop("key2", "leader")
-        else:
-            at = at.withColumn("rank", F.col("centrality"))
-        split = at.groupBy("key").agg(F.max(F.struct("rank", -F.col("doc"), "doc", "comp", "bag")).alias("top"), F.min("comp").alias("c0"), F.max("comp").alias("c1")).where("c0 <> c1 AND top.rank >= 0")
-        split = durable(split.select(F.col("key").alias("key2"), F.col("top.doc").alias("leader"), F.col("top.comp").alias("leader_comp"), F.col("top.bag").alias("leader_bag")))
-        if split.isEmpty():
-            break
-        # similarity t needs bag sizes within a factor t of each other
-        close = (F.col("bag") >= F.col("leader_bag") * threshold) & (F.col("leader_bag") >= F.col("bag") * threshold)
-        pairs = at.join(split, F.col("key") == F.col("key2")).where((F.col("comp") != F.col("leader_comp")) & close)
-        pairs = pairs.select(F.least("doc", "leader").alias("a"), F.greatest("doc", "leader").alias("b")).distinct()
-        now = split.select(F.col("key2").alias("key"), "leader")
-        tried = durable(now if tried is None else tried.union(now))
-        links, comp = _add(links, comp, _verified(pairs, reps, threshold))
-    else:
-        links, comp = _across(members, comp, links, reps, threshold)
-    final = comp if comp is not None else members.select(F.col("doc").alias("v"), F.col("doc").alias("comp")).limit(0)
-    classed = groups.join(final.withColumnRenamed("v", "doc2"), F.col("doc") == F.col("doc2"), "left").select(F.col("sha").alias("sha2"), F.coalesce("comp", "doc").alias("class_id"), "copies")
+    order = Window.partitionBy("key").orderBy(F.desc("centrality"), "doc")
+    leaders = durable(members.withColumn("place", F.row_number().over(order)).where(F.col("place") <= LEADER_ROUNDS).select("key", "place", F.col("doc").alias("leader")))
+    involved = _few(durable(members.select("doc").distinct()))
+    text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
+    texts = docs.select(F.col(id_col).cast("long").alias("doc"), text.alias("text")).join(involved, "doc", "left_semi")
+    # an id that stands on several rows may hold several texts; the representative's is the one meant
+    owner = groups.select("doc", "sha").join(involved, "doc", "left_semi").select(F.col("doc").alias("doc2"), "sha")
+    texts = texts.join(_few(durable(owner)), (F.col("doc") == F.col("doc2")) & (F.unhex(F.sha2("text", 256)) == F.col("sha"))).select("doc", "text")
+    texts = stored(texts, "near-texts")
+
+    comp = tested = None
+    for turn in range(LEADER_ROUNDS + 1):
+        at = _placed(members, comp)
+        pairs = _led(at, leaders, turn, threshold) if turn < LEADER_ROUNDS else _across(at, threshold)
+        if tested is not None:
+            pairs = pairs.join(tested, ["a", "b"], "left_anti")
+        pairs = durable(pairs)
+        if pairs.isEmpty() and turn < LEADER_ROUNDS:
+            continue
+        tested = pairs if tested is None else tested.union(pairs)
+        comp = _merged(comp, _verified(pairs, texts, threshold))
+    classed = groups.join(comp.withColumnRenamed("v", "doc2"), F.col("doc") == F.col("doc2"), "left").select(F.col("sha").alias("sha2"), F.coalesce("comp", "doc").alias("class_id"), "copies")
     sizes = classed.groupBy(F.col("class_id").alias("c2")).agg(F.sum("copies").alias("class_size"))
     classed = durable(classed.join(sizes, F.col("class_id").eqNullSafe(F.col("c2"))).select("sha2", "class_id", "class_size"))
-    out = rows.select("doc_id", "sha").join(classed, F.col("sha") == F.col("sha2"))
-    return out.select("doc_id", "class_id", "class_size")
+    return rows.join(classed, F.col("sha") == F.col("sha2")).select(F.col("doc").alias("doc_id"), "class_id", "class_size")
 
 
-def _add(links: DataFrame | None, comp: DataFrame | None, fresh: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """Links with the fresh ones, and the components they make; components only ever merge, so older ones enter as stars."""
-    fresh = durable(fresh)
-    links = fresh if links is None else links.union(fresh)
-    edges = fresh.select(F.col("a").alias("src"), F.col("b").alias("dst"))
-    if comp is not None:
-        edges = edges.union(comp.where("v <> comp").select(F.col("comp").alias("src"), F.col("v").alias("dst")))
-    return links, durable(star_contract(edges))
+def _placed(members: DataFrame, comp: DataFrame | None) -> DataFrame:
+    """Members with their present component."""
+    if comp is None:
+        return members.withColumn("comp", F.col("doc"))
+    return members.join(comp.select(F.col("v").alias("doc2"), "comp"), F.col("doc") == F.col("doc2"), "left").drop("doc2").withColumn("comp", F.coalesce("comp", "doc"))
+
 
+def _led(at: DataFrame, leaders: DataFrame, turn: int, threshold: float) -> DataFrame:
+    """Pairs (a, b) of the bucket's leader of this turn with the members of other components; only buckets that are not yet one component."""
+    open_keys = at.groupBy("key").agg(F.min("comp").alias("c0"), F.max("comp").alias("c1")).where("c0 <> c1").select(F.col("key").alias("key2"))
+    leader = leaders.where(F.col("place") == turn + 1).select("key", "leader")
+    split = at.join(leader.withColumnRenamed("key", "key3"), (F.col("key") == F.col("key3")) & (F.col("doc") == F.col("leader")))
+    split = split.join(open_keys, F.col("key") == F.col("key2"), "left_semi").select(F.col("key").alias("key2"), "leader", F.col("comp").alias("leader_comp"), F.col("bag").alias("leader_bag"))
+    # similarity t needs bag sizes within a factor t of each other
+    close = (F.col("bag") >= F.col("leader_bag") * threshold) & (F.col("leader_bag") >= F.col("bag") * threshold)
+    pairs = at.join(split, F.col("key") == F.col("key2")).where((F.col("comp") != F.col("leader_comp")) & close)
+    return pairs.select(F.least("doc", "leader").alias("a"), F.greatest("doc", "leader").alias("b")).distinct()
 
-def _across(members: DataFrame, comp: DataFrame, links: DataFrame, reps: DataFrame, threshold: float) -> tuple[DataFrame, DataFrame]:
-    """Compare what is left of each bucket across its components: only pairs in different components and of fitting size."""
-    at = members.join(comp.withColumnRenamed("v", "doc2"), F.col("doc") == F.col("doc2"), "left").select("key", "doc", "bag", F.coalesce("comp", "doc").alias("comp"))
+
+def _across(at: DataFrame, threshold: float) -> DataFrame:
+    """Pairs left in buckets that are still not one component: of different components and fitting sizes only."""
     mixed = at.groupBy("key").agg(F.min("comp").alias("c0"), F.max("comp").alias("c1")).where("c0 <> c1").select("key")
     at = durable(at.join(mixed, "key", "left_semi"))
-    x, y = at.select("key", *[F.col(c).alias(f"{c}_a") for c in ("doc", "bag", "comp")]), at.select("key", *[F.col(c).alias(f"{c}_b") for c in ("doc", "bag", "comp")])
+    x, y = (at.select("key", *[F.col(c).alias(f"{c}_{side}") for c in ("doc", "bag", "comp")]) for side in "ab")
     close = (F.col("bag_a") >= F.col("bag_b") * threshold) & (F.col("bag_b") >= F.col("bag_a") * threshold)
     pairs = x.join(y, "key").where((F.col("doc_a") < F.col("doc_b")) & (F.col("comp_a") != F.col("comp_b")) & close)
-    pairs = pairs.select(F.col("doc_a").alias("a"), F.col("doc_b").alias("b")).distinct()
-    return _add(links, comp, _verified(pairs, reps, threshold))
+    return pairs.select(F.col("doc_a").alias("a"), F.col("doc_b").alias("b")).distinct()
+
+
+def _merged(comp: DataFrame | None, fresh: DataFrame) -> DataFrame:
+    """Components after fresh links; components only ever merge, so the older ones enter as stars."""
+    edges = fresh.select(F.col("a").alias("src"), F.col("b").alias("dst"))
+    if comp is not None:
+        edges = edges.union(comp.where("v <> comp").select(F.col("comp").alias("src"), F.col("v").alias("dst")))
+    return durable(star_contract(edges))
 
 
 def keep_one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: float = SIMILARITY) -> DataFrame:
