@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import corpus_pipeline
-from kcds.llm import bag_minhash, byte_bpe, exact_dedup, fair_mix, host_extract, pii, repeated_bytes, robust_quality, warc
+from kcds.llm import bag_minhash, byte_bpe, exact_dedup, fair_mix, host_extract, pii, pitman_yor, repeated_bytes, robust_quality, warc
 
 
 def queries() -> dict:
@@ -15,6 +15,7 @@ def queries() -> dict:
         "op5_warc": warc.op5_warc,
         "op6_repeated_bytes": repeated_bytes.op6_repeated_bytes,
         "op7_host_extract": host_extract.op7_host_extract,
+        "op8_pitman_yor": pitman_yor.op8_pitman_yor,
         "op9_pii": pii.op9_pii,
         "pipeline": corpus_pipeline.run,
         "op10_byte_bpe": byte_bpe.op10_byte_bpe,
