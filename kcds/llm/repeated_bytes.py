@@ -86,6 +86,7 @@ class _Slice:
         owner = np.repeat(np.arange(len(texts)), self.sizes)
         self.window = np.flatnonzero(owner[: len(anchor)] == owner[SPAN - 1 : SPAN - 1 + len(anchor)])
         self.anchor = anchor[self.window]
+        self.fresh = np.flatnonzero(np.concatenate([[True], self.anchor[1:] != self.anchor[:-1]])) if len(self.window) else self.window
         self.window_owner = owner[self.window]
         self.window_doc = ids[self.window_owner]
 
@@ -93,7 +94,7 @@ class _Slice:
         """(pointer, context, doc) of every anchor; the context is 0 where a text ends within reach."""
         if not len(self.window):
             return np.empty(0, _U), np.empty(0, np.uint32), np.empty(0, np.int64)
-        fresh = np.flatnonzero(np.concatenate([[True], self.anchor[1:] != self.anchor[:-1]]))
+        fresh = self.fresh
         a, doc, own = self.anchor[fresh], self.window_doc[fresh], self.window_owner[fresh]
         first, last = self.starts[own], self.starts[own] + self.sizes[own]
         inside = (a - REACH >= first) & (a + SPAN <= last)
@@ -190,11 +191,12 @@ def _flags(answers: pa.Table, kind: int) -> np.ndarray:
 
 def _sorted_out(s: _Slice, keys: np.ndarray, low: np.ndarray, flags: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """(matched, open) of a slice's windows after the first refinement."""
-    at = np.searchsorted(keys, _name(s.p20[s.anchor]))
+    at = np.searchsorted(keys, _name(s.p20[s.anchor[s.fresh]]))
     f = flags[at]
-    smaller = ((f & 4) > 0) | (s.window_doc > low[at])
+    smaller = ((f & 4) > 0) | (s.window_doc[s.fresh] > low[at])
     alike = (f & 2) > 0
-    return alike & smaller, ~alike & ((f & 1) > 0)
+    runs = np.diff(np.append(s.fresh, len(s.window)))  # windows of a run share their anchor
+    return np.repeat(alike & smaller, runs), np.repeat(~alike & ((f & 1) > 0), runs)
 
 
 def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", parts: int | None = None, with_kept: bool = False) -> DataFrame:
