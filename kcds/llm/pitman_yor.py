@@ -11,8 +11,8 @@ resampled by Gibbs sweeps; predictive probabilities are averaged over the sweeps
 
 from __future__ import annotations
 
-import re
 import zlib
+from collections import Counter
 
 import numpy as np
 import pyarrow as pa
@@ -24,33 +24,34 @@ from kcds.llm.arrow import slices
 from kcds.llm.exchange import bucket_bounds, dealt, n_parts, pack, unpack
 from kcds.session import durable
 
-_WORD = re.compile(r"[^\x20\x09-\x0D]+")
-_LOWER = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
+_LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
 #: Stands for the end token, which no word contains, and for what precedes the first word.
-END = "\x20end"
+END = b"\x20end"
 CONTEXT_SHARE = 1e-3
 #: Discount and strength of the context restaurants, strength of the root (its discount is estimated).
 DISCOUNT, STRENGTH, ROOT_STRENGTH = 0.8, 20.0, 10.0
 #: Gibbs sweeps over the seating, and how many of the last are kept for averaging.
 SWEEPS, KEPT = 6, 3
-_MEMO = 400_000
+#: Distinct words that a task counts before it sends them on.
+HELD_WORDS = 500_000
 _U = np.uint64
 
 
-class Tokens:
-    """Word hashes of texts; every text ends with the end token."""
+def words_of(raw: bytes) -> list[bytes]:
+    """Lower-case (A-Z) words of a UTF-8 text: what bytes.split() cuts at is space and the controls tab to carriage return."""
+    return raw.translate(_LOWER).split()
 
-    def __init__(self):
-        self.memo: dict[str, int] = {}
-        self.end = xxhash.xxh3_64_intdigest(END)
 
-    def __call__(self, text: str) -> np.ndarray:
-        words = _WORD.findall(text.translate(_LOWER))
-        memo, digest = self.memo, xxhash.xxh3_64_intdigest
-        if len(memo) > _MEMO:
-            memo.clear()
-        out = np.fromiter((memo[w] if w in memo else memo.setdefault(w, digest(w)) for w in words), _U, len(words))
-        return np.append(out, _U(self.end))
+class _Ids(dict):
+    """Dense ids of words in order of appearance."""
+
+    def __missing__(self, word: bytes) -> int:
+        self[word] = n = len(self)
+        return n
+
+
+def _hashes(words) -> np.ndarray:
+    return np.fromiter(map(xxhash.xxh3_64_intdigest, words), _U, len(words))
 
 
 def held_out(doc_id: int | None) -> bool:
@@ -59,35 +60,30 @@ def held_out(doc_id: int | None) -> bool:
 
 
 def _train_counts(docs: DataFrame, buckets: int, id_col: str, text_col: str) -> DataFrame:
-    """(bucket, keys, counts): training counts of words, packed by key range, combined within each slice of a task."""
+    """(bucket, keys, counts): training counts of words, packed by key range, combined within a task."""
 
-    def run(batches):
-        tokens = Tokens()
-        keys = [np.empty(0, _U)]
-        counts = [np.empty(0, np.int64)]
-        held = 0
-
-        def emit():
-            k, inverse = np.unique(np.concatenate(keys), return_inverse=True)
-            n = np.bincount(inverse, weights=np.concatenate(counts), minlength=len(k)).astype(np.int64)
-            bounds = bucket_bounds(k, buckets)
-            rows = [(b, pack(k[i:j], True), pack(n[i:j])) for b, (i, j) in enumerate(zip(bounds[:-1], bounds[1:])) if i < j]
-            return pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate((pa.int32(), pa.binary(), pa.binary()))], names=["bucket", "keys", "counts"])
+    def emit(counts: Counter) -> pa.RecordBatch:
+        k = _hashes(counts)
+        order = np.argsort(k)
+        k, n = k[order], np.fromiter(counts.values(), np.int64, len(counts))[order]
+        bounds = bucket_bounds(k, buckets)
+        rows = [(b, pack(k[i:j], True), pack(n[i:j])) for b, (i, j) in enumerate(zip(bounds[:-1], bounds[1:])) if i < j]
+        return pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate((pa.int32(), pa.binary(), pa.binary()))], names=["bucket", "keys", "counts"])
 
+    def run(batches):
+        counts: Counter = Counter()
         for whole in batches:
             for batch in slices(whole, "text"):
-                some = [tokens(t or "") for i, t in zip(batch.column("doc_id").to_pylist(), batch.column("text").to_pylist()) if not held_out(i)]
-                if some:
-                    k, n = np.unique(np.concatenate(some), return_counts=True)
-                    keys.append(k)
-                    counts.append(n)
-                    held += len(k)
-                if held > 4_000_000:
-                    yield emit()
-                    keys, counts, held = [np.empty(0, _U)], [np.empty(0, np.int64)], 0
-        yield emit()
-
-    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
+                for i, raw in zip(batch.column("doc_id").to_pylist(), batch.column("text").to_pylist()):
+                    if not held_out(i):
+                        counts.update(words_of(raw))
+                        counts[END] += 1
+                if len(counts) > HELD_WORDS:
+                    yield emit(counts)
+                    counts = Counter()
+        yield emit(counts)
+
+    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).cast("binary").alias("text"))
     return rows.mapInArrow(run, "bucket int, keys binary, counts binary")
 
 
@@ -111,25 +107,37 @@ class _Part:
     """A part's documents as (word, context) pairs; context 0 is the root, i is the i-th frequent word."""
 
     def __init__(self, table: pa.Table, contexts: np.ndarray):
-        tokens = Tokens()
         self.ids = table.column("doc_id").to_pylist()
-        words = [tokens(t.as_py().decode()) for t in table.column("text")]
-        self.sizes = np.array([len(w) for w in words], np.int64)
-        word = np.concatenate(words)
-        before = np.empty_like(word)
-        before[1:] = word[:-1]
-        before[np.concatenate([[0], np.cumsum(self.sizes)[:-1]])] = _U(tokens.end)
-        at = np.searchsorted(contexts, before)
-        at = np.minimum(at, max(len(contexts) - 1, 0))
-        context = np.where(contexts[at] == before, at + 1, 0) if len(contexts) else np.zeros(len(word), np.int64)
-        self.train = np.repeat(np.array([not held_out(i) for i in self.ids]), self.sizes)
-        order = np.lexsort((context, word))
-        w, c = word[order], context[order]
-        new = np.concatenate([[True], (w[1:] != w[:-1]) | (c[1:] != c[:-1])])
+        ids = _Ids()
+        end = ids[END]
+        tokens, sizes = [], []
+        for t in table.column("text"):
+            words = words_of(t.as_py())
+            tokens.append(np.fromiter(map(ids.__getitem__, words), np.int32, len(words)))
+            tokens.append(np.array([end], np.int32))
+            sizes.append(len(words) + 1)
+        self.sizes = np.array(sizes, np.int64)
+        token = np.concatenate(tokens)
+        del tokens
+        hashes = _hashes(ids)
+        rank = np.empty(len(hashes), np.int64)
+        rank[np.argsort(hashes)] = np.arange(len(hashes))
+        # a word's context number, then the context of every token
+        at = np.minimum(np.searchsorted(contexts, hashes), max(len(contexts) - 1, 0))
+        number = np.where(contexts[at] == hashes, at + 1, 0).astype(np.int64) if len(contexts) else np.zeros(len(hashes), np.int64)
+        context = np.empty(len(token), np.int64)
+        context[1:] = number[token[:-1]]
+        context[0] = number[end]
+        width = len(contexts) + 1
+        key = rank[token] * width + context
+        order = np.argsort(key)
+        ordered = key[order]
+        new = np.concatenate([[True], ordered[1:] != ordered[:-1]])
         start = np.flatnonzero(new)
-        self.word, self.context = w[start], c[start].astype(np.int32)
-        self.count = np.add.reduceat(self.train[order].astype(np.int64), start)
-        self.pair = np.empty(len(word), np.int64)
+        self.word, self.context = np.sort(hashes)[ordered[start] // width], (ordered[start] % width).astype(np.int32)
+        train = np.repeat(np.array([not held_out(i) for i in self.ids]), self.sizes)
+        self.count = np.add.reduceat(train[order].astype(np.int64), start)
+        self.pair = np.empty(len(token), np.int64)
         self.pair[order] = np.cumsum(new) - 1
 
     def per_document(self, values: np.ndarray) -> np.ndarray:
