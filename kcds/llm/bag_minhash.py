@@ -20,7 +20,9 @@ SHINGLE, SIMILARITY = 5, 0.8
 #: 24 bands of 5 values: a pair at similarity 0.8 shares a band with probability 0.99993.
 BANDS, ROWS = 24, 5
 #: Leaders that a bucket tries before its components are compared pair by pair; rows that a broadcast may hold.
-LEADER_ROUNDS, BROADCAST_ROWS = 3, 200_000
+LEADER_ROUNDS, BROADCAST_ROWS = 2, 200_000
+#: Buckets up to this size are compared pair by pair, larger ones through differences from their leader.
+SMALL_BUCKET = 12
 _U = np.uint64
 _MEMO = 500_000
 
@@ -159,11 +161,16 @@ def _few(df: DataFrame) -> DataFrame:
     return F.broadcast(df) if df.count() <= BROADCAST_ROWS else df
 
 
-def _verified(pairs: DataFrame, texts: DataFrame, threshold: float) -> DataFrame:
-    """The pairs (a, b) whose bags reach the threshold, decided on the whole texts."""
+def _with_texts(pairs: DataFrame, texts: DataFrame) -> DataFrame:
+    """(a, b, text_a, text_b); only texts of the pairs move."""
     left = texts.select(F.col("doc").alias("a"), F.col("text").alias("text_a")).join(_few(pairs), "a")
     needed = _few(durable(pairs.select(F.col("b").alias("doc")).distinct()))
     right = texts.join(needed, "doc", "left_semi").select(F.col("doc").alias("b"), F.col("text").alias("text_b"))
+    return left.join(right, "b").select("a", "b", "text_a", "text_b")
+
+
+def _verified(pairs: DataFrame, texts: DataFrame, threshold: float) -> DataFrame:
+    """The pairs (a, b) whose bags reach the threshold, decided on the whole texts."""
 
     def run(batches):
         shingle = Shingler()
@@ -176,7 +183,7 @@ def _verified(pairs: DataFrame, texts: DataFrame, threshold: float) -> DataFrame
                     keep.append(overlap(bag, shingle(ty)) >= threshold)
                 yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
-    return left.join(right, "b").select("a", "b", "text_a", "text_b").mapInArrow(run, "a long, b long")
+    return _with_texts(pairs, texts).mapInArrow(run, "a long, b long")
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: float = SIMILARITY) -> DataFrame:
@@ -189,9 +196,9 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
        collapse to their smallest id by SHA-256; equal bands make candidate buckets.
     2. A bucket proposes its most central member (whose bands are shared most) as leader; every
        member of another component is verified against it by exact multiset overlap.  Then the
-       next most central member leads, for a few rounds; what is left of a bucket is compared
-       across its components pair by pair, so no link is lost to a failed leader.  A pair is
-       verified once.
+       next most central member leads.  Links between members that a leader leaves in different
+       components are found by an exact filter on their differences from the leader (pair by pair
+       in small buckets), so none is lost to a failed leader.  A pair is verified once.
     3. Components by star contraction.
 
     * null and empty texts have no shingles and are equal to each other only; texts under five
@@ -223,7 +230,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     comp = tested = None
     for turn in range(LEADER_ROUNDS + 1):
         at = _placed(members, comp)
-        pairs = _led(at, leaders, turn, threshold) if turn < LEADER_ROUNDS else _across(at, threshold)
+        pairs = _led(at, leaders, turn, threshold) if turn < LEADER_ROUNDS else _across(at, leaders, texts, threshold)
         if tested is not None:
             pairs = pairs.join(tested, ["a", "b"], "left_anti")
         pairs = durable(pairs)
@@ -256,14 +263,78 @@ def _led(at: DataFrame, leaders: DataFrame, turn: int, threshold: float) -> Data
     return pairs.select(F.least("doc", "leader").alias("a"), F.greatest("doc", "leader").alias("b")).distinct()
 
 
-def _across(at: DataFrame, threshold: float) -> DataFrame:
-    """Pairs left in buckets that are still not one component: of different components and fitting sizes only."""
-    mixed = at.groupBy("key").agg(F.min("comp").alias("c0"), F.max("comp").alias("c1")).where("c0 <> c1").select("key")
-    at = durable(at.join(mixed, "key", "left_semi"))
-    x, y = (at.select("key", *[F.col(c).alias(f"{c}_{side}") for c in ("doc", "bag", "comp")]) for side in "ab")
+def _across(at: DataFrame, leaders: DataFrame, texts: DataFrame, threshold: float) -> DataFrame:
+    """Candidate pairs left in buckets that are still not one component.
+
+    In small buckets these are the pairs of different components and fitting sizes.  In large
+    ones every member is compared with the leader once.  Let D be the difference of a member's
+    bag from the leader's.  A link between two members of which one is not linked to the leader
+    implies that their D overlap in more than half of the other's D (sizes considered), so the
+    two share an element of the prefixes that ``_differences`` keeps; only those pairs go on.
+    """
+    sized = at.groupBy("key").agg(F.min("comp").alias("c0"), F.max("comp").alias("c1"), F.count("*").alias("n")).where("c0 <> c1 AND n > 2").select("key", "n")
+    at = durable(at.join(sized, "key"))
+    small = at.where(F.col("n") <= SMALL_BUCKET)
+    x, y = (small.select("key", *[F.col(c).alias(f"{c}_{side}") for c in ("doc", "bag", "comp")]) for side in "ab")
     close = (F.col("bag_a") >= F.col("bag_b") * threshold) & (F.col("bag_b") >= F.col("bag_a") * threshold)
     pairs = x.join(y, "key").where((F.col("doc_a") < F.col("doc_b")) & (F.col("comp_a") != F.col("comp_b")) & close)
-    return pairs.select(F.col("doc_a").alias("a"), F.col("doc_b").alias("b")).distinct()
+    pairs = pairs.select(F.col("doc_a").alias("a"), F.col("doc_b").alias("b"))
+
+    large = at.where(F.col("n") > SMALL_BUCKET).join(leaders.where("place = 1").select("key", "leader"), "key")
+    led = durable(large.where("doc <> leader").select(F.col("leader").alias("a"), F.col("doc").alias("b")).distinct())
+    if led.isEmpty():
+        return pairs.distinct()
+    marked = durable(_with_texts(led, texts).mapInArrow(_differences(threshold), "leader long, doc long, bag long, stray boolean, prefix array<long>, probe array<long>"))
+    comp = at.select("doc", "comp").distinct()
+    marked = marked.join(comp, "doc")
+    probes = marked.where("stray").select("leader", F.col("doc").alias("p"), F.col("comp").alias("pc"), F.col("bag").alias("pb"), F.explode("probe").alias("element"))
+    index = marked.select("leader", F.col("doc").alias("i"), F.col("comp").alias("ic"), F.col("bag").alias("ib"), F.explode("prefix").alias("element"))
+    close = (F.col("pb") >= F.col("ib") * threshold) & (F.col("ib") >= F.col("pb") * threshold)
+    met = probes.join(index, ["leader", "element"]).where((F.col("p") != F.col("i")) & (F.col("pc") != F.col("ic")) & close)
+    return pairs.union(met.select(F.least("p", "i").alias("a"), F.greatest("p", "i").alias("b"))).distinct()
+
+
+def _copies(bag: tuple[np.ndarray, np.ndarray]) -> np.ndarray:
+    """A bag as a set: the i-th copy of an element is an element of its own."""
+    h, c = bag
+    if not len(c) or c.max() == 1:
+        return h
+    first = np.repeat(np.cumsum(c) - c, c)
+    turn = (np.arange(int(c.sum())) - first).astype(_U)
+    return np.sort(np.where(turn == 0, np.repeat(h, c), _mix(np.repeat(h, c) + turn * _U(0x9E3779B97F4A7C15))))
+
+
+def _differences(threshold: float):
+    """For pairs (leader, member): whether the member is a stray, and prefixes of its difference D from the leader.
+
+    Elements that the leader lacks come first, then those the member lacks, each in hash order;
+    for one leader that is one order for all members.  With r = (1 - t) / (1 + t), members x and y
+    are linked only if |D_x| + |D_y| - 2 |common| <= r (|x| + |y|).  If x is a stray, |D_x| > r (|x| +
+    |leader|), so common > (|D_y| + r (|leader| - |y|)) / 2, which bounds the prefix of y; and from the
+    sizes alone common >= |D_x| - |x| (1 - t) / t, which bounds the probe of x.
+    """
+    r = (1 - threshold) / (1 + threshold)
+
+    def run(batches):
+        shingle = Shingler()
+        for whole in batches:
+            for batch in slices(whole, "text_a", 2 << 20):
+                rows, last, leader = [], None, None
+                for a, b, ta, tb in zip(*(batch.column(c).to_pylist() for c in ("a", "b", "text_a", "text_b"))):
+                    if a != last:
+                        last, leader = a, _copies(shingle(ta))
+                    mine = _copies(shingle(tb))
+                    more, less = np.setdiff1d(mine, leader, assume_unique=True), np.setdiff1d(leader, mine, assume_unique=True)
+                    d = np.concatenate([more, less]).view(np.int64)
+                    stray = len(d) > r * (len(mine) + len(leader)) - 1e-9
+                    common = max(1, int(np.floor((len(d) + r * (len(leader) - len(mine))) / 2 - 1e-9)))
+                    probe = int(len(mine) * (1 - threshold) / threshold + 1e-9) + 1
+                    rows.append((a, b, len(mine), bool(stray), d[: max(0, len(d) - common + 1)], d[:probe] if stray else d[:0]))
+                cols = list(zip(*rows)) if rows else [[]] * 6
+                kinds = (pa.int64(), pa.int64(), pa.int64(), pa.bool_(), pa.list_(pa.int64()), pa.list_(pa.int64()))
+                yield pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(cols, kinds)], names=["leader", "doc", "bag", "stray", "prefix", "probe"])
+
+    return run
 
 
 def _merged(comp: DataFrame | None, fresh: DataFrame) -> DataFrame:
