@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 import hashlib
-import re
 
 import numpy as np
 import pyarrow as pa
@@ -15,7 +14,6 @@ from kcds.llm.arrow import slices
 from kcds.operators.components import star_contract
 from kcds.session import durable, stored
 
-_WORD = re.compile(r"[^\x20\x09-\x0D]+")
 SHINGLE, SIMILARITY = 5, 0.8
 #: 24 bands of 5 values: a pair at similarity 0.8 shares a band with probability 0.99993.
 BANDS, ROWS = 24, 5
@@ -34,22 +32,29 @@ def _mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> _U(31))
 
 
+class _WordHashes(dict):
+    """Hashes of words, remembered."""
+
+    def __missing__(self, word: bytes) -> int:
+        self[word] = h = xxhash.xxh3_64_intdigest(word)
+        return h
+
+
 class Shingler:
     """Multisets of 64-bit shingle hashes; word hashes are remembered within a bound."""
 
     def __init__(self, width: int = SHINGLE):
-        self.width, self.memo = width, {}
+        self.width, self.memo = width, _WordHashes()
 
     def __call__(self, text: str) -> tuple[np.ndarray, np.ndarray]:
         """(sorted distinct shingle hashes, counts); shorter texts give one shingle of all their words, empty ones none."""
-        words = _WORD.findall(text)
+        words = text.encode().split()  # of bytes: at space and the controls tab to carriage return
         n = len(words)
         if not n:
             return np.empty(0, _U), np.empty(0, np.int64)
         if len(self.memo) > _MEMO:
             self.memo.clear()
-        memo, digest = self.memo, xxhash.xxh3_64_intdigest
-        h = np.fromiter((memo[w] if w in memo else memo.setdefault(w, digest(w)) for w in words), _U, n)
+        h = np.fromiter(map(self.memo.__getitem__, words), _U, n)
         k = min(self.width, n)
         out = np.full(n - k + 1, n if n < self.width else self.width, _U)
         for i in range(k):
