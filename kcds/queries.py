@@ -1,11 +1,352 @@
-"""The engine's registered queries and their SQL twins."""
+"""The engine's registered queries and their SQL twins.
+
+Names end in the graph they run on (see kcds.sources.graphs).  Every output is whole numbers,
+strings or doubles rounded to nine places, so that the twins can be compared value by value.
+"""
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from kcds import surrounding
+from kcds.operators import baselines, bounds, cliques, components, core, graph, metrics, search, verify
+from kcds.operators.flow import FlowOptions
+from kcds.operators.search import SearchOptions
+from kcds.plans import pipeline
+from kcds.plans.planner import Options
+from kcds.session import durable
+from kcds.sources.graphs import GRAPHS, SQL
+
+Q: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
+S: dict[str, str] = {}
+
+#: Graphs on which the iterative operators run, and for each the clique sizes it has.
+SOLVED = {"events_300s": (2, 3, 4), "emb_30": (2, 3), "part_co2": (2, 3), "supp_30": (2, 3, 4, 5), "nation13": (2, 3, 4, 5, 6), "doc_exact": (2, 3, 4, 5, 6), "doc_line2": (3, 4, 5), "page_href2": (2, 3, 4, 5, 6)}
+#: Pruned components of at most sixteen vertices, so that SQL can try every subset.
+BRUTE = {"doc_line2": (3, 4, 5), "page_href2": (3, 4, 5, 6), "nation13": (4, 5, 6), "supp_30": (5,)}
+
+
+def add(name: str, run: Callable, sql: str | None = None) -> None:
+    Q[name] = run
+    if sql:
+        S[name] = sql
+
+
+def e_sql(g: str) -> str:
+    return f"e AS MATERIALIZED ({SQL[g]})"
+
+
+def clique_sql(k: int) -> str:
+    """Rows c1 < ... < ck over e."""
+    cols = ["e2.src AS c1", "e2.dst AS c2"] + [f"e{i}.dst AS c{i}" for i in range(3, k + 1)]
+    joins = ""
+    for i in range(3, k + 1):
+        joins += f" JOIN e e{i} ON e{i}.src = e2.src AND e{i}.dst > {'e2' if i == 3 else f'e{i - 1}'}.dst"
+        for j in range(2, i):
+            joins += f" JOIN e x{j}_{i} ON x{j}_{i}.src = e{j}.dst AND x{j}_{i}.dst = e{i}.dst"
+    return f"SELECT {', '.join(cols)} FROM e e2{joins}"
+
+
+def c_sql(k: int) -> str:
+    return f"c AS MATERIALIZED (SELECT [{', '.join(f'c{i}' for i in range(1, k + 1))}] AS m FROM ({clique_sql(k)}))"
+
+
+#: Peels level by level with the live cliques as one list; ``kap`` has (v, kappa).
+KAPPA = """st(level, gone, cl) AS (
+  SELECT 0::BIGINT, []::BIGINT[], coalesce((SELECT list(m::BIGINT[]) FROM c), []::BIGINT[][])
+  UNION ALL
+  SELECT lv, list_filter(map_keys(h), lambda v: NOT list_contains(flatten(nx), v)), nx FROM (
+    SELECT lv, h, list_filter(cl, lambda q: NOT list_has_any(q, list_filter(map_keys(h), lambda v: h[v] <= lv))) AS nx, cl FROM (
+      SELECT greatest(level, list_min(map_values(list_histogram(flatten(cl)))))::BIGINT AS lv, list_histogram(flatten(cl)) AS h, cl FROM st WHERE len(cl) > 0))),
+kap AS MATERIALIZED (SELECT unnest(gone) AS v, level AS kappa FROM st)"""
+LEVELS = "lev AS MATERIALIZED (SELECT x.m, min(k.kappa) AS l FROM (SELECT m, unnest(m) AS v FROM c) x JOIN kap k ON k.v = x.v GROUP BY x.m)"
+CORES = """ct AS (SELECT t.kappa AS tau, (SELECT count(*) FROM lev WHERE l >= t.kappa) AS n_cliques, (SELECT count(*) FROM kap WHERE kappa >= t.kappa) AS size FROM (SELECT DISTINCT kappa FROM kap) t),
+top AS (SELECT * FROM ct ORDER BY n_cliques::DOUBLE / size DESC, size DESC LIMIT 1)"""
+COMPONENTS = """r(v, u) AS (SELECT DISTINCT src, src FROM arcs UNION SELECT r.v, arcs.dst FROM r JOIN arcs ON arcs.src = r.u),
+cc AS MATERIALIZED (SELECT v, min(u) AS comp FROM r GROUP BY v)"""
+ARCS = "arcs AS MATERIALIZED (SELECT src, dst FROM e UNION SELECT dst, src FROM e)"
+
+
+def with_(*parts: str) -> str:
+    return "WITH RECURSIVE " + ", ".join(parts) + " "
+
+
+def edges(g: str) -> Callable:
+    return lambda spark, d: durable(GRAPHS[g](spark, d))
+
+
+def on(g: str, f: Callable[[DataFrame], DataFrame]) -> Callable:
+    """A query that applies f to the edges of g."""
+    return lambda spark, d: f(edges(g)(spark, d))
+
+
+def listed(g: str, k: int, f: Callable[[DataFrame], DataFrame]) -> Callable:
+    """A query that applies f to the numbered k-cliques of g."""
+    return on(g, lambda e: f(core.with_ids(cliques.enumerate_cliques(e, k, flush=False))))
+
+
+def wide(found: DataFrame, k: int) -> DataFrame:
+    return found.select(*[F.col("members")[i].alias(f"c{i + 1}") for i in range(k)])
+
+
+# graphs
+
+for g in GRAPHS:
+    add(f"edges_{g}", GRAPHS[g], SQL[g])
+    if g not in ("part_co1", "supp_1", "bip_sp", "cust_ps"):
+        add(
+            f"profile_{g}", on(g, graph.profile),
+            with_(e_sql(g), ARCS) + "SELECT count(*) AS n_vertices, (SELECT count(*) FROM e) AS n_edges, coalesce(max(deg), 0)::BIGINT AS max_degree FROM (SELECT src, count(*) AS deg FROM arcs GROUP BY src)",
+        )
+for g in ("part_co2", "supp_30", "doc_exact"):
+    add(f"degree_{g}", on(g, graph.degrees), with_(e_sql(g), ARCS) + "SELECT src AS v, count(*) AS deg FROM arcs GROUP BY src")
+    add(
+        f"adj_{g}", on(g, lambda e: graph.adjacency(e).select("v", F.array_join(F.col("nbrs").cast("array<string>"), ",").alias("nbrs"), "deg")),
+        with_(e_sql(g), ARCS) + "SELECT src AS v, string_agg(dst::VARCHAR, ',' ORDER BY dst) AS nbrs, count(*) AS deg FROM arcs GROUP BY src",
+    )
+    add(
+        f"orient_degree_{g}", on(g, lambda e: graph.orient(e, "degree")),
+        with_(e_sql(g), ARCS, "d AS (SELECT src AS v, count(*) AS r FROM arcs GROUP BY src)")
+        + "SELECT CASE WHEN up THEN src ELSE dst END AS u, CASE WHEN up THEN dst ELSE src END AS v FROM (SELECT e.*, a.r < b.r OR (a.r = b.r AND src < dst) AS up FROM e JOIN d a ON a.v = src JOIN d b ON b.v = dst)",
+    )
+    add(f"induced_even_{g}", on(g, lambda e: graph.induced(e, graph.vertices(e).where("v % 2 = 0"))), with_(e_sql(g)) + "SELECT src, dst FROM e WHERE src % 2 = 0 AND dst % 2 = 0")
+    for method in ("hindex", "peel"):
+        add(f"kcore_{method}_{g}", on(g, lambda e, m=method: graph.kcore(e, m)), with_(e_sql(g), c_sql(2), KAPPA) + "SELECT v, kappa AS core FROM kap")
+
+# cliques
+
+for g, ks in {"events_300s": (2, 3, 4, 5), "supp_30": (2, 3, 4, 5, 6), "nation13": (3, 4, 5, 6), "part_co1": (3,), "cust_ps": (3, 4), "emb_30": (3, 4), "bip_sp": (3,), "page_href2": (3, 4, 5), "conv_turn": (3,)}.items():
+    for k in ks:
+        add(f"clique{k}_count_{g}", on(g, lambda e, k=k: cliques.count_cliques(e, k, "degree")), with_(e_sql(g)) + f"SELECT count(*) AS n_cliques FROM ({clique_sql(k)})")
+for g in ("doc_line2", "emb_30"):
+    for method in ("expand", "join", "ego"):
+        add(f"clique3_list_{method}_{g}", on(g, lambda e, m=method: wide(cliques.enumerate_cliques(e, 3, m), 3)), with_(e_sql(g)) + clique_sql(3))
+add("clique4_list_unordered_supp_30", on("supp_30", lambda e: wide(cliques.enumerate_cliques(e, 4, order="none", flush=True), 4)), with_(e_sql("supp_30")) + clique_sql(4))
+add("clique4_list_flushed_supp_30", on("supp_30", lambda e: wide(cliques.enumerate_cliques(e, 4, "expand", "core", True), 4)), with_(e_sql("supp_30")) + clique_sql(4))
+add("clique4_list_id_order_supp_30", on("supp_30", lambda e: wide(cliques.enumerate_cliques(e, 4, "expand", "id"), 4)), with_(e_sql("supp_30")) + clique_sql(4))
+add("clique3_list_hash_supp_30", on("supp_30", lambda e: wide(baselines.hash_cliques(e, 3), 3)), with_(e_sql("supp_30")) + clique_sql(3))
+for g, k in (("events_300s", 3), ("supp_30", 4)):
+    add(f"clique_degree{k}_{g}", on(g, lambda e, k=k: cliques.degree_only(e, k, "degree")), with_(e_sql(g), c_sql(k)) + "SELECT v, count(*) AS cdeg FROM (SELECT unnest(m) AS v FROM c) GROUP BY v")
+    add(f"clique_degree{k}_all_{g}", on(g, lambda e, k=k: core.clique_degree(cliques.enumerate_cliques(e, k), graph.vertices(e))),
+        with_(e_sql(g), c_sql(k), ARCS) + "SELECT a.v, count(x.v) AS cdeg FROM (SELECT DISTINCT src AS v FROM arcs) a LEFT JOIN (SELECT unnest(m) AS v FROM c) x ON x.v = a.v GROUP BY a.v")
+
+# clique cores and pruning
+
+for g, ks in {"events_300s": (3, 4), "emb_30": (3,), "supp_30": (3, 4), "nation13": (3,), "page_href2": (3,)}.items():
+    for k in ks:
+        base = (e_sql(g), c_sql(k), KAPPA)
+        for method in ("hindex", "peel"):
+            add(f"clique_core{k}_{method}_{g}", listed(g, k, lambda c, m=method: core.clique_core(c, m)), with_(*base) + "SELECT v, kappa FROM kap")
+        add(f"densest_core{k}_{g}", listed(g, k, lambda c: core.densest_core(c, core.clique_core(c))), with_(*base, LEVELS, CORES) + "SELECT tau, n_cliques, size FROM top")
+        add(f"core_table{k}_{g}", listed(g, k, lambda c: core.core_table(c, core.clique_core(c))), with_(*base, LEVELS, CORES) + "SELECT tau, n_cliques, size FROM ct")
+for g, k, tau in (("events_300s", 3, 3), ("supp_30", 3, 10)):
+    add(f"tau_core{k}_{tau}_{g}", listed(g, k, lambda c, t=tau: core.tau_core(c, t)), with_(e_sql(g), c_sql(k), KAPPA) + f"SELECT v FROM kap WHERE kappa >= {tau}")
+
+
+def prune_report(e: DataFrame, k: int) -> DataFrame:
+    """One row: vertices, cliques and edges before and after the reduction."""
+    found = core.with_ids(cliques.enumerate_cliques(e, k))
+    kappa = core.clique_core(found)
+    top = core.densest_core(found, kappa).first()
+    keep = durable(core.prune_vertices(kappa, top.n_cliques, top.size))
+    left = durable(core.prune_cliques(found, keep))
+    row = (kappa.count(), keep.count(), found.count(), left.count(), e.count(), core.prune_edges(e, left).count())
+    return e.sparkSession.createDataFrame([row], "vertices_in long, vertices_kept long, cliques_in long, cliques_kept long, edges_in long, edges_kept long")
+
+
+KEPT = "keep AS (SELECT v FROM kap, top WHERE kappa * size >= n_cliques), kc AS (SELECT m FROM lev, top WHERE l * size >= n_cliques)"
+for g, k in (("events_300s", 3), ("supp_30", 4), ("emb_30", 3)):
+    add(
+        f"prune_report{k}_{g}", on(g, lambda e, k=k: prune_report(e, k)),
+        with_(e_sql(g), c_sql(k), KAPPA, LEVELS, CORES, KEPT)
+        + """SELECT (SELECT count(*) FROM kap) AS vertices_in, (SELECT count(*) FROM keep) AS vertices_kept, (SELECT count(*) FROM c) AS cliques_in, (SELECT count(*) FROM kc) AS cliques_kept,
+        (SELECT count(*) FROM e) AS edges_in, (SELECT count(*) FROM e WHERE EXISTS (SELECT 1 FROM kc WHERE list_contains(m, e.src) AND list_contains(m, e.dst))) AS edges_kept""",
+    )
+add("edge_prune3_part_co2", on("part_co2", lambda e: core.prune_edges(e, cliques.enumerate_cliques(e, 3))),
+    with_(e_sql("part_co2"), c_sql(3)) + "SELECT src, dst FROM e WHERE EXISTS (SELECT 1 FROM c WHERE list_contains(m, e.src) AND list_contains(m, e.dst))")
+
+# components
+
+for g in ("doc_exact", "emb_30", "page_href2"):
+    for name, f in (("lp", components.label_propagation), ("star", components.star_contract), ("bfs", components.bfs)):
+        add(f"cc_{name}_{g}", on(g, f), with_(e_sql(g), ARCS, COMPONENTS) + "SELECT v, comp FROM cc")
+for g, k in (("part_co2", 3), ("emb_30", 3)):
+    sub = f"arcs AS MATERIALIZED (SELECT DISTINCT a.v AS src, b.v AS dst FROM (SELECT m, unnest(m) AS v FROM c) a JOIN (SELECT m, unnest(m) AS v FROM c) b ON a.m = b.m AND a.v <> b.v)"
+    add(f"cc_cliques{k}_{g}", listed(g, k, components.of_cliques), with_(e_sql(g), c_sql(k), sub, COMPONENTS) + "SELECT v, comp FROM cc")
+    add(f"cc_clique_sizes{k}_{g}", listed(g, k, lambda c: components.assign_cliques(c, components.of_cliques(c)).groupBy("comp").agg(F.count("*").alias("n_cliques"))),
+        with_(e_sql(g), c_sql(k), sub, COMPONENTS) + "SELECT comp, count(*) AS n_cliques FROM c JOIN cc ON cc.v = m[1] GROUP BY comp")
+
+# bounds: one row a component with every form, as doubles
+
+
+def bounds_wide(c: DataFrame, k: int) -> DataFrame:
+    stats = pipeline.component_stats(c, core.clique_core(c), k)
+    value = F.round(F.col("num").cast("double") / F.col("den"), 9)
+    names = ["lb_density", "lb_core", *[f"ub_{b}" for b in bounds.UPPER]]
+    return bounds.bound_table(stats).groupBy("comp").pivot("bound", names).agg(F.first(value))
+
+
+def bounds_sql(g: str, k: int) -> str:
+    sub = "arcs AS MATERIALIZED (SELECT DISTINCT a.v AS src, b.v AS dst FROM (SELECT m, unnest(m) AS v FROM c) a JOIN (SELECT m, unnest(m) AS v FROM c) b ON a.m = b.m AND a.v <> b.v)"
+    choose = lambda x: "(" + " * ".join(f"({x} - {i})::DOUBLE" for i in range(k)) + f" / {factorial(k)})"
+    least = f"(SELECT min(i) FROM range({k}, 400) t(i) WHERE {choose('i')} >= t)"
+    return (
+        with_(e_sql(g), c_sql(k), KAPPA, sub, COMPONENTS, "d AS (SELECT v, count(*) AS cdeg FROM (SELECT unnest(m) AS v FROM c) GROUP BY v)",
+              f"s AS (SELECT comp, count(*) AS n, sum(cdeg) // {k} AS t, max(kappa) AS km, max(cdeg) AS dm, sum(cdeg * cdeg) AS d2 FROM cc JOIN d USING (v) JOIN kap USING (v) GROUP BY comp)",
+              f"x AS (SELECT *, {least} AS x FROM s)")
+        + f"""SELECT comp, round(t::DOUBLE / n, 9) AS lb_density, round(km::DOUBLE / {k}, 9) AS lb_core, round({choose('n')} / n, 9) AS ub_complete, round(km::DOUBLE, 9) AS ub_maxcore,
+        round({choose('x')} / x, 9) AS ub_closed, round(t::DOUBLE / x, 9) AS ub_ratio, round(greatest(t::DOUBLE / x, {choose('(x - 1)')} / (x - 1)), 9) AS ub_sound,
+        round(d2::DOUBLE / ({k * k} * t), 9) AS ub_moment, round(dm::DOUBLE / {k}, 9) AS ub_maxdeg FROM x"""
+    )
+
+
+def factorial(k: int) -> int:
+    return 1 if k < 2 else k * factorial(k - 1)
+
+
+for g, k in (("events_300s", 3), ("emb_30", 3), ("supp_30", 4), ("part_co2", 3)):
+    add(f"bounds{k}_{g}", listed(g, k, lambda c, k=k: bounds_wide(c, k)), bounds_sql(g, k))
+for g, k in (("supp_30", 3), ("emb_30", 3)):
+    sub = "arcs AS MATERIALIZED (SELECT DISTINCT a.v AS src, b.v AS dst FROM (SELECT m, unnest(m) AS v FROM c) a JOIN (SELECT m, unnest(m) AS v FROM c) b ON a.m = b.m AND a.v <> b.v)"
+    add(f"participation{k}_{g}",
+        listed(g, k, lambda c, k=k: bounds.participation(c, components.of_cliques(c), k).select("comp", *[F.round(x, 9).alias(x) for x in ("collision", "collision_entropy", "effective_support")])),
+        with_(e_sql(g), c_sql(k), sub, COMPONENTS, "d AS (SELECT v, count(*) AS d FROM (SELECT unnest(m) AS v FROM c) GROUP BY v)", "p AS (SELECT comp, sum(d * d)::DOUBLE / (sum(d)::DOUBLE * sum(d)) AS p FROM cc JOIN d USING (v) GROUP BY comp)")
+        + "SELECT comp, round(p, 9) AS collision, round(-ln(p), 9) AS collision_entropy, round(1 / p, 9) AS effective_support FROM p")
+    add(f"bound_violations{k}_{g}", on(g, lambda e, k=k: bound_tightness(e, k)))
+
+
+def bound_tightness(e: DataFrame, k: int) -> DataFrame:
+    """Every bound of every surviving component against its optimum."""
+    found, kappa = pipeline.reduce_graph(e, k, Options())
+    placed = pipeline.divide(found, Options())
+    stats = pipeline.component_stats(found, kappa, k)
+    return metrics.tightness(bounds.bound_table(stats), durable(search.solve_components(placed)))
+
+
+# exact answers
+
+
+def answer(e: DataFrame, k: int, o: Options = Options()) -> DataFrame:
+    r = pipeline.densest(e, k, o)
+    return r.summary().select("k", "num", "den", "size")
+
+
+def brute_sql(g: str, k: int) -> str:
+    """Every subset of what the core bound leaves, as bit masks; the denser, then the larger one wins."""
+    return (
+        with_(e_sql(g), c_sql(k), KAPPA, LEVELS, CORES, KEPT, "ix AS (SELECT v, row_number() OVER (ORDER BY v) - 1 AS i FROM keep)",
+              "mk AS (SELECT x.m, sum(1::BIGINT << ix.i::INT)::BIGINT AS mask FROM (SELECT m, unnest(m) AS v FROM kc) x JOIN ix ON ix.v = x.v GROUP BY x.m)",
+              "r2 AS (SELECT s, count(*) AS n, bit_count(s) AS z FROM range(1, 65536) t(s) JOIN mk ON (s & mask) = mask WHERE s < (1::BIGINT << (SELECT count(*) FROM ix)::INT) GROUP BY s)",
+              "b AS (SELECT n, z FROM r2 ORDER BY n::DOUBLE / z DESC, z DESC LIMIT 1)")
+        + f"SELECT {k}::BIGINT AS k, n // gcd(n, z) AS num, z // gcd(n, z) AS den, z::BIGINT AS size FROM b"
+    )
+
+
+def copies_sql(k: int) -> str:
+    """Groups of n equal texts are complete graphs: the density is C(n, k) / n, largest for the largest n."""
+    choose = "(" + " * ".join(f"(n - {i})" for i in range(k)) + f") // {factorial(k)}"
+    return (
+        "WITH g AS (SELECT count(*) AS n FROM documents GROUP BY text HAVING count(*) > 1), m AS (SELECT max(n) AS n, count(*) FILTER (n = (SELECT max(n) FROM g)) AS times FROM g), "
+        f"f AS (SELECT n, times, {choose} AS t FROM m) SELECT {k}::BIGINT AS k, CASE WHEN n >= {k} THEN t // gcd(t, n) ELSE 0 END AS num, CASE WHEN n >= {k} THEN n // gcd(t, n) ELSE 1 END AS den, CASE WHEN n >= {k} THEN n * times ELSE 0 END::BIGINT AS size FROM f"
+    )
+
+
+for g, ks in SOLVED.items():
+    for k in ks:
+        sql = copies_sql(k) if g == "doc_exact" else brute_sql(g, k) if k in BRUTE.get(g, ()) else None
+        add(f"densest{k}_{g}", on(g, lambda e, k=k: answer(e, k)), sql)
+for g in ("bip_sp", "conv_turn"):
+    add(f"densest3_{g}", on(g, lambda e: answer(e, 3)), with_(e_sql(g)) + f"SELECT 3::BIGINT AS k, count(*) AS num, 1::BIGINT AS den, 0::BIGINT AS size FROM ({clique_sql(3)})")
+
+VARIANTS: dict[str, Options] = {
+    "bisect": Options(search=SearchOptions(search="bisect")),
+    "augmenting": Options(search=SearchOptions(flow="augmenting")),
+    "serial": Options(schedule="serial"),
+    "peel": Options(core="peel"),
+    "no_reduce": Options(reduce=False),
+    "no_divide": Options(divide=False),
+    "no_prefilter": Options(prefilter=False),
+    "lp": Options(components="lp"),
+    "join": Options(enumerate="join"),
+    "ego": Options(enumerate="ego"),
+    "unordered": Options(order="none"),
+    "sound_bound": Options(search=SearchOptions(ub="sound", search="bisect")),
+    "classic_cap": Options(search=SearchOptions(flow_options=FlowOptions(height_cap="classic"))),
+    "bfs_relabel": Options(search=SearchOptions(flow_options=FlowOptions(relabel="bfs"))),
+    "no_relabel": Options(search=SearchOptions(flow_options=FlowOptions(relabel="none"))),
+    "edge_scan": Options(search=SearchOptions(flow_options=FlowOptions(scan="edge"))),
+}
+for name, o in VARIANTS.items():
+    add(f"densest4_page_href2_{name}", on("page_href2", lambda e, o=o: answer(e, 4, o)), brute_sql("page_href2", 4))
+for name, f in {"serial_maxcore": lambda e, k: baselines.serial_exact(e, k), "serial_combined": lambda e, k: baselines.serial_exact(e, k, "certified"), "parallel": baselines.parallel_exact}.items():
+    add(f"baseline_{name}_doc_line2", on("doc_line2", lambda e, f=f: f(e, 3).summary().select("k", "num", "den", "size")), brute_sql("doc_line2", 3))
+add("baseline_brute_force_page_href2", listed("page_href2", 4, lambda c: baselines.brute_force(pruned(c)).select(F.lit(4).cast("long").alias("k"), "num", "den", F.size("members").cast("long").alias("size"))), brute_sql("page_href2", 4))
+add("baseline_greedy_peel_supp_30", listed("supp_30", 4, baselines.greedy_peel), with_(e_sql("supp_30"), c_sql(4), KAPPA, LEVELS, CORES) + "SELECT tau, n_cliques, size FROM top")
+
+
+def pruned(c: DataFrame) -> DataFrame:
+    kappa = core.clique_core(c)
+    top = core.densest_core(c, kappa).first()
+    return core.prune_cliques(c, durable(core.prune_vertices(kappa, top.n_cliques, top.size)))
+
+
+def proved(e: DataFrame, k: int) -> DataFrame:
+    """One row: the recount of the answer and the two checks of its certificate."""
+    r = pipeline.densest(e, k)
+    found = core.with_ids(cliques.enumerate_cliques(e, k))
+    placed = pipeline.divide(found, Options())
+    inside = verify.recount(found, r.members).first()
+    checks = verify.certificate(placed, r.num, r.den, k).first()
+    ok = inside.n_cliques * r.den == r.num * inside.size
+    return e.sparkSession.createDataFrame([(k, ok, checks.clique_ok, checks.vertex_ok)], "k long, recount_ok boolean, clique_ok boolean, vertex_ok boolean")
+
+
+for g, k in (("events_300s", 3), ("emb_30", 3), ("supp_30", 4), ("part_co2", 3)):
+    add(f"certificate{k}_{g}", on(g, lambda e, k=k: proved(e, k)), f"SELECT {k}::BIGINT AS k, true AS recount_ok, true AS clique_ok, true AS vertex_ok")
+add("sweep_supp_30", on("supp_30", lambda e: pipeline.sweep(e, (3, 4, 5)).select("k", "num", "den", "size")))
+
+# measures and ablations
+
+ABLATIONS = {
+    "height_cap": {c: SearchOptions(flow_options=FlowOptions(height_cap=c)) for c in ("tight", "classic")},
+    "relabel": {r: SearchOptions(flow_options=FlowOptions(relabel=r)) for r in ("light", "bfs", "none")},
+    "bounds": {b: SearchOptions(search="bisect", ub=b) for b in ("certified", "min3", "sound", "maxcore", "comb", "moment", "complete", "maxdeg")},
+    "scan": {s: SearchOptions(flow_options=FlowOptions(scan=s)) for s in ("vertex", "edge")},
+    "admissible": {a: SearchOptions(flow_options=FlowOptions(admissible=a)) for a in ("relaxed", "classic")},
+    "search": {s: SearchOptions(search=s) for s in ("newton", "bisect")},
+}
+for name, variants in ABLATIONS.items():
+    add(f"ablation_{name}_supp_30", on("supp_30", lambda e, v=variants: metrics.search_trace(e, 3, v)))
+for g in ("page_href2", "supp_30"):
+    add(f"task_sizes_{g}", on(g, lambda e: cliques.task_sizes(e, "id")),
+        with_(e_sql(g)) + "SELECT e.src AS root, count(*) AS n_candidates, (SELECT count(*) FROM e a JOIN e b ON a.src = e.src AND b.src = e.src JOIN e x ON x.src = a.dst AND x.dst = b.dst) AS n_valid, count(*) + (SELECT count(*) FROM e a JOIN e b ON a.src = e.src AND b.src = e.src JOIN e x ON x.src = a.dst AND x.dst = b.dst) AS task_size FROM e GROUP BY e.src")
+    hist = "SELECT cdeg, count(*) AS n_vertices FROM (SELECT v, count(*) AS cdeg FROM (SELECT unnest(m) AS v FROM c) GROUP BY v) GROUP BY cdeg"
+    add(f"degree_hist3_{g}", listed(g, 3, metrics.degree_histogram), with_(e_sql(g), c_sql(3)) + hist)
+    add(f"footprint3_{g}", listed(g, 3, lambda c: metrics.footprint_table(c, 3)),
+        with_(e_sql(g), c_sql(3)) + "SELECT n, t, t * 3 AS flat_slots, t * 9 + t * 3 AS hash_slots, n + t + 2 AS nodes, 2 * n + 6 * t AS forward_arcs FROM (SELECT count(DISTINCT v) AS n, count(*) // 3 AS t FROM (SELECT unnest(m) AS v FROM c))")
+    add(f"gini3_{g}", listed(g, 3, lambda c: metrics.gini(metrics.degree_histogram(c), "cdeg", "n_vertices")),
+        with_(e_sql(g), c_sql(3), "d AS (SELECT count(*) AS x FROM (SELECT unnest(m) AS v FROM c) GROUP BY v)", "o AS (SELECT x, row_number() OVER (ORDER BY x) AS i FROM d)")
+        + "SELECT count(*) AS total, sum(x)::BIGINT AS mass, round(2 * sum(i * x)::DOUBLE / (count(*) * sum(x)) - (count(*) + 1)::DOUBLE / count(*), 6) AS gini FROM o")
+
+for _name, (_run, _sql) in surrounding.QUERIES.items():
+    add(_name, _run, _sql)
+
+
+def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The densest set by triangles of the parts that share at least two orders, a row a vertex."""
+    r = pipeline.densest(GRAPHS["part_co2"](spark, sf_dir), 3)
+    return r.members.select("v", "num", "den")
+
+
+add("densest_members3_part_co2", flagship)
+
 
-def queries() -> dict:
-    return {}
+def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
+    return dict(Q)
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return dict(S)
