@@ -7,8 +7,8 @@ from pyspark.sql import functions as F
 
 from kcds.session import durable
 
-#: Rounds between two checkpoints of an iteration that has no natural one.
-CHECKPOINT_EVERY = 1
+#: Edges that one partition of an iteration holds; smaller graphs run in fewer partitions, tiny ones without any shuffle.
+PARTITION_EDGES = 200_000
 
 
 def both_ways(edges: DataFrame) -> DataFrame:
@@ -24,6 +24,8 @@ def star_contract(edges: DataFrame) -> DataFrame:
     and joins on one vertex; no neighbour list is ever gathered in a task.
     """
     pairs = durable(edges.where("src <> dst").select(F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst")).distinct())
+    parts = -(-pairs.count() // PARTITION_EDGES) or 1
+    pairs = pairs.coalesce(parts)
     seen = None
     while True:
         arcs = both_ways(pairs)
@@ -34,7 +36,7 @@ def star_contract(edges: DataFrame) -> DataFrame:
         low2 = large.groupBy("dst").agg(F.min("src").alias("low")).withColumnRenamed("dst", "u")
         joined = large.join(low2, F.col("dst") == F.col("u"))
         small = joined.select(F.col("low").alias("src"), F.col("src").alias("dst")).union(joined.select(F.col("low").alias("src"), F.col("dst").alias("dst")))
-        pairs = durable(small.where("src <> dst").distinct())
+        pairs = durable(small.where("src <> dst").distinct()).coalesce(parts)
         state = tuple(pairs.agg(F.count("*"), F.sum(F.xxhash64("src", "dst").cast("decimal(38,0)"))).first())
         if state == seen:
             break
