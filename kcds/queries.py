@@ -192,7 +192,7 @@ def bounds_wide(c: DataFrame, k: int) -> DataFrame:
 def bounds_sql(g: str, k: int) -> str:
     sub = "arcs AS MATERIALIZED (SELECT DISTINCT a.v AS src, b.v AS dst FROM (SELECT m, unnest(m) AS v FROM c) a JOIN (SELECT m, unnest(m) AS v FROM c) b ON a.m = b.m AND a.v <> b.v)"
     choose = lambda x: "(" + " * ".join(f"({x} - {i})::DOUBLE" for i in range(k)) + f" / {factorial(k)})"
-    least = f"(SELECT min(i) FROM range({k}, 400) t(i) WHERE {choose('i')} >= t)"
+    least = f"(SELECT min(i) FROM range({k}, 400) z(i) WHERE {choose("z.i")} >= s.t)"
     return (
         with_(e_sql(g), c_sql(k), KAPPA, sub, COMPONENTS, "d AS (SELECT v, count(*) AS cdeg FROM (SELECT unnest(m) AS v FROM c) GROUP BY v)",
               f"s AS (SELECT comp, count(*) AS n, sum(cdeg) // {k} AS t, max(kappa) AS km, max(cdeg) AS dm, sum(cdeg * cdeg) AS d2 FROM cc JOIN d USING (v) JOIN kap USING (v) GROUP BY comp)",
