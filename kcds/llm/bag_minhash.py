@@ -18,7 +18,7 @@ SHINGLE, SIMILARITY = 5, 0.8
 #: 24 bands of 5 values: a pair at similarity 0.8 shares a band with probability 0.99993.
 BANDS, ROWS = 24, 5
 #: Leaders that a bucket tries before its components are compared pair by pair; rows that a broadcast may hold.
-LEADER_ROUNDS, BROADCAST_ROWS = 2, 200_000
+LEADER_ROUNDS, BROADCAST_ROWS = 1, 200_000
 #: Buckets up to this size are compared pair by pair, larger ones through differences from their leader.
 SMALL_BUCKET = 12
 _U = np.uint64
@@ -200,8 +200,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     1. One pass over the texts gives every document a BagMinHash signature; equal texts
        collapse to their smallest id by SHA-256; equal bands make candidate buckets.
     2. A bucket proposes its most central member (whose bands are shared most) as leader; every
-       member of another component is verified against it by exact multiset overlap.  Then the
-       next most central member leads.  Links between members that a leader leaves in different
+       member of another component is verified against it by exact multiset overlap.  Links between members that a leader leaves in different
        components are found by an exact filter on their differences from the leader (pair by pair
        in small buckets), so none is lost to a failed leader.  A pair is verified once.
     3. Components by star contraction.
@@ -223,7 +222,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     central = members.groupBy("doc").agg(F.sum("n").alias("centrality")).withColumnRenamed("doc", "doc2")
     members = durable(members.join(central, F.col("doc") == F.col("doc2")).select("key", "doc", "bag", "centrality"))
     order = Window.partitionBy("key").orderBy(F.desc("centrality"), "doc")
-    leaders = durable(members.withColumn("place", F.row_number().over(order)).where(F.col("place") <= LEADER_ROUNDS).select("key", "place", F.col("doc").alias("leader")))
+    leaders = durable(members.withColumn("place", F.row_number().over(order)).where(F.col("place") <= LEADER_ROUNDS).select("key", "place", F.col("doc").alias("leader"), F.col("centrality").alias("rank")))
     involved = _few(durable(members.select("doc").distinct()))
     text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
     texts = docs.select(F.col(id_col).cast("long").alias("doc"), text.alias("text")).join(involved, "doc", "left_semi")
@@ -232,17 +231,12 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     texts = texts.join(_few(durable(owner)), (F.col("doc") == F.col("doc2")) & (F.unhex(F.sha2("text", 256)) == F.col("sha"))).select("doc", "text")
     texts = stored(texts, "near-texts")
 
-    comp = tested = None
-    for turn in range(LEADER_ROUNDS + 1):
-        at = _placed(members, comp)
-        pairs = _led(at, leaders, turn, threshold) if turn < LEADER_ROUNDS else _across(at, leaders, texts, threshold)
-        if tested is not None:
-            pairs = pairs.join(tested, ["a", "b"], "left_anti")
-        pairs = durable(pairs)
-        if pairs.isEmpty() and turn < LEADER_ROUNDS:
-            continue
-        tested = pairs if tested is None else tested.union(pairs)
-        comp = _merged(comp, _verified(pairs, texts, threshold))
+    led = durable(_led(_placed(members, None), leaders, 0, threshold))
+    comp = _merged(None, _verified(led, texts, threshold))
+    at = durable(_mixed(_placed(members, comp)))
+    pairs = durable(_small_pairs(at, threshold).join(led, ["a", "b"], "left_anti"))
+    comp = _merged(comp, _verified(pairs, texts, threshold))
+    comp = _across(at, leaders, texts, comp, threshold)
     classed = groups.join(comp.withColumnRenamed("v", "doc2"), F.col("doc") == F.col("doc2"), "left").select(F.col("sha").alias("sha2"), F.coalesce("comp", "doc").alias("class_id"), "copies")
     sizes = classed.groupBy(F.col("class_id").alias("c2")).agg(F.sum("copies").alias("class_size"))
     classed = durable(classed.join(sizes, F.col("class_id").eqNullSafe(F.col("c2"))).select("sha2", "class_id", "class_size"))
@@ -268,35 +262,56 @@ def _led(at: DataFrame, leaders: DataFrame, turn: int, threshold: float) -> Data
     return pairs.select(F.least("doc", "leader").alias("a"), F.greatest("doc", "leader").alias("b")).distinct()
 
 
-def _across(at: DataFrame, leaders: DataFrame, texts: DataFrame, threshold: float) -> DataFrame:
-    """Candidate pairs left in buckets that are still not one component.
-
-    In small buckets these are the pairs of different components and fitting sizes.  In large
-    ones every member is compared with the leader once.  Let D be the difference of a member's
-    bag from the leader's.  A link between two members of which one is not linked to the leader
-    implies that their D overlap in more than half of the other's D (sizes considered), so the
-    two share an element of the prefixes that ``_differences`` keeps; only those pairs go on.
-    """
+def _mixed(at: DataFrame) -> DataFrame:
+    """Members of buckets with more than two members that are not one component yet, with the bucket's size."""
     sized = at.groupBy("key").agg(F.min("comp").alias("c0"), F.max("comp").alias("c1"), F.count("*").alias("n")).where("c0 <> c1 AND n > 2").select("key", "n")
-    at = durable(at.join(sized, "key"))
+    return at.join(sized, "key")
+
+
+def _small_pairs(at: DataFrame, threshold: float) -> DataFrame:
+    """Pairs (a, b) of different components and fitting sizes in small buckets: at most SMALL_BUCKET a member and bucket."""
     small = at.where(F.col("n") <= SMALL_BUCKET)
     x, y = (small.select("key", *[F.col(c).alias(f"{c}_{side}") for c in ("doc", "bag", "comp")]) for side in "ab")
     close = (F.col("bag_a") >= F.col("bag_b") * threshold) & (F.col("bag_b") >= F.col("bag_a") * threshold)
     pairs = x.join(y, "key").where((F.col("doc_a") < F.col("doc_b")) & (F.col("comp_a") != F.col("comp_b")) & close)
-    pairs = pairs.select(F.col("doc_a").alias("a"), F.col("doc_b").alias("b"))
+    return pairs.select(F.col("doc_a").alias("a"), F.col("doc_b").alias("b")).distinct()
 
-    large = at.where(F.col("n") > SMALL_BUCKET).join(leaders.where("place = 1").select("key", "leader"), "key")
-    led = durable(large.where("doc <> leader").select(F.col("leader").alias("a"), F.col("doc").alias("b")).distinct())
+
+def _across(at: DataFrame, leaders: DataFrame, texts: DataFrame, comp: DataFrame, threshold: float) -> DataFrame:
+    """Components after the links left in large buckets.
+
+    Every member is compared with a reference document once.  Let D be the difference of a
+    member's bag from the reference's.  A link between two members of which one is not linked to
+    the reference implies that their D overlap in more than half of the other's D (sizes
+    considered), so the two share an element of the prefixes that ``_differences`` keeps.  Each
+    element first proposes its member with the smallest D; then members that still stand in
+    different components and share an element are compared.  |D_x| + |D_y| - 2 |common| is the
+    difference of the two bags, so no text is needed again.
+    """
+    large = durable(at.where(F.col("n") > SMALL_BUCKET).join(leaders.where("place = 1").select("key", "leader", "rank"), "key").select("doc", "leader", "rank"))
+    # any document serves as reference: take the most central one that the leader meets, so overlapping buckets agree on one
+    known = large.select(F.col("leader").alias("own")).distinct()
+    top = large.join(known, F.col("doc") == F.col("own")).groupBy("own").agg(F.max_by("leader", F.struct("rank", -F.col("leader"))).alias("reference"))
+    led = large.join(top, F.col("leader") == F.col("own")).where("doc <> reference")
+    led = durable(led.select(F.col("reference").alias("a"), F.col("doc").alias("b")).distinct())
     if led.isEmpty():
-        return pairs.distinct()
-    marked = durable(_with_texts(led, texts).mapInArrow(_differences(threshold), "leader long, doc long, bag long, stray boolean, prefix array<long>, probe array<long>"))
-    comp = at.select("doc", "comp").distinct()
-    marked = marked.join(comp, "doc")
-    probes = marked.where("stray").select("leader", F.col("doc").alias("p"), F.col("comp").alias("pc"), F.col("bag").alias("pb"), F.explode("probe").alias("element"))
-    index = marked.select("leader", F.col("doc").alias("i"), F.col("comp").alias("ic"), F.col("bag").alias("ib"), F.explode("prefix").alias("element"))
-    close = (F.col("pb") >= F.col("ib") * threshold) & (F.col("ib") >= F.col("pb") * threshold)
-    met = probes.join(index, ["leader", "element"]).where((F.col("p") != F.col("i")) & (F.col("pc") != F.col("ic")) & close)
-    return pairs.union(met.select(F.least("p", "i").alias("a"), F.greatest("p", "i").alias("b"))).distinct()
+        return comp
+    marked = durable(_with_texts(led, texts).mapInArrow(_differences(threshold), "leader long, doc long, bag long, stray boolean, n_prefix int, n_probe int, d array<long>"))
+    linked = marked.where("NOT stray").select(F.col("leader").alias("a"), F.col("doc").alias("b"))
+    comp = _merged(comp, linked)
+    for star in (True, False):
+        placed = _placed(marked, comp)
+        index = placed.select("leader", F.col("doc").alias("i"), F.col("comp").alias("ic"), F.col("bag").alias("ib"), F.size("d").alias("size"), F.explode(F.slice("d", 1, F.col("n_prefix"))).alias("element"))
+        if star:
+            index = index.groupBy("leader", "element").agg(F.min_by(F.struct("i", "ic", "ib"), F.struct("size", "i")).alias("x")).select("leader", "element", "x.*")
+        probes = placed.where("stray").select("leader", F.col("doc").alias("p"), F.col("comp").alias("pc"), F.col("bag").alias("pb"), F.explode(F.slice("d", 1, F.col("n_probe"))).alias("element"))
+        close = (F.col("pb") >= F.col("ib") * threshold) & (F.col("ib") >= F.col("pb") * threshold)
+        met = probes.join(index, ["leader", "element"]).where((F.col("pc") != F.col("ic")) & close).select("leader", F.least("p", "i").alias("a"), F.greatest("p", "i").alias("b")).distinct()
+        x, y = (marked.select("leader", F.col("doc").alias(side), F.col("bag").alias(f"bag_{side}"), F.col("d").alias(f"d_{side}")) for side in "ab")
+        apart = F.size("d_a") + F.size("d_b") - 2 * F.size(F.array_intersect("d_a", "d_b"))
+        r = (1 - threshold) / (1 + threshold)
+        comp = _merged(comp, met.join(x, ["leader", "a"]).join(y, ["leader", "b"]).where(apart <= r * (F.col("bag_a") + F.col("bag_b")) + 1e-9).select("a", "b"))
+    return comp
 
 
 def _copies(bag: tuple[np.ndarray, np.ndarray]) -> np.ndarray:
@@ -331,13 +346,13 @@ def _differences(threshold: float):
                     mine = _copies(shingle(tb))
                     more, less = np.setdiff1d(mine, leader, assume_unique=True), np.setdiff1d(leader, mine, assume_unique=True)
                     d = np.concatenate([more, less]).view(np.int64)
-                    stray = len(d) > r * (len(mine) + len(leader)) - 1e-9
+                    stray = len(d) > r * (len(mine) + len(leader)) + 1e-9
                     common = max(1, int(np.floor((len(d) + r * (len(leader) - len(mine))) / 2 - 1e-9)))
                     probe = int(len(mine) * (1 - threshold) / threshold + 1e-9) + 1
-                    rows.append((a, b, len(mine), bool(stray), d[: max(0, len(d) - common + 1)], d[:probe] if stray else d[:0]))
-                cols = list(zip(*rows)) if rows else [[]] * 6
-                kinds = (pa.int64(), pa.int64(), pa.int64(), pa.bool_(), pa.list_(pa.int64()), pa.list_(pa.int64()))
-                yield pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(cols, kinds)], names=["leader", "doc", "bag", "stray", "prefix", "probe"])
+                    rows.append((a, b, len(mine), bool(stray), max(0, len(d) - common + 1), min(probe, len(d)), d))
+                cols = list(zip(*rows)) if rows else [[]] * 7
+                kinds = (pa.int64(), pa.int64(), pa.int64(), pa.bool_(), pa.int32(), pa.int32(), pa.list_(pa.int64()))
+                yield pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(cols, kinds)], names=["leader", "doc", "bag", "stray", "n_prefix", "n_probe", "d"])
 
     return run
 
