@@ -27,9 +27,10 @@ def encode_ids(df: DataFrame, src: str, dst: str) -> tuple[DataFrame, DataFrame]
     offsets = sizes.select("slot", before.alias("offset"))  # one row a partition
     place = F.row_number().over(Window.partitionBy("slot").orderBy("key")) - 1
     dictionary = durable(ranged.withColumn("place", place).join(offsets, "slot").select((F.col("offset") + F.col("place")).cast("long").alias("id"), "key"))
-    a, b = (dictionary.select(F.col("id").alias(n), F.col("key").alias(f"{n}_key")) for n in ("a", "b"))
-    pairs = df.join(a, F.col(src) == F.col("a_key")).join(b, F.col(dst) == F.col("b_key"))
-    return canonical_edges(pairs.select("a", "b"), "a", "b"), dictionary
+    a, b = (dictionary.select(F.col("id").alias(f"{n}_id"), F.col("key").alias(f"{n}_id_key")) for n in ("src", "dst"))
+    keyed = df.select(F.col(src).alias("src_key"), F.col(dst).alias("dst_key"))
+    pairs = keyed.join(a, F.col("src_key") == F.col("src_id_key")).join(b, F.col("dst_key") == F.col("dst_id_key"))
+    return canonical_edges(pairs.select("src_id", "dst_id"), "src_id", "dst_id"), dictionary
 
 
 def vertices(edges: DataFrame) -> DataFrame:
