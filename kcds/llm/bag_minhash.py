@@ -288,6 +288,7 @@ def _across(at: DataFrame, leaders: DataFrame, texts: DataFrame, comp: DataFrame
     different components and share an element are compared.  |D_x| + |D_y| - 2 |common| is the
     difference of the two bags, so no text is needed again.
     """
+    r = (1 - threshold) / (1 + threshold)
     large = durable(at.where(F.col("n") > SMALL_BUCKET).join(leaders.where("place = 1").select("key", "leader", "rank"), "key").select("doc", "leader", "rank"))
     # any document serves as reference: take the most central one that the leader meets, so overlapping buckets agree on one
     known = large.select(F.col("leader").alias("own")).distinct()
@@ -301,15 +302,16 @@ def _across(at: DataFrame, leaders: DataFrame, texts: DataFrame, comp: DataFrame
     comp = _merged(comp, linked)
     for star in (True, False):
         placed = _placed(marked, comp)
-        index = placed.select("leader", F.col("doc").alias("i"), F.col("comp").alias("ic"), F.col("bag").alias("ib"), F.size("d").alias("size"), F.explode(F.slice("d", 1, F.col("n_prefix"))).alias("element"))
+        index = placed.select("leader", F.col("doc").alias("i"), F.col("comp").alias("ic"), F.col("bag").alias("ib"), F.size("d").alias("isize"), F.posexplode(F.slice("d", 1, F.col("n_prefix"))).alias("iat", "element"))
         if star:
-            index = index.groupBy("leader", "element").agg(F.min_by(F.struct("i", "ic", "ib"), F.struct("size", "i")).alias("x")).select("leader", "element", "x.*")
-        probes = placed.where("stray").select("leader", F.col("doc").alias("p"), F.col("comp").alias("pc"), F.col("bag").alias("pb"), F.explode(F.slice("d", 1, F.col("n_probe"))).alias("element"))
-        close = (F.col("pb") >= F.col("ib") * threshold) & (F.col("ib") >= F.col("pb") * threshold)
+            index = index.groupBy("leader", "element").agg(F.min_by(F.struct("i", "ic", "ib", "isize", "iat"), F.struct("isize", "i")).alias("x")).select("leader", "element", "x.*")
+        probes = placed.where("stray").select("leader", F.col("doc").alias("p"), F.col("comp").alias("pc"), F.col("bag").alias("pb"), F.size("d").alias("psize"), F.posexplode(F.slice("d", 1, F.col("n_probe"))).alias("pat", "element"))
+        # so many elements the two must share; then they share one among the first |D| - needed + 1 of either
+        needed = F.ceil((F.col("psize") + F.col("isize") - r * (F.col("pb") + F.col("ib"))) / 2 - 1e-9)
+        close = (F.col("pat") <= F.col("psize") - needed) & (F.col("iat") <= F.col("isize") - needed)
         met = probes.join(index, ["leader", "element"]).where((F.col("pc") != F.col("ic")) & close).select("leader", F.least("p", "i").alias("a"), F.greatest("p", "i").alias("b")).distinct()
         x, y = (marked.select("leader", F.col("doc").alias(side), F.col("bag").alias(f"bag_{side}"), F.col("d").alias(f"d_{side}")) for side in "ab")
         apart = F.size("d_a") + F.size("d_b") - 2 * F.size(F.array_intersect("d_a", "d_b"))
-        r = (1 - threshold) / (1 + threshold)
         comp = _merged(comp, met.join(x, ["leader", "a"]).join(y, ["leader", "b"]).where(apart <= r * (F.col("bag_a") + F.col("bag_b")) + 1e-9).select("a", "b"))
     return comp
 
