@@ -22,7 +22,8 @@ def source_targets(sizes: DataFrame, weights: tuple[int, ...], max_epochs: int)
 
     A target stops at ``max_epochs`` times its source; the excess is shared again by weight.
     That is water filling: in order of cap per weight, a source is capped exactly if its cap
-    does not exceed the share it would get of what the sources before it leave.
+    does not exceed the share it would get of what the sources before it leave.  From the first
+    source that is not capped on, that share only falls, so the largest one is the common level.
     """
     rank = Window.orderBy(F.col("source").asc_nulls_last())
     ratio = Window.orderBy("cap_per_weight", F.col("source").asc_nulls_last())
@@ -35,7 +36,7 @@ def source_targets(sizes: DataFrame, weights: tuple[int, ...], max_epochs: int)
         .withColumn("budget", F.sum("source_size").over(Window.partitionBy()))
         .withColumn("level", level)
         .withColumn("open_level", F.when(F.col("cap_per_weight") > F.col("level"), F.col("level")))
-        .withColumn("open_level", F.min("open_level").over(Window.partitionBy()))
+        .withColumn("open_level", F.max("open_level").over(Window.partitionBy()))
     )
     share = F.col("open_level") * F.col("weight")
     return ranked.select(
@@ -143,7 +144,7 @@ l AS (SELECT *, cap / weight AS cpw,
         / sum(weight) OVER (ORDER BY cap / weight, source NULLS LAST ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) AS level
       FROM w),
 t AS (SELECT source, source_size,
-        CASE WHEN cpw > level THEN (SELECT min(level) FROM l WHERE cpw > level) * weight ELSE cap::DOUBLE END AS target
+        CASE WHEN cpw > level THEN (SELECT max(level) FROM l WHERE cpw > level) * weight ELSE cap::DOUBLE END AS target
       FROM l),
 q AS (SELECT d.*, t.source_size, t.target,
         sum(size) OVER (PARTITION BY d.source ORDER BY key, doc_id, size ROWS UNBOUNDED PRECEDING) AS cum
