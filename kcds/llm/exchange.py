@@ -18,9 +18,15 @@ _U = np.uint64
 
 def mix(x: np.ndarray) -> np.ndarray:
     """A 64-bit finaliser (splitmix)."""
-    x = (x ^ (x >> _U(30))) * _U(0xBF58476D1CE4E5B9)
-    x = (x ^ (x >> _U(27))) * _U(0x94D049BB133111EB)
-    return x ^ (x >> _U(31))
+    y = x >> _U(30)
+    y ^= x
+    y *= _U(0xBF58476D1CE4E5B9)
+    z = y >> _U(27)
+    y ^= z
+    y *= _U(0x94D049BB133111EB)
+    np.right_shift(y, _U(31), out=z)
+    y ^= z
+    return y
 
 
 def pack(values: np.ndarray, ascending: bool = False) -> bytes:

@@ -37,7 +37,9 @@ _ANSWER = "part int, bucket int, kind int, flags binary"
 
 
 def _pair(first: np.ndarray, second: np.ndarray) -> np.ndarray:
-    return mix(first * _A + second * _B)
+    both = first * _A
+    both += second * _B
+    return mix(both)
 
 
 def pointers(raw: np.ndarray) -> np.ndarray:
@@ -133,7 +135,7 @@ def _part_buckets(table: pa.Table) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     if not found:
         return np.empty(0, _U), np.empty(0, np.uint32), np.empty(0, np.int64)
     key, context, doc = map(np.concatenate, zip(*found))
-    order = np.argsort(key, kind="stable")
+    order = np.argsort(key)
     return _merge(key[order], context[order], doc[order], doc[order])
 
 
@@ -169,7 +171,7 @@ def _settle(kind: int):
         contexts = [unpack(x, np.uint32) if x is not None else np.zeros(len(k), np.uint32) for x, k in zip(table.column("context").to_pylist(), keys)]
         sizes = [len(k) for k in keys]
         key, doc, context = np.concatenate(keys), np.concatenate(docs), np.concatenate(contexts)
-        order = np.argsort(key, kind="stable")
+        order = np.argsort(key)
         ordered = key[order]
         start = np.flatnonzero(np.concatenate([[True], ordered[1:] != ordered[:-1]]))
         _, merged, low = _merge(ordered, context[order], doc[order], doc[order])
@@ -230,7 +232,7 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
                 w = np.flatnonzero(_sorted_out(s, keys, low, flags)[1])
                 found.append((s.depth50(s.window[w]), s.window_doc[w]))
         key, doc = map(np.concatenate, zip(*found)) if found else (np.empty(0, _U), np.empty(0, np.int64))
-        order = np.argsort(key, kind="stable")
+        order = np.argsort(key)
         key, _, doc = _merge(key[order], np.zeros(len(key), np.uint32), doc[order], doc[order])
         return _messages(table.column("part")[0].as_py(), n, key, None, doc)
 
@@ -248,7 +250,7 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
                     w = np.flatnonzero(_sorted_out(s, keys, low, flags)[1])
                     parts_open.append((s.depth50(s.window[w]), s.window_doc[w]))
             key, doc = map(np.concatenate, zip(*parts_open)) if parts_open else (np.empty(0, _U), np.empty(0, np.int64))
-            order = np.argsort(key, kind="stable")
+            order = np.argsort(key)
             key50, _, low50 = _merge(key[order], np.zeros(len(key), np.uint32), doc[order], doc[order])
             flags50 = _flags(answers, 2)
             for s, ids in _slices(table):
