@@ -21,6 +21,8 @@ BANDS, ROWS = 24, 5
 LEADER_ROUNDS, BROADCAST_ROWS = 1, 200_000
 #: Buckets up to this size are compared pair by pair, larger ones through differences from their leader.
 SMALL_BUCKET = 12
+#: Words of parity marks of a difference.
+MARKS = 8
 _U = np.uint64
 _MEMO = 500_000
 
@@ -297,19 +299,19 @@ def _across(at: DataFrame, leaders: DataFrame, texts: DataFrame, comp: DataFrame
     led = durable(led.select(F.col("reference").alias("a"), F.col("doc").alias("b")).distinct())
     if led.isEmpty():
         return comp
-    marked = durable(_with_texts(led, texts).mapInArrow(_differences(threshold), "leader long, doc long, bag long, stray boolean, n_prefix int, n_probe int, d array<long>, " + ", ".join(f"m{i} long" for i in range(4))))
+    marked = durable(_with_texts(led, texts).mapInArrow(_differences(threshold), "leader long, doc long, bag long, stray boolean, n_prefix int, n_probe int, d array<long>, " + ", ".join(f"m{i} long" for i in range(MARKS))))
     linked = marked.where("NOT stray").select(F.col("leader").alias("a"), F.col("doc").alias("b"))
     comp = _merged(comp, linked)
     for star in (True, False):
         placed = _placed(marked, comp)
-        index = placed.select("leader", F.col("doc").alias("i"), F.col("comp").alias("ic"), F.col("bag").alias("ib"), F.size("d").alias("isize"), *[F.col(f"m{w}").alias(f"im{w}") for w in range(4)], F.posexplode(F.slice("d", 1, F.col("n_prefix"))).alias("iat", "element"))
+        index = placed.select("leader", F.col("doc").alias("i"), F.col("comp").alias("ic"), F.col("bag").alias("ib"), F.size("d").alias("isize"), *[F.col(f"m{w}").alias(f"im{w}") for w in range(MARKS)], F.posexplode(F.slice("d", 1, F.col("n_prefix"))).alias("iat", "element"))
         if star:
-            index = index.groupBy("leader", "element").agg(F.min_by(F.struct("i", "ic", "ib", "isize", "iat", "im0", "im1", "im2", "im3"), F.struct("isize", "i")).alias("x")).select("leader", "element", "x.*")
-        probes = placed.where("stray").select("leader", F.col("doc").alias("p"), F.col("comp").alias("pc"), F.col("bag").alias("pb"), F.size("d").alias("psize"), *[F.col(f"m{w}").alias(f"pm{w}") for w in range(4)], F.posexplode(F.slice("d", 1, F.col("n_probe"))).alias("pat", "element"))
+            index = index.groupBy("leader", "element").agg(F.min_by(F.struct("i", "ic", "ib", "isize", "iat", *[f"im{w}" for w in range(MARKS)]), F.struct("isize", "i")).alias("x")).select("leader", "element", "x.*")
+        probes = placed.where("stray").select("leader", F.col("doc").alias("p"), F.col("comp").alias("pc"), F.col("bag").alias("pb"), F.size("d").alias("psize"), *[F.col(f"m{w}").alias(f"pm{w}") for w in range(MARKS)], F.posexplode(F.slice("d", 1, F.col("n_probe"))).alias("pat", "element"))
         # so many elements the two must share; then they share one among the first |D| - needed + 1 of either
         needed = F.ceil((F.col("psize") + F.col("isize") - r * (F.col("pb") + F.col("ib"))) / 2 - 1e-9)
         close = (F.col("pat") <= F.col("psize") - needed) & (F.col("iat") <= F.col("isize") - needed)
-        cells = sum((F.bit_count(F.col(f"pm{w}").bitwiseXOR(F.col(f"im{w}"))) for w in range(1, 4)), F.bit_count(F.col("pm0").bitwiseXOR(F.col("im0"))))
+        cells = sum((F.bit_count(F.col(f"pm{w}").bitwiseXOR(F.col(f"im{w}"))) for w in range(1, MARKS)), F.bit_count(F.col("pm0").bitwiseXOR(F.col("im0"))))
         close = close & (cells <= r * (F.col("pb") + F.col("ib")) + 1e-9)
         met = probes.join(index, ["leader", "element"]).where((F.col("pc") != F.col("ic")) & close).select("leader", F.least("p", "i").alias("a"), F.greatest("p", "i").alias("b")).distinct()
         x, y = (marked.select("leader", F.col("doc").alias(side), F.col("bag").alias(f"bag_{side}"), F.col("d").alias(f"d_{side}")) for side in "ab")
@@ -329,8 +331,8 @@ def _copies(bag: tuple[np.ndarray, np.ndarray]) -> np.ndarray:
 
 
 def _marks(d: np.ndarray) -> list[int]:
-    """Parities of a set's elements in 256 cells, as four words: two sets differ in at least as many elements as cells."""
-    cells = np.bincount((_mix(d.view(_U)) & _U(255)).astype(np.int64), minlength=256) & 1
+    """Parities of a set's elements in 64 cells a word: two sets differ in at least as many elements as cells."""
+    cells = np.bincount((_mix(d.view(_U)) % _U(64 * MARKS)).astype(np.int64), minlength=64 * MARKS) & 1
     return np.packbits(cells.astype(np.uint8)).view(np.int64).tolist()
 
 
@@ -360,9 +362,9 @@ def _differences(threshold: float):
                     common = max(1, int(np.floor((len(d) + r * (len(leader) - len(mine))) / 2 - 1e-9)))
                     probe = int(len(mine) * (1 - threshold) / threshold + 1e-9) + 1
                     rows.append((a, b, len(mine), bool(stray), max(0, len(d) - common + 1), min(probe, len(d)), d, *_marks(d)))
-                cols = list(zip(*rows)) if rows else [[]] * 11
-                kinds = (pa.int64(), pa.int64(), pa.int64(), pa.bool_(), pa.int32(), pa.int32(), pa.list_(pa.int64()), *[pa.int64()] * 4)
-                yield pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(cols, kinds)], names=["leader", "doc", "bag", "stray", "n_prefix", "n_probe", "d", "m0", "m1", "m2", "m3"])
+                cols = list(zip(*rows)) if rows else [[]] * (7 + MARKS)
+                kinds = (pa.int64(), pa.int64(), pa.int64(), pa.bool_(), pa.int32(), pa.int32(), pa.list_(pa.int64()), *[pa.int64()] * MARKS)
+                yield pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(cols, kinds)], names=["leader", "doc", "bag", "stray", "n_prefix", "n_probe", "d", *[f"m{i}" for i in range(MARKS)]])
 
     return run
 
