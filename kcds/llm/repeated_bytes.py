@@ -31,7 +31,7 @@ _U = np.uint64
 _BYTE = mix(np.arange(1, 257, dtype=np.uint64) * _U(0x9E3779B97F4A7C15))
 _A, _B = _U(0x9FB21C651E98DF25), _U(0xD6E8FEB86659FD93)
 #: Bytes of text worked on at a time, and windows per sliding-minimum pass (positions take 24 bits).
-SLICE, PASS = 1 << 20, 1 << 23
+SLICE, PASS = 1 << 16, 1 << 23
 _MESSAGE = "part int, bucket int, keys binary, context binary, docs binary"
 _ANSWER = "part int, bucket int, kind int, flags binary"
 
