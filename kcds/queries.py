@@ -235,13 +235,16 @@ def answer(e: DataFrame, k: int, o: Options = Options()) -> DataFrame:
 
 
 def brute_sql(g: str, k: int) -> str:
-    """Every subset of what the core bound leaves, as bit masks; the denser, then the larger one wins."""
+    """Every subset of each component of what the core bound leaves, as bit masks; the denser, then the larger one wins; equal components join."""
     return (
-        with_(e_sql(g), c_sql(k), KAPPA, LEVELS, CORES, KEPT, "ix AS (SELECT v, row_number() OVER (ORDER BY v) - 1 AS i FROM keep)",
-              "mk AS (SELECT x.m, sum(1::BIGINT << ix.i::INT)::BIGINT AS mask FROM (SELECT m, unnest(m) AS v FROM kc) x JOIN ix ON ix.v = x.v GROUP BY x.m)",
-              "r2 AS (SELECT s, count(*) AS n, bit_count(s) AS z FROM range(1, 65536) t(s) JOIN mk ON (s & mask) = mask WHERE s < (1::BIGINT << (SELECT count(*) FROM ix)::INT) GROUP BY s)",
-              "b AS (SELECT n, z FROM r2 ORDER BY n::DOUBLE / z DESC, z DESC LIMIT 1)")
-        + f"SELECT {k}::BIGINT AS k, n // gcd(n, z) AS num, z // gcd(n, z) AS den, z::BIGINT AS size FROM b"
+        with_(e_sql(g), c_sql(k), KAPPA, LEVELS, CORES, KEPT,
+              "arcs AS MATERIALIZED (SELECT DISTINCT a.v AS src, b.v AS dst FROM (SELECT m, unnest(m) AS v FROM kc) a JOIN (SELECT m, unnest(m) AS v FROM kc) b ON a.m = b.m)", COMPONENTS,
+              "ix AS (SELECT v, comp, row_number() OVER (PARTITION BY comp ORDER BY v) - 1 AS i, count(*) OVER (PARTITION BY comp) AS w FROM cc)",
+              "mk AS (SELECT ix.comp, x.m, sum(1::BIGINT << ix.i::INT)::BIGINT AS mask, max(ix.w) AS w FROM (SELECT m, unnest(m) AS v FROM kc) x JOIN ix ON ix.v = x.v GROUP BY ix.comp, x.m)",
+              "sets AS (SELECT comp, s, count(*) AS n, bit_count(s) AS z FROM range(1, 65536) q(s) JOIN mk ON (s & mask) = mask WHERE s < (1::BIGINT << w::INT) GROUP BY comp, s)",
+              "own AS (SELECT n, z FROM (SELECT *, row_number() OVER (PARTITION BY comp ORDER BY n::DOUBLE / z DESC, z DESC) AS i FROM sets) WHERE i = 1)",
+              "b AS (SELECT n, z FROM own ORDER BY n::DOUBLE / z DESC LIMIT 1)")
+        + f"SELECT {k}::BIGINT AS k, b.n // gcd(b.n, b.z) AS num, b.z // gcd(b.n, b.z) AS den, (SELECT sum(own.z) FROM own WHERE own.n * b.z = b.n * own.z)::BIGINT AS size FROM b"
     )
 
 
