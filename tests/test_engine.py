@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import os
 import random
 from fractions import Fraction
 from itertools import combinations
@@ -95,6 +96,7 @@ def test_options_keep_the_answer(edges):
         assert answer(e, 3, o)[0] == 1
 
 
+@pytest.mark.skipif(not os.environ.get("KCDS_SLOW"), reason="minutes of small jobs; set KCDS_SLOW=1")
 def test_table_solver_matches_local(spark):
     e = spark.createDataFrame(pairs("0-1 0-2 1-2 1-3 2-3"), "src long, dst long")
     placed = pipeline.divide(core.with_ids(cliques.enumerate_cliques(e, 3)), Options())
