@@ -1,18 +1,21 @@
 """Language-model scores from a hierarchical Pitman-Yor model of words.
 
 The root restaurant serves word types from a base without atoms: a new table is a new type,
-so all unseen words share the probability of a new table.  Above it stand context
-restaurants, one for every previous word that makes up at least CONTEXT_SHARE of the training
-tokens (so at most 1 / CONTEXT_SHARE of them, at any corpus size); behind rarer words the root
-serves directly.  Customers of a context restaurant are the words seen after its word, its
-tables are customers of the root.  Seating follows the Chinese restaurant process and is
-resampled by Gibbs sweeps; predictive probabilities are averaged over the sweeps kept.
+so all unseen words share the probability of a new table.  Above it stands a context
+restaurant for every word that precedes another in the training texts, however rare.
+Customers of a context restaurant are the words seen after its word, its tables are customers
+of the root.  Seating follows the Chinese restaurant process and is resampled by Gibbs sweeps;
+predictive probabilities are averaged over the sweeps kept.
+
+Pairs of a word and its context are held in buckets by word, so a bucket knows the root's
+customers of its dishes; what a context holds lies in many buckets and is summed by context
+before each sweep.  A dish with a single customer always has one table, so only pairs seen
+at least twice are seated again.
 """
 
 from __future__ import annotations
 
 import zlib
-from collections import Counter
 
 import numpy as np
 import pyarrow as pa
@@ -20,20 +23,16 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from kcds.llm.arrow import slices
 from kcds.llm.exchange import bucket_bounds, dealt, n_parts, pack, unpack
 from kcds.session import durable
 
 _LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
 #: Stands for the end token, which no word contains, and for what precedes the first word.
 END = b"\x20end"
-CONTEXT_SHARE = 1e-3
 #: Discount and strength of the context restaurants, strength of the root (its discount is estimated).
 DISCOUNT, STRENGTH, ROOT_STRENGTH = 0.8, 20.0, 10.0
 #: Gibbs sweeps over the seating, and how many of the last are kept for averaging.
 SWEEPS, KEPT = 6, 3
-#: Distinct words that a task counts before it sends them on.
-HELD_WORDS = 500_000
 _U = np.uint64
 
 
@@ -59,54 +58,10 @@ def held_out(doc_id: int | None) -> bool:
     return zlib.crc32(b"" if doc_id is None else str(doc_id).encode()) % 7 == 2
 
 
-def _train_counts(docs: DataFrame, buckets: int, id_col: str, text_col: str) -> DataFrame:
-    """(bucket, keys, counts): training counts of words, packed by key range, combined within a task."""
-
-    def emit(counts: Counter) -> pa.RecordBatch:
-        k = _hashes(counts)
-        order = np.argsort(k)
-        k, n = k[order], np.fromiter(counts.values(), np.int64, len(counts))[order]
-        bounds = bucket_bounds(k, buckets)
-        rows = [(b, pack(k[i:j], True), pack(n[i:j])) for b, (i, j) in enumerate(zip(bounds[:-1], bounds[1:])) if i < j]
-        return pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate((pa.int32(), pa.binary(), pa.binary()))], names=["bucket", "keys", "counts"])
-
-    def run(batches):
-        counts: Counter = Counter()
-        for whole in batches:
-            for batch in slices(whole, "text"):
-                for i, raw in zip(batch.column("doc_id").to_pylist(), batch.column("text").to_pylist()):
-                    if not held_out(i):
-                        counts.update(words_of(raw))
-                        counts[END] += 1
-                if len(counts) > HELD_WORDS:
-                    yield emit(counts)
-                    counts = Counter()
-        yield emit(counts)
-
-    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).cast("binary").alias("text"))
-    return rows.mapInArrow(run, "bucket int, keys binary, counts binary")
-
-
-def frequent_words(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> tuple[list[int], int]:
-    """Hashes of the words that make up at least CONTEXT_SHARE of the training tokens, and the number of these tokens."""
-
-    def merge(table: pa.Table) -> pa.Table:
-        key, inverse = np.unique(np.concatenate([unpack(x, _U, True) for x in table.column("keys").to_pylist()]), return_inverse=True)
-        n = np.bincount(inverse, weights=np.concatenate([unpack(x, np.int64) for x in table.column("counts").to_pylist()])).astype(np.int64)
-        total = int(n.sum())
-        often = n >= CONTEXT_SHARE * total  # a share of the whole is at least that share of the bucket
-        return pa.table({"word": pa.array(np.append(key[often].view(np.int64), 0)), "n": pa.array(np.append(n[often], total)), "sum": pa.array([False] * int(often.sum()) + [True])})
-
-    counted = durable(_train_counts(docs, n_parts(docs.sparkSession), id_col, text_col).groupBy("bucket").applyInArrow(merge, "word long, n long, sum boolean"))
-    total = counted.where("sum").agg(F.sum("n")).first()[0] or 0
-    often = counted.where(~F.col("sum") & (F.col("n") >= CONTEXT_SHARE * total)).select("word").collect()  # at most 1 / CONTEXT_SHARE rows
-    return sorted(r.word % 2**64 for r in often), total
-
-
 class _Part:
-    """A part's documents as (word, context) pairs; context 0 is the root, i is the i-th frequent word."""
+    """A part's documents as (word, context) pairs, sorted by word; a context is the position of the word before in ``vocabulary``."""
 
-    def __init__(self, table: pa.Table, contexts: np.ndarray):
+    def __init__(self, table: pa.Table):
         self.ids = table.column("doc_id").to_pylist()
         ids = _Ids()
         end = ids[END]
@@ -117,29 +72,35 @@ class _Part:
             tokens.append(np.array([end], np.int32))
             sizes.append(len(words) + 1)
         self.sizes = np.array(sizes, np.int64)
-        token = np.concatenate(tokens)
-        del tokens
         hashes = _hashes(ids)
+        by_hash = np.argsort(hashes)
         rank = np.empty(len(hashes), np.int64)
-        rank[np.argsort(hashes)] = np.arange(len(hashes))
-        # a word's context number, then the context of every token
-        at = np.minimum(np.searchsorted(contexts, hashes), max(len(contexts) - 1, 0))
-        number = np.where(contexts[at] == hashes, at + 1, 0).astype(np.int64) if len(contexts) else np.zeros(len(hashes), np.int64)
-        context = np.empty(len(token), np.int64)
-        context[1:] = number[token[:-1]]
-        context[0] = number[end]
-        width = len(contexts) + 1
-        key = rank[token] * width + context
+        rank[by_hash] = np.arange(len(hashes))
+        token = rank[np.concatenate(tokens)]
+        del tokens
+        self.vocabulary = hashes[by_hash]
+        width = len(hashes)
+        key = token * width
+        key[1:] += token[:-1]
+        key[0] += rank[end]
+        del token
         order = np.argsort(key)
         ordered = key[order]
         new = np.concatenate([[True], ordered[1:] != ordered[:-1]])
         start = np.flatnonzero(new)
-        self.word, self.context = np.sort(hashes)[ordered[start] // width], (ordered[start] % width).astype(np.int32)
+        self.word, self.context = self.vocabulary[ordered[start] // width], (ordered[start] % width).astype(np.int32)
         train = np.repeat(np.array([not held_out(i) for i in self.ids]), self.sizes)
         self.count = np.add.reduceat(train[order].astype(np.int64), start)
-        self.pair = np.empty(len(token), np.int64)
+        self.pair = np.empty(len(key), np.int64)
         self.pair[order] = np.cumsum(new) - 1
 
+    def messages(self, buckets: int):
+        """(bucket, slice of the pairs, distinct contexts of the slice, position of each pair's context in these)."""
+        bounds = bucket_bounds(self.word, buckets)
+        for b, (i, j) in enumerate(zip(bounds[:-1], bounds[1:])):
+            if i < j:
+                yield b, slice(i, j), *np.unique(self.context[i:j], return_inverse=True)
+
     def per_document(self, values: np.ndarray) -> np.ndarray:
         return np.add.reduceat(values, np.concatenate([[0], np.cumsum(self.sizes)[:-1]]))
 
@@ -165,56 +126,156 @@ def seat(count: np.ndarray, parent: np.ndarray, open_tables: np.ndarray, rng: np
     return tables.astype(np.int64)
 
 
-def _restaurants(n_contexts: int):
-    """Gibbs sweeps over a bucket's dishes; answers each part with counts and tables of its pairs, and reports sums by context."""
+def _runs(ascending: np.ndarray) -> np.ndarray:
+    """Whether a value of a sorted array is the first of its run."""
+    return np.concatenate([[True], ascending[1:] != ascending[:-1]])
+
+
+def _rows(rows: list[tuple], kinds: dict) -> pa.Table:
+    return pa.Table.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate(kinds.values())], names=list(kinds))
+
+
+_SENT = {"part": pa.int32(), "bucket": pa.int32(), "keys": pa.binary(), "contexts": pa.binary(), "at": pa.binary(), "counts": pa.binary()}
+_STATE = {"bucket": pa.int32(), "part": pa.int32(), "contexts": pa.binary(), "dish": pa.binary(), "at": pa.binary(), "counts": pa.binary()}
+_NEWS = {"kind": pa.string(), "to": pa.int32(), "bucket": pa.int32(), "keys": pa.binary(), "payload": pa.binary()}
+_REPLY = {"part": pa.int32(), "bucket": pa.int32(), "payload": pa.binary()}
+
+
+def _ddl(kinds: dict) -> str:
+    return ", ".join(f"{k} {({pa.int32(): 'int', pa.string(): 'string'}).get(t, 'binary')}" for k, t in kinds.items())
 
-    def run(table: pa.Table) -> pa.Table:
-        parts = table.column("part").to_pylist()
-        sent = [(unpack(a, _U, True), unpack(b, np.int32), unpack(c, np.int64)) for a, b, c in zip(*(table.column(x).to_pylist() for x in ("keys", "contexts", "counts")))]
-        word, context, count = (np.concatenate(x) for x in zip(*sent))
-        order = np.lexsort((context, word))
-        w, c = word[order], context[order]
-        new = np.concatenate([[True], (w[1:] != w[:-1]) | (c[1:] != c[:-1])])
-        start = np.flatnonzero(new)
-        pair = np.empty(len(word), np.int64)
-        pair[order] = np.cumsum(new) - 1
-        uw, uc, n = w[start], c[start], np.add.reduceat(count[order], start)
-        dish_start = np.flatnonzero(np.concatenate([[True], uw[1:] != uw[:-1]]))
-        dish = np.repeat(np.arange(len(dish_start)), np.diff(np.append(dish_start, len(uw))))
-        dish_count = np.add.reduceat(n, dish_start)
-        direct = np.where(uc == 0, n, 0)
-        in_context = np.where(uc > 0, n, 0)
-        bucket = table.column("bucket")[0].as_py()
-        rng = np.random.default_rng(bucket)
-        tables = np.minimum(in_context, 1)
-        customers = np.bincount(uc, weights=in_context, minlength=n_contexts + 1)
-        total = max(1.0, float(n.sum()))
-        kept = []
-        for sweep in range(SWEEPS):
-            at_root = np.add.reduceat(direct + tables, dish_start).astype(float)
-            parent = np.maximum(at_root - 0.5, 0.1)[dish] / max(1.0, at_root.sum()) * (dish_count.sum() / total)
-            # tables of the whole restaurant in proportion to those of this bucket's dishes; every bucket is a random sample of dishes
-            open_tables = np.bincount(uc, weights=tables, minlength=n_contexts + 1)
-            tables = seat(in_context, parent, open_tables[uc], rng)
-            if sweep >= SWEEPS - KEPT:
-                kept.append(tables)
-        rows = []
-        roots = [np.add.reduceat(direct + t, dish_start) for t in kept]
-        cuts = np.cumsum([len(x[0]) for x in sent])[:-1]
-        for p, mine in zip(parts, np.split(pair, cuts)):
-            d = dish[mine]
-            payload = [n[mine], dish_count[d], *[t[mine] for t in kept], *[r[d] for r in roots]]
-            rows.append((p, bucket, pack(np.concatenate(payload).astype(np.int64))))
-        # sums that the predictive rule needs: by context, and (row 0) of the root
-        sums = np.stack([customers, *[np.bincount(uc, weights=t, minlength=n_contexts + 1) for t in kept]], 1).astype(np.int64)
-        root = np.array([[int(dish_count.sum()), int((dish_count > 0).sum()), *[int(r.sum()) for r in roots], *[int((r == 1).sum()) for r in roots], *[int((r == 2).sum()) for r in roots]]], np.int64)
-        rows.append((-1, bucket, pack(sums.reshape(-1))))
-        rows.append((-2, bucket, pack(root.reshape(-1))))
-        return pa.Table.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate((pa.int32(), pa.int32(), pa.binary()))], names=["part", "bucket", "payload"])
+
+def _merged(table: pa.Table) -> pa.Table:
+    """A bucket's distinct pairs with their counts (row of part -1), and which of them and of its contexts each part asked for."""
+    columns = (table.column(x).to_pylist() for x in ("part", "keys", "contexts", "at", "counts"))
+    sent = [(part, unpack(a, _U, True), unpack(b, _U, True), unpack(c, np.int32), unpack(d, np.int64)) for part, a, b, c, d in zip(*columns)]
+    contexts = np.unique(np.concatenate([x[2] for x in sent]))
+    asked = [np.searchsorted(contexts, x[2]).astype(np.int32) for x in sent]
+    word, context = np.concatenate([x[1] for x in sent]), np.concatenate([a[x[3]] for a, x in zip(asked, sent)])
+    order = np.lexsort((context, word))
+    w, c = word[order], context[order]
+    new = _runs(w) | _runs(c)
+    start = np.flatnonzero(new)
+    pair = np.empty(len(word), np.int32)
+    pair[order] = np.cumsum(new) - 1
+    dish = (np.cumsum(_runs(w[start])) - 1).astype(np.int32)
+    count = np.add.reduceat(np.concatenate([x[4] for x in sent])[order], start)
+    bucket = table.column("bucket")[0].as_py()
+    rows = [(bucket, -1, pack(contexts, True), pack(dish, True), pack(c[start]), pack(count))]
+    for x, a, mine in zip(sent, asked, np.split(pair, np.cumsum([len(x[1]) for x in sent])[:-1])):
+        rows.append((bucket, x[0], pack(a, True), None, pack(mine, True), None))
+    return _rows(rows, _STATE)
+
+
+class _Bucket:
+    """A bucket's pairs with what is known of their seating."""
+
+    def __init__(self, state: pa.Table, news: pa.Table | None = None):
+        rows = sorted(zip(*(state.column(x).to_pylist() for x in _STATE)), key=lambda r: r[1])
+        self.number, _, contexts, dish, at, count = rows[0]
+        self.contexts, self.dish, self.context, self.count = unpack(contexts, _U, True), unpack(dish, np.int32, True), unpack(at, np.int32), unpack(count, np.int64)
+        self.asked = rows[1:]
+        self.again = np.flatnonzero(self.count > 1)
+        self.heard: dict[str, list[bytes]] = {}
+        if news is not None:
+            for kind, _, payload in sorted(zip(*(news.column(x).to_pylist() for x in ("kind", "to", "payload"))), key=lambda r: r[:2]):
+                self.heard.setdefault(kind, []).append(payload)
+
+    def told(self, kind: str, width: int) -> np.ndarray:
+        """Sums by context over all buckets, one row each, in the order of the contexts sent."""
+        return np.concatenate([unpack(x, np.int64).reshape(width, -1) for x in self.heard.get(kind, ())] or [np.zeros((width, 0), np.int64)], axis=1)
+
+    def kept(self, sweeps: int) -> list[np.ndarray]:
+        """Tables of the pairs in ``again`` after each of the last of so many sweeps."""
+        return list(unpack(self.heard["tables"][0], np.int64).reshape(min(sweeps, KEPT), -1)) if sweeps else []
+
+    def more(self, tables: np.ndarray) -> np.ndarray:
+        """By context, the tables beyond one a pair."""
+        return np.bincount(self.context[self.again], weights=tables - 1, minlength=len(self.contexts)).astype(np.int64)
+
+    def at_root(self, tables: np.ndarray) -> np.ndarray:
+        """By dish, the customers of the root."""
+        first = np.bincount(self.dish, weights=self.count > 0)
+        return (first + np.bincount(self.dish[self.again], weights=tables - 1, minlength=len(first))).astype(np.int64)
+
+    def to_contexts(self, kind: str, which: np.ndarray, sums: np.ndarray, buckets: int) -> list[tuple]:
+        """Messages to the buckets of contexts: sums of the contexts ``which``, one row each."""
+        keys = self.contexts[which]
+        bounds = bucket_bounds(keys, buckets)
+        return [(kind, b, self.number, pack(keys[i:j], True), pack(np.ascontiguousarray(sums[:, i:j]).reshape(-1))) for b, (i, j) in enumerate(zip(bounds[:-1], bounds[1:])) if i < j]
+
+
+def _opened(buckets: int):
+    """What holds before the first sweep: a context's customers and distinct words, the root's customers."""
+
+    def run(state: pa.Table) -> pa.Table:
+        b = _Bucket(state)
+        sums = np.stack([np.bincount(b.context, weights=x, minlength=len(b.contexts)) for x in (b.count, b.count > 0)]).astype(np.int64)
+        rows = b.to_contexts("base", np.arange(len(b.contexts)), sums, buckets)
+        return _rows([*rows, ("root", -1, b.number, None, pack(np.array([(b.count > 0).sum()], np.int64)))], _NEWS)
 
     return run
 
 
+def _swept(sweep: int, total: int, buckets: int):
+    """One Gibbs sweep over a bucket's dishes, against the root's customers and the tables of each context in all buckets."""
+
+    def run(state: pa.Table, news: pa.Table) -> pa.Table:
+        b = _Bucket(state, news)
+        kept = b.kept(sweep)
+        last = kept[-1] if kept else np.ones(len(b.again), np.int64)
+        mine = np.unique(b.context[b.again])
+        opened = b.told("base", 2)[1].astype(float)
+        if kept:
+            opened[mine] += b.told("more", 1)[0]
+        parent = np.maximum(b.at_root(last) - 0.5, 0.1) / max(1.0, total)
+        tables = seat(b.count[b.again], parent[b.dish[b.again]], opened[b.context[b.again]], np.random.default_rng([b.number, sweep]))
+        kept = [*kept, tables][-KEPT:]
+        if sweep < SWEEPS - 1:
+            rows = b.to_contexts("more", mine, b.more(tables)[None, mine], buckets)
+            root = [b.at_root(tables).sum()]
+        else:
+            rows = b.to_contexts("more", np.arange(len(b.contexts)), np.stack([b.more(t) for t in kept]), buckets)
+            roots = [b.at_root(t) for t in kept]
+            root = [b.count.sum(), (roots[0] > 0).sum(), *[r.sum() for r in roots], *[(r == 1).sum() for r in roots], *[(r == 2).sum() for r in roots]]
+        rows.append(("tables", -1, b.number, None, pack(np.concatenate(kept))))
+        return _rows([*rows, ("root", -1, b.number, None, pack(np.array(root, np.int64)))], _NEWS)
+
+    return run
+
+
+def _summed(table: pa.Table) -> pa.Table:
+    """Sums by context over the messages of all buckets, returned to each in the order of its own keys."""
+    kind, to = table.column("kind")[0].as_py(), table.column("to")[0].as_py()
+    keys = [unpack(x, _U, True) for x in table.column("keys").to_pylist()]
+    values = np.concatenate([unpack(x, np.int64).reshape(-1, len(k)) for x, k in zip(table.column("payload").to_pylist(), keys)], axis=1)
+    _, inverse = np.unique(np.concatenate(keys), return_inverse=True)
+    sums = np.stack([np.bincount(inverse, weights=v) for v in values]).astype(np.int64)
+    cuts = np.cumsum([len(k) for k in keys])[:-1]
+    return _rows([(kind, to, s, None, pack(sums[:, mine].reshape(-1))) for s, mine in zip(table.column("bucket").to_pylist(), np.split(inverse, cuts))], _NEWS)
+
+
+def _replied(state: pa.Table, news: pa.Table) -> pa.Table:
+    """To each part: count and tables of its pairs, then count and root customers of its words, then customers and tables of its contexts."""
+    b = _Bucket(state, news)
+    kept = b.kept(SWEEPS)
+    pairs = [b.count]
+    for t in kept:
+        tables = np.minimum(b.count, 1)
+        tables[b.again] = t
+        pairs.append(tables)
+    dishes = [np.bincount(b.dish, weights=b.count).astype(np.int64), *[b.at_root(t) for t in kept]]
+    customers, first = b.told("base", 2)
+    contexts = [customers, *[first + m for m in b.told("more", KEPT)]]
+    rows = []
+    for _, part, asked, _, at, _ in b.asked:
+        mine, c = unpack(at, np.int32, True), unpack(asked, np.int32, True)
+        d = b.dish[mine]
+        d = d[_runs(d)]
+        rows.append((part, b.number, pack(np.concatenate([*[x[mine] for x in pairs], *[x[d] for x in dishes], *[x[c] for x in contexts]]))))
+    return _rows(rows, _REPLY)
+
+
 def _total(batches):
     """Sum packed arrays of equal length."""
     total = None
@@ -226,9 +287,9 @@ def _total(batches):
         yield pa.RecordBatch.from_arrays([pa.array([pack(total)], pa.binary())], names=["payload"])
 
 
-def _gathered(answers: DataFrame, part: int, length: int) -> np.ndarray:
-    """Sum over buckets of a fixed-length report; partial sums per task, so the driver sees one short array a task."""
-    rows = answers.where(F.col("part") == part).select("payload").repartition(min(8, n_parts(answers.sparkSession))).mapInArrow(_total, "payload binary").collect()
+def _gathered(news: DataFrame, length: int) -> np.ndarray:
+    """Sum over buckets of their report on the root; partial sums per task, so the driver sees one short array a task."""
+    rows = news.where("kind = 'root'").select("payload").repartition(min(8, n_parts(news.sparkSession))).mapInArrow(_total, "payload binary").collect()
     return sum((unpack(bytes(r.payload), np.int64) for r in rows), np.zeros(length, np.int64))
 
 
@@ -241,62 +302,67 @@ def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     * null and empty texts hold the end token only; a null id counts as an empty text in crc32;
     * repeated rows are trained on and scored each on their own; an empty table gives an empty
       result; without any training text nothing is known and the model gives unseen words probability 1;
-      further columns are ignored.
+      behind a word that no training text holds the root serves; further columns are ignored.
 
     Counts cross the network as packed (word, context) pairs, once a part, so a word or context
     held by a third of all rows costs one entry a part; restaurants meet by word, where a hot
-    context is spread over all buckets.  The driver sees sums by context only, at most
-    1 / CONTEXT_SHARE of them.
+    context is spread over all buckets, and sums by context meet by context, one entry a bucket.
+    The driver sees sums of the root only.
     """
     spark = docs.sparkSession
     n = parts or n_parts(spark)
-    frequent, n_train = frequent_words(docs, id_col, text_col)
-    contexts = spark.sparkContext.broadcast(np.array(frequent, _U))
-    k = len(frequent)
 
     def send(table: pa.Table) -> pa.Table:
-        p = _Part(table, contexts.value)
-        bounds = bucket_bounds(p.word, n)
+        p = _Part(table)
         part = table.column("part")[0].as_py()
-        rows = [(part, b, pack(p.word[i:j], True), pack(p.context[i:j]), pack(p.count[i:j])) for b, (i, j) in enumerate(zip(bounds[:-1], bounds[1:])) if i < j]
-        kinds = (pa.int32(), pa.int32(), pa.binary(), pa.binary(), pa.binary())
-        return pa.Table.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate(kinds)], names=["part", "bucket", "keys", "contexts", "counts"])
+        return _rows([(part, b, pack(p.word[at], True), pack(p.vocabulary[used], True), pack(inverse.astype(np.int32)), pack(p.count[at])) for b, at, used, inverse in p.messages(n)], _SENT)
 
     dealt_docs = dealt(docs, n, id_col, text_col)
-    sent = dealt_docs.groupBy("part").applyInArrow(send, "part int, bucket int, keys binary, contexts binary, counts binary")
-    answers = durable(sent.groupBy("bucket").applyInArrow(_restaurants(k), "part int, bucket int, payload binary"))
-    sums = _gathered(answers, -1, (k + 1) * (KEPT + 1)).reshape(k + 1, KEPT + 1).astype(float)
-    root = _gathered(answers, -2, 2 + 3 * KEPT)
-    vocabulary = int(root[1])
+    state = durable(dealt_docs.groupBy("part").applyInArrow(send, _ddl(_SENT)).groupBy("bucket").applyInArrow(_merged, _ddl(_STATE)))
+
+    def summed(news: DataFrame) -> DataFrame:
+        return news.where("to >= 0").groupBy("to").applyInArrow(_summed, _ddl(_NEWS))
+
+    opened = durable(state.groupBy("bucket").applyInArrow(_opened(n), _ddl(_NEWS)))
+    base = durable(summed(opened))
+    heard, total = base, int(_gathered(opened, 1)[0])
+    for sweep in range(SWEEPS):
+        news = durable(state.groupBy("bucket").cogroup(heard.groupBy("bucket")).applyInArrow(_swept(sweep, total, n), _ddl(_NEWS)))
+        heard = base.union(news.where("kind = 'tables'")).union(summed(news))
+        root = _gathered(news, 2 + 3 * KEPT if sweep == SWEEPS - 1 else 1)
+        total = int(root[0])
+    n_train, vocabulary = int(root[0]), int(root[1])
     at_root, ones, twos = root[2 : 2 + KEPT], root[2 + KEPT : 2 + 2 * KEPT], root[2 + 2 * KEPT :]
-    model = spark.sparkContext.broadcast((sums, at_root, ones / np.maximum(1, ones + 2 * twos)))
+    model = spark.sparkContext.broadcast((at_root, ones / np.maximum(1, ones + 2 * twos)))
 
     def finish(table: pa.Table, replies: pa.Table) -> pa.Table:
         names = ["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"]
         kinds = [pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.float64()]
         if not table.num_rows:
             return pa.Table.from_arrays([pa.array([], t) for t in kinds], names=names)
-        p = _Part(table, contexts.value)
-        got = sorted(zip(replies.column("bucket").to_pylist(), replies.column("payload").to_pylist()))
-        count, dish, *rest = np.concatenate([unpack(x, np.int64).reshape(2 + 2 * KEPT, -1) for _, x in got], axis=1)
-        sums, at_root, discount = model.value
-        u = p.context
-        probability = np.zeros(len(count))
-        for s in range(KEPT):
-            tables, served = rest[s], rest[KEPT + s]
-            d = min(0.95, max(0.05, float(discount[s])))
-            new = (ROOT_STRENGTH + d * vocabulary) / (ROOT_STRENGTH + at_root[s])
-            base = np.where(served > 0, (served - d) / (ROOT_STRENGTH + at_root[s]), new)
-            seats = STRENGTH + sums[u, 0]
-            higher = (count - DISCOUNT * tables + (STRENGTH + DISCOUNT * sums[u, 1 + s]) * base) / seats
-            probability += np.where(u > 0, higher, base)
+        p = _Part(table)
+        at_root, discount = model.value
+        got = dict(zip(replies.column("bucket").to_pylist(), replies.column("payload").to_pylist()))
+        probability, dish = np.zeros(len(p.word)), np.zeros(len(p.word), np.int64)
+        for b, at, used, inverse in p.messages(n):
+            first = _runs(p.word[at])
+            size, m = 1 + KEPT, len(inverse)
+            pairs, words, contexts = np.split(unpack(got.pop(b), np.int64), [size * m, size * (m + int(first.sum()))])
+            count, *tables = pairs.reshape(size, -1)
+            dish[at], *served = words.reshape(size, -1)[:, np.cumsum(first) - 1]
+            customers, *opened = contexts.reshape(size, -1)[:, inverse]
+            for s in range(KEPT):
+                d = min(0.95, max(0.05, float(discount[s])))
+                new = (ROOT_STRENGTH + d * vocabulary) / (ROOT_STRENGTH + at_root[s])
+                base = np.where(served[s] > 0, (served[s] - d) / (ROOT_STRENGTH + at_root[s]), new)
+                probability[at] += (count - DISCOUNT * tables[s] + (STRENGTH + DISCOUNT * opened[s]) * base) / (STRENGTH + customers)
         score = p.per_document(np.log10(probability / KEPT)[p.pair])
         plain = p.per_document(np.log10((dish + 1) / (n_train + vocabulary + 1))[p.pair])
         known = p.per_document((dish > 0)[p.pair].astype(np.int64))
         values = [p.ids, [held_out(i) for i in p.ids], p.sizes, known, np.full(len(p.ids), n_train), plain, score]
         return pa.Table.from_arrays([pa.array(v, t) for v, t in zip(values, kinds)], names=names)
 
-    replies = answers.where("part >= 0")
+    replies = state.groupBy("bucket").cogroup(heard.groupBy("bucket")).applyInArrow(_replied, _ddl(_REPLY))
     return dealt_docs.groupBy("part").cogroup(replies.groupBy("part")).applyInArrow(
         finish, "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
     )
