@@ -18,11 +18,12 @@ _SPACE = "".join(map(chr, [0x20, *range(0x09, 0x0E)]))
 
 #: The statistic vector; each is near 0 spread in clean prose, so every spread has a floor (regularised MCD).
 FEATURES = ("f_word_len", "f_symbols", "f_dup_lines", "f_repeats")
-FLOORS = (0.06, 0.05, 0.15, 0.15)
+FLOORS = (0.06, 0.05, 0.15, 0.1)
 #: Share of a group that the estimate rests on.
 SUPPORT = 0.75
-#: Chi-square quantiles with 4 degrees of freedom at 0.975 and 1 - 1e-6.
-CHI2_REWEIGHT, CHI2_TAIL = 11.143, 33.377
+#: Chi-square quantiles with 4 degrees of freedom at 0.975 and 0.999.  Each statistic alone can exceed the
+#: latter: repeats reach sqrt(1/2) before the base rule fires, about seven floors.
+CHI2_REWEIGHT, CHI2_TAIL = 11.143, 18.467
 #: Groups with fewer passing documents borrow the estimate of their language, then of all documents.
 MIN_GROUP = 60
 STEPS = 3
@@ -172,7 +173,8 @@ def judge_quality(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     words in repeated 3-word windows.  Of the others, one is rejected if the squared
     Mahalanobis distance of its transformed statistics (word length, symbols, duplicate lines,
     repeated words) from the robust centre of its language and source exceeds the chi-square
-    quantile at 1 - 1e-6 and it lies on the bad side, i.e. some statistic above the centre.
+    quantile at 0.999 and it lies on a bad side: symbols, duplicate lines or repeated words above
+    the centre, or a word length so far above or below it that it exceeds the quantile alone.
 
     * null text has no words and fails; null languages and sources are groups of their own;
     * groups with fewer than MIN_GROUP passing documents use the estimate of their language,
@@ -204,7 +206,8 @@ def judge_quality(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
         same = same & F.col(k).eqNullSafe(F.col(f"{k}__r"))
     worse = [F.col(c) > F.col("centre")[i] for i, c in enumerate(FEATURES[1:], 1)]
     judged = stats.join(renamed, same, "left").withColumn("distance", _distance())
-    outlier = (F.col("distance") > CHI2_TAIL) & (worse[0] | worse[1] | worse[2])
+    odd_words = F.pow(F.col(FEATURES[0]) - F.col("centre")[0], 2) * F.col("inverse")[0] > CHI2_TAIL
+    outlier = (F.col("distance") > CHI2_TAIL) & (odd_words | worse[0] | worse[1] | worse[2])
     return judged.select(
         "doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed",
         (~F.col("base_failed") & ~F.coalesce(outlier, F.lit(False))).alias("kept"),
