@@ -54,6 +54,7 @@ class _Element:
     parent: int
     children: int = 0
     score: float = 0.0
+    size: float = 0.0
 
 
 @dataclass
@@ -110,6 +111,7 @@ def parse(source: str) -> Page:
             for depth in range(len(stack) - 1, 0, -1):
                 if elements[stack[depth]].tag == name:
                     del stack[depth:]
+                    in_link = 0  # a link left open ends with its block
                     break
             continue
         closing = _ENDS.get(name, ())
@@ -117,6 +119,7 @@ def parse(source: str) -> Page:
             tag = elements[stack[depth]].tag
             if tag == "p" or tag in closing:
                 del stack[depth:]
+                in_link = 0
                 break
             if tag not in _LEAF or tag in ("ul", "ol", "dl", "table"):
                 break
@@ -147,7 +150,8 @@ def score(page: Page) -> list[int]:
     """Score the containers; their indices, best first.
 
     A block gives its characters less twice its link characters to its nearest container and,
-    with decay, to the containers above it.
+    with decay, to the containers above it.  Containers that are mostly links come last, the
+    largest of them first.
     """
     elements = page.elements
     seen: set[int] = set()
@@ -157,10 +161,11 @@ def score(page: Page) -> list[int]:
             e = elements[at]
             if e.tag not in _LEAF:
                 e.score += worth * share * e.prior
+                e.size += len(text) * share * e.prior
                 share *= 0.7
                 seen.add(at)
             at = e.parent
-    return sorted((i for i in seen if elements[i].score > 0), key=lambda i: (-elements[i].score, i))
+    return sorted(seen, key=lambda i: (elements[i].score <= 0, -elements[i].score if elements[i].score > 0 else -elements[i].size, i))
 
 
 def text_under(page: Page, root: int) -> str:
@@ -195,7 +200,7 @@ def vote_paths(pages: DataFrame, html_col: str = "html", url_col: str = "url") -
                     for i in score(page)[:1]:
                         hosts.append(host)
                         paths.append(page.elements[i].path)
-                        weights.append(int(page.elements[i].score))
+                        weights.append(max(0, int(page.elements[i].score)))
                 yield pa.RecordBatch.from_pydict({"host": pa.array(hosts, pa.string()), "path": pa.array(paths, pa.string()), "weight": pa.array(weights, pa.int64())})
 
     cast = pages.select(_host(url_col).alias("host"), F.col(html_col).cast("string").alias("html"))
