@@ -5,14 +5,16 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from kcds.session import durable
+from kcds.session import durable, release
 
 #: Edges that one partition of an iteration holds; smaller graphs run in fewer partitions, tiny ones without any shuffle.
 PARTITION_EDGES = 200_000
 
 
 def both_ways(edges: DataFrame) -> DataFrame:
-    return edges.select("src", "dst").union(edges.select(F.col("dst").alias("src"), F.col("src").alias("dst")))
+    """Every edge in both directions, made in place: a frame in one partition stays in one and needs no shuffle."""
+    ways = F.array(F.struct("src", "dst"), F.struct(F.col("dst").alias("src"), F.col("src").alias("dst")))
+    return edges.select(F.explode(ways).alias("e")).select("e.src", "e.dst")
 
 
 def star_contract(edges: DataFrame) -> DataFrame:
@@ -35,14 +37,15 @@ def star_contract(edges: DataFrame) -> DataFrame:
         # small star: u and its smaller neighbours hang on the smallest of them
         low2 = large.groupBy("dst").agg(F.min("src").alias("low")).withColumnRenamed("dst", "u")
         joined = large.join(low2, F.col("dst") == F.col("u"))
-        small = joined.select(F.col("low").alias("src"), F.col("src").alias("dst")).union(joined.select(F.col("low").alias("src"), F.col("dst").alias("dst")))
+        small = joined.select(F.col("low").alias("to"), F.explode(F.array("src", "dst")).alias("dst")).withColumnRenamed("to", "src")
         pairs = durable(small.where("src <> dst").distinct()).coalesce(parts)
         state = tuple(pairs.agg(F.count("*"), F.sum(F.xxhash64("src", "dst").cast("decimal(38,0)"))).first())
         if state == seen:
             break
         seen = state
+        release()
     roots = pairs.groupBy("dst").agg(F.min("src").alias("comp")).select(F.col("dst").alias("v"), "comp")
-    return roots.union(roots.select(F.col("comp").alias("v"), "comp").distinct()).distinct()
+    return roots.select(F.explode(F.array("v", "comp")).alias("v"), "comp").distinct()
 
 
 def label_propagation(edges: DataFrame) -> DataFrame:
