@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from kcds.session import durable
@@ -52,9 +52,21 @@ def _kept() -> Column:
 
 
 def drop_exact_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", keep: str = "min") -> DataFrame:
-    """``docs`` without the rows that exact_dedup drops; its columns are unchanged."""
-    verdict = exact_dedup(docs, id_col, text_col, keep).where("NOT kept").select(F.col("doc_id").alias("__drop")).distinct()
-    return docs.join(verdict, docs[id_col] == verdict["__drop"], "left_anti")
+    """One row of ``docs`` for each distinct text; its columns are unchanged.
+
+    The row with the smallest (``max``: largest) id stays, one with a null id only where no other
+    holds the text; of rows that repeat id and text the one whose other columns come first stays.
+    Null and empty texts are equal.  An id that stands on several texts keeps each of them.
+
+    Rows are ranked within (MD5, text), so bytes decide; every map task hands on at most its own
+    best row of a group, so a text held by a third of all rows costs one row a task.
+    """
+    text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
+    rows = docs.select(F.struct(*[docs[c] for c in docs.columns]).alias("row"), F.unhex(F.md5(text)).alias("h128"), text.alias("text"), F.col(id_col).cast("long").alias("id"))
+    others = F.to_json(F.struct(*[F.col("row")[c] for c in docs.columns if c != text_col])) if len(docs.columns) > 1 else F.lit("")
+    first = F.col("id").asc_nulls_last() if keep == "min" else F.col("id").desc_nulls_last()
+    order = Window.partitionBy("h128", "text").orderBy(first, others)
+    return rows.withColumn("place", F.row_number().over(order)).where("place = 1").select("row.*")
 
 
 def op1_exact_dedup(spark, sf_dir: str) -> DataFrame:

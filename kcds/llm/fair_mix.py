@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from kcds.llm.rows import row_identity
 from kcds.session import durable
 
 #: Words are runs of anything but space and the ASCII controls tab to carriage return.
@@ -54,8 +55,9 @@ def fair_mix(
     weights: tuple[int, ...] = (5, 2, 1),
     max_epochs: int = 3,
     seed: str = "mix",
+    row_key: Column | None = None,
 ) -> DataFrame:
-    """One row per document: ``doc_id, size, source_size, target, taken``.
+    """One row per document: ``doc_id, size, source_size, target, taken`` and, if given, ``row_key``.
 
     Documents of a source queue in the order of md5(seed:id), up to ``max_epochs`` times over.
     An entry's virtual finish time is its source's cumulative words divided by the source's
@@ -64,19 +66,23 @@ def fair_mix(
 
     * null text is empty (size 0); null sources form one source, ranked last; null ids queue
       by the empty id; ties of the shuffle key fall back to id and size, so reruns agree;
+    * every row queues on its own, whether or not others repeat its id or all of it, and none is
+      taken more than ``max_epochs`` times;
     * documents of size 0, and empty tables, take nothing.
 
     Running sums are two-level: words per hash-prefix bucket, a prefix sum over buckets, and
     a window inside one bucket.  Bucket counts follow the row counts, so a source with a third
     of all rows is spread over as many tasks as its size asks for.
     """
-    spark = docs.sparkSession
+    extra = [] if row_key is None else ["row_key"]
     slim = durable(
         docs.select(
             F.col(id_col).cast("long").alias("doc_id"),
             F.col(source_col).cast("string").alias("source"),
             word_count(F.col(text_col)).alias("size"),
             F.md5(F.concat(F.lit(f"{seed}:"), F.coalesce(F.col(id_col).cast("string"), F.lit("")))).alias("key"),
+            F.monotonically_increasing_id().alias("row"),
+            *([] if row_key is None else [row_key.alias("row_key")]),
         )
     )
     sizes = slim.groupBy("source").agg(F.sum("size").alias("source_size"), F.count("*").alias("n_rows"))
@@ -89,7 +95,7 @@ def fair_mix(
     of_bucket = placed.groupBy("source", "bucket").agg(F.sum("size").alias("bucket_size"))
     upto = Window.partitionBy("source").orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)
     offsets = of_bucket.select(F.col("source").alias("s2"), F.col("bucket").alias("b2"), F.coalesce(F.sum("bucket_size").over(upto), F.lit(0)).alias("offset"))
-    inside = Window.partitionBy("source", "bucket").orderBy("key", "doc_id", "size").rowsBetween(Window.unboundedPreceding, 0)
+    inside = Window.partitionBy("source", "bucket").orderBy("key", "doc_id", "size", "row").rowsBetween(Window.unboundedPreceding, 0)
     queued = (
         placed.withColumn("cum", F.sum("size").over(inside))
         .join(offsets, F.col("source").eqNullSafe(F.col("s2")) & (F.col("bucket") == F.col("b2")))
@@ -102,7 +108,7 @@ def fair_mix(
         queued.where("size > 0")
         .withColumn("epoch", F.explode(F.sequence(F.lit(0), F.lit(max_epochs - 1))))
         .withColumn("finish", (F.col("epoch") * F.col("source_size") + F.col("cum")) / F.col("target"))
-        .select("doc_id", "source", "size", "key", "epoch", "finish")
+        .select("row", "doc_id", "source", "size", "key", "epoch", "finish")
     )
     n_entries = entries.count()
     slices = max(1, -(-n_entries // WINDOW_ROWS))
@@ -111,21 +117,17 @@ def fair_mix(
     sliced = entries.withColumn("slot", slot)
     of_slot = sliced.groupBy("slot").agg(F.sum("size").alias("slot_size"))
     slots = of_slot.select(F.col("slot").alias("slot2"), F.coalesce(F.sum("slot_size").over(Window.orderBy("slot").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("offset"))
-    order = Window.partitionBy("slot").orderBy("finish", F.col("source").asc_nulls_last(), "key", "doc_id", "epoch", "size").rowsBetween(Window.unboundedPreceding, 0)
+    order = Window.partitionBy("slot").orderBy("finish", F.col("source").asc_nulls_last(), "key", "doc_id", "epoch", "size", "row").rowsBetween(Window.unboundedPreceding, 0)
     budget = targets.agg(F.sum("source_size")).first()[0] or 0
     taken = (
         sliced.withColumn("running", F.sum("size").over(order))
         .join(slots, F.col("slot") == F.col("slot2"))
         .where(F.col("running") + F.col("offset") <= budget)
-        .groupBy("doc_id", "source", "key")
+        .groupBy("row")
         .agg(F.sum("size").alias("taken"))
     )
-    out = queued.alias("q").join(
-        taken.alias("t"),
-        F.col("q.doc_id").eqNullSafe(F.col("t.doc_id")) & F.col("q.source").eqNullSafe(F.col("t.source")) & (F.col("q.key") == F.col("t.key")),
-        "left",
-    )
-    return out.select("q.doc_id", "q.size", "q.source_size", "q.target", F.coalesce("t.taken", F.lit(0)).alias("taken"))
+    out = queued.alias("q").join(taken.alias("t"), F.col("q.row") == F.col("t.row"), "left")
+    return out.select("q.doc_id", "q.size", "q.source_size", "q.target", F.coalesce("t.taken", F.lit(0)).alias("taken"), *extra)
 
 
 def op3_fair_mix(spark, sf_dir: str) -> DataFrame:
@@ -135,7 +137,7 @@ def op3_fair_mix(spark, sf_dir: str) -> DataFrame:
 ORACLE = r"""
 WITH d AS (
   SELECT doc_id, source, len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+'))::BIGINT AS size,
-         md5(concat('mix:', doc_id)) AS key
+         md5(concat('mix:', doc_id)) AS key, row_number() OVER () AS n
   FROM documents),
 s AS (SELECT source, sum(size)::BIGINT AS source_size FROM d GROUP BY source),
 w AS (SELECT *, [5, 2, 1][((row_number() OVER (ORDER BY source NULLS LAST) - 1) % 3 + 1)::INT] AS weight, source_size * 3 AS cap FROM s),
@@ -147,20 +149,27 @@ t AS (SELECT source, source_size,
         CASE WHEN cpw > level THEN (SELECT max(level) FROM l WHERE cpw > level) * weight ELSE cap::DOUBLE END AS target
       FROM l),
 q AS (SELECT d.*, t.source_size, t.target,
-        sum(size) OVER (PARTITION BY d.source ORDER BY key, doc_id, size ROWS UNBOUNDED PRECEDING) AS cum
+        sum(size) OVER (PARTITION BY d.source ORDER BY key, doc_id, size, n ROWS UNBOUNDED PRECEDING) AS cum
       FROM d JOIN t ON d.source IS NOT DISTINCT FROM t.source),
-e AS (SELECT doc_id, source, size, key, epoch, (epoch * source_size + cum) / target AS finish
+e AS (SELECT n, doc_id, source, size, key, epoch, (epoch * source_size + cum) / target AS finish
       FROM q, (SELECT unnest([0, 1, 2]) AS epoch) WHERE size > 0),
-r AS (SELECT *, sum(size) OVER (ORDER BY finish, source NULLS LAST, key, doc_id, epoch, size ROWS UNBOUNDED PRECEDING) AS running FROM e),
-k AS (SELECT doc_id, source, sum(size)::BIGINT AS taken FROM r WHERE running <= (SELECT sum(size) FROM d) GROUP BY doc_id, source)
+r AS (SELECT *, sum(size) OVER (ORDER BY finish, source NULLS LAST, key, doc_id, epoch, size, n ROWS UNBOUNDED PRECEDING) AS running FROM e),
+k AS (SELECT n, sum(size)::BIGINT AS taken FROM r WHERE running <= (SELECT sum(size) FROM d) GROUP BY n)
 SELECT q.doc_id, q.size, q.source_size, q.target, coalesce(k.taken, 0)::BIGINT AS taken
-FROM q LEFT JOIN k ON q.doc_id = k.doc_id AND q.source IS NOT DISTINCT FROM k.source
+FROM q LEFT JOIN k ON q.n = k.n
 """
 
 
-def mixed_documents(docs: DataFrame, id_col: str = "doc_id", **options) -> DataFrame:
-    """``docs`` as the mix takes them: a document as many times as its words are taken, none left out of it; columns unchanged."""
-    taken = fair_mix(docs, id_col, **options).where("taken > 0")
-    times = taken.groupBy(F.col("doc_id").alias("__mixed")).agg(F.max(F.col("taken") / F.col("size")).cast("int").alias("__times"))
-    out = docs.join(times, docs[id_col] == times["__mixed"])
-    return out.withColumn("__times", F.explode(F.sequence(F.lit(1), F.col("__times")))).select(*[docs[c] for c in docs.columns])
+def mixed_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
+    """``docs`` as the mix takes them: each row as many times as its words are taken, none left out of it; columns unchanged.
+
+    Rows are told apart by a name of the whole row, so null ids and ids on several texts are no
+    special case; rows equal in every column are merged before the shuffle and come out as often as all of them are taken.
+    """
+    key = row_identity(docs, text_col)
+    taken = fair_mix(docs, id_col, text_col, row_key=key, **options).where("taken > 0")
+    times = taken.groupBy("row_key").agg(F.sum(F.col("taken") / F.col("size")).cast("long").alias("times")).withColumnRenamed("row_key", "key")
+    rows = docs.select(F.struct(*[docs[c] for c in docs.columns]).alias("row"), key.alias("row_key"))
+    alone = rows.withColumn("place", F.row_number().over(Window.partitionBy("row_key").orderBy("row_key"))).where("place = 1")
+    out = alone.join(times, F.col("row_key") == F.col("key"))
+    return out.withColumn("turn", F.explode(F.sequence(F.lit(1), F.col("times")))).select("row.*")
