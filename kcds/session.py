@@ -46,11 +46,11 @@ def durable(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
-def stored(df: DataFrame, name: str) -> DataFrame:
-    """df written as Parquet under the shared checkpoint folder and read again; for rows that are worth compressing."""
+def stored(df: DataFrame, name: str) -> tuple[DataFrame, str]:
+    """df written as Parquet under the shared checkpoint folder and read again, and where; for rows that are worth compressing."""
     path = f"{checkpoint_dir(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path), path
 
 
 def discard(spark: SparkSession, path: str) -> None:
