@@ -11,14 +11,16 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from kcds.llm.arrow import slices
+from kcds.llm.exact_dedup import drop_exact_copies
+from kcds.llm.rows import few
 from kcds.operators.components import star_contract
-from kcds.session import durable, stored
+from kcds.session import discard, durable, release, stored
 
 SHINGLE, SIMILARITY = 5, 0.8
 #: 24 bands of 5 values: a pair at similarity 0.8 shares a band with probability 0.99993.
 BANDS, ROWS = 24, 5
-#: Leaders that a bucket tries before its components are compared pair by pair; rows that a broadcast may hold.
-LEADER_ROUNDS, BROADCAST_ROWS = 1, 200_000
+#: Rows that one partition of a frame without texts holds.
+PARTITION_ROWS = 200_000
 #: Buckets up to this size are compared pair by pair, larger ones through differences from their leader.
 SMALL_BUCKET = 12
 #: Words of parity marks of a difference.
@@ -163,15 +165,16 @@ def _signed(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     return docs.select(F.col(id_col).cast("long").alias("doc"), text.alias("text")).mapInArrow(run, "doc long, sha binary, bag long, keys array<long>")
 
 
-def _few(df: DataFrame) -> DataFrame:
-    """df marked for broadcast while it is small; beyond that the join shuffles."""
-    return F.broadcast(df) if df.count() <= BROADCAST_ROWS else df
+def _sized(df: DataFrame) -> DataFrame:
+    """df in the shared folder, in as many partitions as its counted rows ask for."""
+    df = durable(df)
+    return df.coalesce(-(-df.count() // PARTITION_ROWS) or 1)
 
 
 def _with_texts(pairs: DataFrame, texts: DataFrame) -> DataFrame:
     """(a, b, text_a, text_b); only texts of the pairs move."""
-    left = texts.select(F.col("doc").alias("a"), F.col("text").alias("text_a")).join(_few(pairs), "a")
-    needed = _few(durable(pairs.select(F.col("b").alias("doc")).distinct()))
+    left = texts.select(F.col("doc").alias("a"), F.col("text").alias("text_a")).join(few(pairs), "a")
+    needed = few(_sized(pairs.select(F.col("b").alias("doc")).distinct()))
     right = texts.join(needed, "doc", "left_semi").select(F.col("doc").alias("b"), F.col("text").alias("text_b"))
     return left.join(right, "b").select("a", "b", "text_a", "text_b")
 
@@ -200,67 +203,82 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     shingles is at least ``threshold``; classes are the connected components of the links.
 
     1. One pass over the texts gives every document a BagMinHash signature; equal texts
-       collapse to their smallest id by SHA-256; equal bands make candidate buckets.
+       collapse to one node by SHA-256; equal bands make candidate buckets.
     2. A bucket proposes its most central member (whose bands are shared most) as leader; every
-       member of another component is verified against it by exact multiset overlap.  Links between members that a leader leaves in different
-       components are found by an exact filter on their differences from the leader (pair by pair
-       in small buckets), so none is lost to a failed leader.  A pair is verified once.
+       member of another component is verified against it by exact multiset overlap.  Links
+       between members that a leader leaves in different components are found by an exact filter
+       on their differences from the leader (pair by pair in small buckets), so none is lost to a
+       failed leader.  A pair is verified once.
     3. Components by star contraction.
 
     * null and empty texts have no shingles and are equal to each other only; texts under five
-      words are one shingle of all their words; null ids get the class of their text, or null;
-    * repeated rows are copies of each other; an empty table gives an empty result; further
-      columns are ignored.
+      words are one shingle of all their words; the class of rows with null ids only has the id null;
+    * an id may stand on several texts, each is judged on its own; repeated rows are copies of each
+      other; an empty table gives an empty result; further columns are ignored.
 
     Texts are not shuffled to find candidates; those of documents in a shared bucket are written
     once, and a verification moves one text a pair.
     """
+    rows, groups, comp = _found(docs, id_col, text_col, threshold)
+    classed = _classed(groups, comp)
+    sizes = classed.groupBy(F.col("class").alias("class2")).agg(F.sum("copies").alias("class_size"), F.min("id").alias("class_id"))
+    classed = durable(classed.join(sizes, F.col("class") == F.col("class2")).select(F.col("sha").alias("sha2"), "class_id", "class_size"))
+    return rows.join(classed, F.col("sha") == F.col("sha2")).select(F.col("doc").alias("doc_id"), "class_id", "class_size")
+
+
+def _classed(groups: DataFrame, comp: DataFrame) -> DataFrame:
+    """(sha, id, copies, class) of every distinct text; a class is named by a node."""
+    joined = groups.join(comp.withColumnRenamed("v", "doc2"), F.col("doc") == F.col("doc2"), "left")
+    return joined.select("sha", "id", "copies", F.coalesce("comp", "doc").alias("class"))
+
+
+def _found(docs: DataFrame, id_col: str, text_col: str, threshold: float) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """Rows (doc, sha), distinct texts (sha, id, copies and the node that stands for them, ``doc``) and components (v, comp) of the nodes with links."""
     rows = durable(_signed(docs, id_col, text_col))
-    groups = durable(rows.groupBy("sha").agg(F.min("doc").alias("doc"), F.count("*").alias("copies")))
-    reps = rows.join(groups.select(F.col("sha").alias("sha2"), F.col("doc").alias("doc2")), (F.col("sha") == F.col("sha2")) & (F.col("doc") == F.col("doc2"))).groupBy("doc").agg(F.first("bag").alias("bag"), F.first("keys").alias("keys"))
-    members = durable(reps.select("doc", "bag", F.explode("keys").alias("key")))
+    nodes = rows.groupBy("sha").agg(F.min("doc").alias("id"), F.count("*").alias("copies"), F.first("bag").alias("bag"), F.first("keys").alias("keys"))
+    nodes = durable(nodes.withColumn("doc", F.monotonically_increasing_id()))
+    rows, groups = rows.select("doc", "sha"), nodes.select("sha", "id", "copies", "doc")
+    members = nodes.select("doc", "bag", F.explode("keys").alias("key"))
     shared = members.groupBy("key").agg(F.count("*").alias("n")).where("n > 1")
-    members = durable(members.join(shared, "key"))
+    members = _sized(members.join(shared, "key"))
     central = members.groupBy("doc").agg(F.sum("n").alias("centrality")).withColumnRenamed("doc", "doc2")
-    members = durable(members.join(central, F.col("doc") == F.col("doc2")).select("key", "doc", "bag", "centrality"))
+    members = _sized(members.join(central, F.col("doc") == F.col("doc2")).select("key", "doc", "bag", "centrality"))
     order = Window.partitionBy("key").orderBy(F.desc("centrality"), "doc")
-    leaders = durable(members.withColumn("place", F.row_number().over(order)).where(F.col("place") <= LEADER_ROUNDS).select("key", "place", F.col("doc").alias("leader"), F.col("centrality").alias("rank")))
-    involved = _few(durable(members.select("doc").distinct()))
+    leaders = _sized(members.withColumn("place", F.row_number().over(order)).where("place = 1").select("key", F.col("doc").alias("leader"), F.col("centrality").alias("rank")))
+    involved = _sized(members.select("doc").distinct())
+    release()
+
+    # one row of each involved text: that of the node's id, and of rows that repeat id and text the first
+    owner = few(_sized(groups.join(involved, "doc", "left_semi").select(F.col("doc").alias("node"), F.col("id").alias("owner"), F.col("sha").alias("owner_sha"))))
     text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
-    texts = docs.select(F.col(id_col).cast("long").alias("doc"), text.alias("text")).join(involved, "doc", "left_semi")
-    # an id that stands on several rows may hold several texts; the representative's is the one meant
-    owner = groups.select("doc", "sha").join(involved, "doc", "left_semi").select(F.col("doc").alias("doc2"), "sha")
-    texts = texts.join(_few(durable(owner)), (F.col("doc") == F.col("doc2")) & (F.unhex(F.sha2("text", 256)) == F.col("sha"))).select("doc", "text")
-    texts = stored(texts, "near-texts")
+    texts = docs.select(F.col(id_col).cast("long").alias("id"), text.alias("text"), F.unhex(F.sha2(text, 256)).alias("sha"))
+    texts = texts.join(owner, (F.col("sha") == F.col("owner_sha")) & F.col("id").eqNullSafe(F.col("owner"))).select(F.col("node").alias("doc"), "text")
+    texts = texts.withColumn("place", F.row_number().over(Window.partitionBy("doc").orderBy("doc"))).where("place = 1").select("doc", "text")
+    texts, folder = stored(texts, "near-texts")
 
-    led = durable(_led(_placed(members, None), leaders, 0, threshold))
+    led = _sized(_led(members, leaders, threshold))
     comp = _merged(None, _verified(led, texts, threshold))
-    at = durable(_mixed(_placed(members, comp)))
-    pairs = durable(_small_pairs(at, threshold).join(led, ["a", "b"], "left_anti"))
+    at = _sized(_mixed(_placed(members, comp)))
+    pairs = _sized(_small_pairs(at, threshold).join(led, ["a", "b"], "left_anti"))
     comp = _merged(comp, _verified(pairs, texts, threshold))
     comp = _across(at, leaders, texts, comp, threshold)
-    classed = groups.join(comp.withColumnRenamed("v", "doc2"), F.col("doc") == F.col("doc2"), "left").select(F.col("sha").alias("sha2"), F.coalesce("comp", "doc").alias("class_id"), "copies")
-    sizes = classed.groupBy(F.col("class_id").alias("c2")).agg(F.sum("copies").alias("class_size"))
-    classed = durable(classed.join(sizes, F.col("class_id").eqNullSafe(F.col("c2"))).select("sha2", "class_id", "class_size"))
-    return rows.join(classed, F.col("sha") == F.col("sha2")).select(F.col("doc").alias("doc_id"), "class_id", "class_size")
+    discard(docs.sparkSession, folder)
+    del members, leaders, involved, owner, texts, led, at, pairs
+    release()
+    return rows, groups, comp
 
 
-def _placed(members: DataFrame, comp: DataFrame | None) -> DataFrame:
+def _placed(members: DataFrame, comp: DataFrame) -> DataFrame:
     """Members with their present component."""
-    if comp is None:
-        return members.withColumn("comp", F.col("doc"))
     return members.join(comp.select(F.col("v").alias("doc2"), "comp"), F.col("doc") == F.col("doc2"), "left").drop("doc2").withColumn("comp", F.coalesce("comp", "doc"))
 
 
-def _led(at: DataFrame, leaders: DataFrame, turn: int, threshold: float) -> DataFrame:
-    """Pairs (a, b) of the bucket's leader of this turn with the members of other components; only buckets that are not yet one component."""
-    open_keys = at.groupBy("key").agg(F.min("comp").alias("c0"), F.max("comp").alias("c1")).where("c0 <> c1").select(F.col("key").alias("key2"))
-    leader = leaders.where(F.col("place") == turn + 1).select("key", "leader")
-    split = at.join(leader.withColumnRenamed("key", "key3"), (F.col("key") == F.col("key3")) & (F.col("doc") == F.col("leader")))
-    split = split.join(open_keys, F.col("key") == F.col("key2"), "left_semi").select(F.col("key").alias("key2"), "leader", F.col("comp").alias("leader_comp"), F.col("bag").alias("leader_bag"))
+def _led(members: DataFrame, leaders: DataFrame, threshold: float) -> DataFrame:
+    """Pairs (a, b) of a bucket's leader with its other members of fitting size."""
+    lead = members.select(F.col("key").alias("key2"), F.col("doc").alias("leader"), F.col("bag").alias("leader_bag")).join(leaders.select(F.col("key").alias("key2"), "leader"), ["key2", "leader"])
     # similarity t needs bag sizes within a factor t of each other
     close = (F.col("bag") >= F.col("leader_bag") * threshold) & (F.col("leader_bag") >= F.col("bag") * threshold)
-    pairs = at.join(split, F.col("key") == F.col("key2")).where((F.col("comp") != F.col("leader_comp")) & close)
+    pairs = members.join(lead, F.col("key") == F.col("key2")).where((F.col("doc") != F.col("leader")) & close)
     return pairs.select(F.least("doc", "leader").alias("a"), F.greatest("doc", "leader").alias("b")).distinct()
 
 
@@ -291,15 +309,16 @@ def _across(at: DataFrame, leaders: DataFrame, texts: DataFrame, comp: DataFrame
     difference of the two bags, so no text is needed again.
     """
     r = (1 - threshold) / (1 + threshold)
-    large = durable(at.where(F.col("n") > SMALL_BUCKET).join(leaders.where("place = 1").select("key", "leader", "rank"), "key").select("doc", "leader", "rank"))
+    large = at.where(F.col("n") > SMALL_BUCKET).join(leaders, "key").groupBy("doc", "leader").agg(F.max("rank").alias("rank"))
+    large = _sized(large)
     # any document serves as reference: take the most central one that the leader meets, so overlapping buckets agree on one
     known = large.select(F.col("leader").alias("own")).distinct()
-    top = large.join(known, F.col("doc") == F.col("own")).groupBy("own").agg(F.max_by("leader", F.struct("rank", -F.col("leader"))).alias("reference"))
+    top = few(_sized(large.join(few(_sized(known)), F.col("doc") == F.col("own")).groupBy("own").agg(F.max_by("leader", F.struct("rank", -F.col("leader"))).alias("reference"))))
     led = large.join(top, F.col("leader") == F.col("own")).where("doc <> reference")
-    led = durable(led.select(F.col("reference").alias("a"), F.col("doc").alias("b")).distinct())
+    led = _sized(led.select(F.col("reference").alias("a"), F.col("doc").alias("b")).distinct())
     if led.isEmpty():
         return comp
-    marked = durable(_with_texts(led, texts).mapInArrow(_differences(threshold), "leader long, doc long, bag long, stray boolean, n_prefix int, n_probe int, d array<long>, " + ", ".join(f"m{i} long" for i in range(MARKS))))
+    marked = _sized(_with_texts(led, texts).mapInArrow(_differences(threshold), "leader long, doc long, bag long, stray boolean, n_prefix int, n_probe int, d array<long>, " + ", ".join(f"m{i} long" for i in range(MARKS))))
     linked = marked.where("NOT stray").select(F.col("leader").alias("a"), F.col("doc").alias("b"))
     comp = _merged(comp, linked)
     for star in (True, False):
@@ -378,9 +397,17 @@ def _merged(comp: DataFrame | None, fresh: DataFrame) -> DataFrame:
 
 
 def keep_one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: float = SIMILARITY) -> DataFrame:
-    """``docs`` without the rows that are not the smallest id of their class; columns unchanged, rows with a null id stay."""
-    drop = near_duplicates(docs, id_col, text_col, threshold).where("class_size > 1 AND doc_id <> class_id").select(F.col("doc_id").alias("__drop")).distinct()
-    return docs.join(drop, docs[id_col] == drop["__drop"], "left_anti")
+    """``docs`` with one row of each class, that with the smallest id (null ids last); columns unchanged.
+
+    Where a class has several texts with that id, the one whose SHA-256 is smallest stays; rows that repeat a text are told apart as in exact deduplication.
+    """
+    _, groups, comp = _found(docs, id_col, text_col, threshold)
+    classed = _classed(groups, comp)
+    best = classed.groupBy(F.col("class").alias("class2")).agg(F.min(F.struct(F.col("id").isNull(), "id", "sha")).alias("best"), F.count("*").alias("texts")).where("texts > 1")
+    lost = classed.join(best, F.col("class") == F.col("class2")).where(F.col("sha") != F.col("best.sha")).select(F.col("sha").alias("lost"))
+    text = F.coalesce(docs[text_col].cast("string"), F.lit(""))
+    kept = docs.join(few(_sized(lost)), F.unhex(F.sha2(text, 256)) == F.col("lost"), "left_anti")
+    return kept if groups.where("copies > 1").isEmpty() else drop_exact_copies(kept, id_col, text_col)
 
 
 def op4_bag_minhash(spark, sf_dir: str) -> DataFrame:
