@@ -10,13 +10,14 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from kcds.llm.arrow import slices
+from kcds.llm.rows import few, row_identity
 from kcds.session import durable
 
 _WORD = re.compile(r"[^\x20\x09-\x0D]+")
 _SYMBOL = re.compile(r"[#*$%&|<>]")
 _SPACE = "".join(map(chr, [0x20, *range(0x09, 0x0E)]))
 
-#: The statistic vector; each is near 0 spread in clean prose, so every spread has a floor (regularised MCD).
+#: The statistic vector; most are exactly 0 in clean prose, so a spread below its floor is raised to it (regularised MCD).
 FEATURES = ("f_word_len", "f_symbols", "f_dup_lines", "f_repeats")
 FLOORS = (0.06, 0.05, 0.15, 0.1)
 #: Share of a group that the estimate rests on.
@@ -26,7 +27,14 @@ SUPPORT = 0.75
 CHI2_REWEIGHT, CHI2_TAIL = 11.143, 18.467
 #: Groups with fewer passing documents borrow the estimate of their language, then of all documents.
 MIN_GROUP = 60
-STEPS = 3
+#: Concentration steps end when no determinant falls any more, at the latest after so many (they converge in a few).
+MAX_STEPS = 15
+#: Statistics are whole multiples of 1/GRID, so their sums are exact and do not depend on how rows are dealt out.
+GRID = 1 << 16
+#: Groups that one partition of the estimates holds.
+PARTITION_ROWS = 50_000
+#: Low part of a product; both parts are summed as whole numbers.
+_LOW = 1 << 20
 
 
 def repeated_words(words: list[str]) -> int:
@@ -62,21 +70,22 @@ def text_counts(text: str) -> tuple[int, int, int, int, int]:
 
 
 def base_statistics(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", source_col: str = "source") -> DataFrame:
-    """doc_id, lang, source and the five counts of every whole text; null text has no words."""
+    """doc_id, lang, source, a name of the row and the five counts of every whole text; null text has no words."""
 
     def run(batches):
         for whole in batches:
             for batch in slices(whole, "text"):
                 counts = np.array([text_counts(t) if t else (0,) * 5 for t in batch.column("text").to_pylist()], np.int64).reshape(-1, 5)
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column(c) for c in ("doc_id", "lang", "source")] + [pa.array(counts[:, i]) for i in range(5)],
-                    names=["doc_id", "lang", "source", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words"],
+                    [batch.column(c) for c in ("doc_id", "lang", "source", "row_key")] + [pa.array(counts[:, i]) for i in range(5)],
+                    names=["doc_id", "lang", "source", "row_key", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words"],
                 )
 
     rows = docs.select(
-        F.col(id_col).cast("long").alias("doc_id"), F.col(lang_col).cast("string").alias("lang"), F.col(source_col).cast("string").alias("source"), F.col(text_col).cast("string").alias("text")
+        F.col(id_col).cast("long").alias("doc_id"), F.col(lang_col).cast("string").alias("lang"), F.col(source_col).cast("string").alias("source"),
+        row_identity(docs, text_col).alias("row_key"), F.col(text_col).cast("string").alias("text"),
     )
-    return rows.mapInArrow(run, "doc_id long, lang string, source string, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long")
+    return rows.mapInArrow(run, "doc_id long, lang string, source string, row_key binary, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long")
 
 
 def _features() -> dict[str, Column]:
@@ -89,18 +98,38 @@ def _features() -> dict[str, Column]:
     }
 
 
+def _whole(name: str) -> Column:
+    return F.round(F.col(name) * GRID).cast("long")
+
+
 def _moments(rows: DataFrame, by: list[str]) -> DataFrame:
+    """Counts, sums and sums of products per group, in whole numbers up to the last step."""
     p = range(len(FEATURES))
-    sums = [F.sum(FEATURES[i]).alias(f"s{i}") for i in p]
-    cross = [F.sum(F.col(FEATURES[i]) * F.col(FEATURES[j])).alias(f"s{i}{j}") for i in p for j in p if i <= j]
+    sums = [(F.sum(_whole(FEATURES[i])) / GRID).alias(f"s{i}") for i in p]
+    cross = []
+    for i, j in ((i, j) for i in p for j in p if i <= j):
+        product = _whole(FEATURES[i]) * _whole(FEATURES[j])
+        low, high = F.sum(F.pmod(product, F.lit(_LOW))), F.sum(F.floor(product / _LOW))
+        cross.append(((high.cast("double") * _LOW + low) / GRID / GRID).alias(f"s{i}{j}"))
     return rows.groupBy(*by).agg(F.count("*").alias("n"), *sums, *cross)
 
 
+def _medians(rows: DataFrame, by: list[str]) -> DataFrame:
+    """Per group the medians of all statistics, from counts of bins of 1/256; exact to a bin, whatever the size."""
+    bins = rows.select(*by, F.posexplode(F.array(*[F.floor(F.col(c) * 256) for c in FEATURES])).alias("at", "bin"))
+    bins = bins.groupBy(*by, "at", "bin").agg(F.count("*").alias("n"))
+    over = Window.partitionBy(*by, "at").orderBy("bin")
+    upto = F.sum("n").over(over.rowsBetween(Window.unboundedPreceding, Window.currentRow))
+    half = bins.withColumn("upto", upto).withColumn("all", F.sum("n").over(Window.partitionBy(*by, "at"))).where(F.col("upto") * 2 >= F.col("all"))
+    first = half.groupBy(*by, "at").agg(F.min("bin").alias("bin"))
+    return first.groupBy(*by).agg(F.array(*[F.max(F.when(F.col("at") == i, (F.col("bin") + 0.5) / 256)) for i in range(len(FEATURES))]).alias("c0"))
+
+
 def _estimate(moments: DataFrame, by: list[str], scale: float) -> DataFrame:
-    """Per group: centre, inverse covariance (spread floors added, then scaled for consistency) and log determinant."""
+    """Per group: centre, inverse covariance (scaled for consistency, spreads raised to their floors) and log determinant."""
     p = len(FEATURES)
     pairs = [(i, j) for i in range(p) for j in range(p) if i <= j]
-    floor = np.diag(np.square(FLOORS))
+    floor = np.square(FLOORS)
 
     def run(batches):
         for b in batches:
@@ -109,7 +138,9 @@ def _estimate(moments: DataFrame, by: list[str], scale: float) -> DataFrame:
             cov = np.empty((len(n), p, p))
             for i, j in pairs:
                 cov[:, i, j] = cov[:, j, i] = np.asarray(b.column(f"s{i}{j}"), float) / n - mean[:, i] * mean[:, j]
-            cov = cov * scale + floor
+            cov = cov * scale
+            at = np.arange(p)
+            cov[:, at, at] += np.maximum(0.0, floor - cov[:, at, at])
             inverse = np.linalg.inv(cov) if len(n) else cov
             logdet = np.linalg.slogdet(cov)[1] if len(n) else n
             cols = [b.column(c) for c in by] + [b.column("n"), pa.array(list(mean), pa.list_(pa.float64())), pa.array([list(m.ravel()) for m in inverse], pa.list_(pa.float64())), pa.array(logdet, pa.float64())]
@@ -138,32 +169,45 @@ def _on(left: DataFrame, right: DataFrame, keys: list[str]) -> DataFrame:
 def mcd_estimates(rows: DataFrame, by: list[str]) -> DataFrame:
     """Minimum-covariance-determinant estimates of all groups at once.
 
-    Two deterministic starts per group (distance from the median in spread floors, and from
-    the mean) are each concentrated: fit centre and covariance to the SUPPORT share with the
-    smallest distances, measure again, refit.  Every step is one grouped sum over all rows;
-    the cut is read from a histogram of log distances, so it is exact to a bin and does not
-    depend on how rows are dealt out.  The start with the smaller determinant wins and is
-    reweighted by its inner rows.  No row is sampled and no group is gathered anywhere.
+    Two deterministic starts per group (distance from the medians in spread floors, and from
+    the mean) are concentrated until no determinant falls any more: fit centre and covariance to
+    the SUPPORT share with the smallest distances, measure again, refit.  Every step is one
+    grouped sum over all rows in whole numbers; the cut is read from a histogram of log
+    distances, so it is exact to a bin and does not depend on how rows are dealt out.  The start
+    with the smaller determinant wins and is reweighted by its inner rows.  No row is sampled
+    and no group is gathered anywhere.
     """
     p = len(FEATURES)
     keys = ["start", *by]
-    middle = rows.groupBy(*by).agg(
-        F.array(*[F.percentile_approx(c, 0.5, 1000) for c in FEATURES]).alias("c0"), F.array(*[F.avg(c) for c in FEATURES]).alias("c1")
-    )
+    means = rows.groupBy(*by).agg(F.array(*[F.sum(_whole(c)) / F.count("*") / GRID for c in FEATURES]).alias("c1"))
+    middle = _on(_medians(rows, by), means, by)
     sphere = F.array(*[F.lit(1.0 / FLOORS[i] ** 2 if i == j else 0.0) for i in range(p) for j in range(p)])
-    fit = durable(middle.select(*by, F.posexplode(F.array("c0", "c1")).alias("start", "centre")).withColumn("inverse", sphere))
+    fit = _sized(middle.select(*by, F.posexplode(F.array("c0", "c1")).alias("start", "centre")).withColumn("inverse", sphere).withColumn("logdet", F.lit(float("inf"))))
     order = Window.partitionBy(*keys).orderBy("bin")
-    for step in range(STEPS):
+    for _ in range(MAX_STEPS):
         measured = _on(rows, fit.select(*keys, "centre", "inverse"), by).withColumn("bin", F.floor(F.log(_distance() + 1e-6) * 50))
         upto = F.sum("n").over(order.rowsBetween(Window.unboundedPreceding, -1))
         bins = measured.groupBy(*keys, "bin").agg(F.count("*").alias("n")).withColumn("before", F.coalesce(upto, F.lit(0)))
         cut = bins.withColumn("all", F.sum("n").over(Window.partitionBy(*keys))).where(F.col("before") < F.col("all") * SUPPORT).groupBy(*keys).agg(F.max("bin").alias("cut"))
         inner = _on(measured, cut, keys).where(F.col("bin") <= F.col("cut"))
-        fit = durable(_estimate(_moments(inner, keys), keys, 1.0))
+        fresh = _estimate(_moments(inner, keys), keys, 1.0)
+        # a start whose determinant no longer falls keeps its estimate
+        both = _on(fit, fresh.select(*keys, F.struct("centre", "inverse", "logdet").alias("fresh")), keys)
+        better = F.col("fresh.logdet") < F.col("logdet") - 1e-9
+        pick = {c: F.when(better, F.col(f"fresh.{c}")).otherwise(F.col(c)).alias(c) for c in ("centre", "inverse", "logdet")}
+        fit = _sized(both.select(*keys, *pick.values(), better.alias("moved")))
+        if fit.where("moved").isEmpty():
+            break
     best = Window.partitionBy(*by).orderBy("logdet", "start")
     raw = fit.withColumn("place", F.row_number().over(best)).where("place = 1").select(*by, "centre", "inverse")
     inner = _on(rows, raw, by).where(_distance() <= CHI2_REWEIGHT)
-    return durable(_estimate(_moments(inner, by), by, 1.1).select(*by, "centre", "inverse"))
+    return _sized(_estimate(_moments(inner, by), by, 1.1).select(*by, "centre", "inverse"))
+
+
+def _sized(df: DataFrame) -> DataFrame:
+    """A frame of one row a group in the shared folder, in as many partitions as its counted rows ask for."""
+    df = durable(df)
+    return df.coalesce(-(-df.count() // PARTITION_ROWS) or 1)
 
 
 def judge_quality(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", source_col: str = "source") -> DataFrame:
@@ -181,13 +225,18 @@ def judge_quality(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
       then of all documents; where even that is missing the document is kept (distance null);
     * repeated rows are judged alike; an empty table gives an empty result; other columns are ignored.
     """
+    return _judged(docs, id_col, text_col, lang_col, source_col).drop("row_key")
+
+
+def _judged(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", source_col: str = "source") -> DataFrame:
+    """judge_quality with the name of each row."""
     stats = durable(
         base_statistics(docs, id_col, text_col, lang_col, source_col)
         .withColumns(_features())
         .withColumn("base_failed", (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words")))
     )
     cells = stats.groupBy("lang", "source").agg(F.count_if(~F.col("base_failed")).alias("n_cell"))
-    cells = durable(cells.withColumn("n_lang", F.sum("n_cell").over(Window.partitionBy("lang"))))
+    cells = _sized(cells.withColumn("n_lang", F.sum("n_cell").over(Window.partitionBy("lang"))))
     level = F.when(F.col("n_cell") >= MIN_GROUP, "cell").when(F.col("n_lang") >= MIN_GROUP, "lang").otherwise("all")
     at = {"level": level, "g_lang": F.when(level != "all", F.col("lang")), "g_source": F.when(level == "cell", F.col("source"))}
     stats = _on(stats, cells, ["lang", "source"]).withColumns(at)
@@ -211,14 +260,14 @@ def judge_quality(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     return judged.select(
         "doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed",
         (~F.col("base_failed") & ~F.coalesce(outlier, F.lit(False))).alias("kept"),
-        "distance",
+        "distance", "row_key",
     )
 
 
-def keep_good(docs: DataFrame, id_col: str = "doc_id", **columns) -> DataFrame:
-    """``docs`` without the documents that judge_quality rejects; its columns are unchanged."""
-    bad = judge_quality(docs, id_col, **columns).where("NOT kept").select(F.col("doc_id").alias("__drop")).distinct()
-    return docs.join(bad, docs[id_col] == bad["__drop"], "left_anti")
+def keep_good(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **columns) -> DataFrame:
+    """``docs`` without the rows that judge_quality rejects; its columns are unchanged.  Rows are told apart by all their columns, not by id."""
+    bad = durable(_judged(docs, id_col, text_col, **columns).where("NOT kept").select(F.col("row_key").alias("bad")).distinct())
+    return docs.join(few(bad), row_identity(docs, text_col) == F.col("bad"), "left_anti")
 
 
 def op2_robust_quality(spark, sf_dir: str) -> DataFrame:
