@@ -1,16 +1,17 @@
 """Language-model scores from a hierarchical Pitman-Yor model of words.
 
-The root restaurant serves word types from a base without atoms: a new table is a new type,
-so all unseen words share the probability of a new table.  Above it stands a context
-restaurant for every word that precedes another in the training texts, however rare.
-Customers of a context restaurant are the words seen after its word, its tables are customers
-of the root.  Seating follows the Chinese restaurant process and is resampled by Gibbs sweeps;
-predictive probabilities are averaged over the sweeps kept.
+The root restaurant serves word types from a uniform base over the training vocabulary and one
+more type for all unseen words.  Above it stands a context restaurant for every word that
+precedes another in the training texts, however rare.  Customers of a context restaurant are
+the words seen after its word, its tables are customers of the root, and the root's tables are
+draws from the base.  Seating follows the Chinese restaurant process and is resampled by Gibbs
+sweeps: all customers of a dish leave their restaurant and are seated again one after another.
+Predictive probabilities are averaged over the sweeps kept.
 
 Pairs of a word and its context are held in buckets by word, so a bucket knows the root's
 customers of its dishes; what a context holds lies in many buckets and is summed by context
 before each sweep.  A dish with a single customer always has one table, so only pairs seen
-at least twice are seated again.
+at least twice are seated again, and only they travel between sweeps.
 """
 
 from __future__ import annotations
@@ -24,15 +25,17 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from kcds.llm.exchange import bucket_bounds, dealt, n_parts, pack, unpack
-from kcds.session import durable
+from kcds.session import durable, release
 
 _LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
 #: Stands for the end token, which no word contains, and for what precedes the first word.
 END = b"\x20end"
-#: Discount and strength of the context restaurants, strength of the root (its discount is estimated).
-DISCOUNT, STRENGTH, ROOT_STRENGTH = 0.8, 20.0, 10.0
+#: Strengths of the context restaurants and of the root; discounts are estimated.
+STRENGTH, ROOT_STRENGTH = 20.0, 10.0
 #: Gibbs sweeps over the seating, and how many of the last are kept for averaging.
-SWEEPS, KEPT = 6, 3
+SWEEPS, KEPT = 5, 2
+#: Parties up to this size are seated by the exact law, of larger ones so many seatings are drawn.
+EXACT, DRAWS = 24, 4
 _U = np.uint64
 
 
@@ -105,25 +108,107 @@ class _Part:
         return np.add.reduceat(values, np.concatenate([[0], np.cumsum(self.sizes)[:-1]]))
 
 
-def seat(count: np.ndarray, parent: np.ndarray, open_tables: np.ndarray, rng: np.random.Generator) -> np.ndarray:
-    """Tables that ``count`` customers of one dish each take in their restaurants, seated one after another.
+def log_gamma(x: np.ndarray) -> np.ndarray:
+    """Logarithm of the gamma function of positive numbers: recurrence up to 8, then Stirling's series."""
+    x = np.array(x, np.float64)
+    shift = np.ones_like(x)
+    for _ in range(8):
+        low = x < 8
+        shift = np.where(low, shift * x, shift)
+        x = np.where(low, x + 1, x)
+    y = 1 / (x * x)
+    return (x - 0.5) * np.log(x) - x + 0.9189385332046727 + (1 / 12 - y * (1 / 360 - y / 1260)) / x - np.log(shift)
 
-    A customer opens a table with weight (strength + discount x tables in the restaurant) x
-    parent probability, against customers - discount x own tables at the dish's tables.  Large
-    parties are seated in steps of an eighth of those already sitting.
+
+def _seated_once(count, parent, elsewhere, strength, discount, rng) -> tuple[np.ndarray, np.ndarray]:
+    """One seating of every party, customer after customer: (tables, log of its weight).
+
+    With s customers at t tables the process opens a table with weight a = (strength + discount x
+    all tables) x parent, against s - discount x t.  Each table makes it less likely that those
+    still to come eat the same dish, by about (s / count) ** discount, so a is scaled by that
+    here; the weight of the seating makes up for it exactly.  The scale is held while s grows by
+    an eighth; how many sit down before the next table is then geometric with a
+    Beta(a, s - discount x t) chance, so a step is a table or an eighth, not a customer.
     """
-    tables = np.minimum(count, 1).astype(np.float64)
-    seated = tables.copy()
+    tables = np.ones(len(count))
+    seated = np.ones(len(count))
+    weight = np.log((strength + discount * elsewhere) * parent)
     active = np.flatnonzero(count > 1)
     while len(active):
-        s, t = seated[active], tables[active]
-        step = np.minimum(count[active] - s, np.maximum(1.0, np.floor(s / 8)))
-        fresh = (STRENGTH + DISCOUNT * open_tables[active]) * parent[active]
-        p = fresh / (fresh + np.maximum(s - DISCOUNT * t, 1e-9))
-        tables[active] = t + rng.binomial(step.astype(np.int64), p)
-        seated[active] = s + step
-        active = active[seated[active] < count[active]]
-    return tables.astype(np.int64)
+        s, t, c = seated[active], tables[active], count[active]
+        rest = s - discount * t
+        block = np.minimum(c, s + np.maximum(1.0, np.floor(s / 8)))
+        scale = (((s + block) / 2 - discount * t + 0.5) / (c - discount * t + 0.5)) ** (discount * (1 - parent[active]))
+        a = (strength + discount * (elsewhere[active] + t)) * parent[active] * scale
+        chance = np.clip(rng.beta(a, rest), 1e-300, 1 - 1e-16)
+        wait = np.floor(np.log(rng.random(len(active))) / np.log1p(-chance))
+        opens = wait < block - s
+        end = np.where(opens, s + wait + 1, block)
+        weight[active] += log_gamma(a + end - discount * t) - log_gamma(a + rest) - np.where(opens, np.log(scale), 0.0)
+        seated[active] = end
+        tables[active] = t + opens
+        active = active[end < c]
+    return tables, weight
+
+
+def _seatings(most: int, discount: float) -> np.ndarray:
+    """Log weight of all ways to seat c customers of one dish at t tables, by (c, t)."""
+    out = np.full((most + 1, most + 2), -np.inf)
+    out[1, 1] = 0.0
+    with np.errstate(divide="ignore"):
+        for c in range(1, most):
+            t = np.arange(1, c + 1)
+            out[c + 1, 1 : c + 1] = out[c, 1 : c + 1] + np.log(c - discount * t)
+            out[c + 1, 2 : c + 2] = np.logaddexp(out[c + 1, 2 : c + 2], out[c, 1 : c + 1])
+    return out
+
+
+def seat(count, parent, elsewhere, strength: float, discount: float, rng: np.random.Generator, draws: int = DRAWS, exact: int = EXACT) -> np.ndarray:
+    """Tables of parties of ``count`` customers that eat one dish each, drawn from their conditional law.
+
+    ``parent`` is the dish's probability in the parent restaurant, ``elsewhere`` the restaurant's
+    tables with other dishes.  Up to ``exact`` customers the law is summed over all seatings.  Of a
+    larger party's ``draws`` seatings one is kept with a chance in proportion to its weight; weights
+    vary so little that this is the same law to a few per cent in the mean.
+    """
+    count, parent, elsewhere = (np.asarray(x, np.float64) for x in (count, parent, elsewhere))
+    out = np.ones(len(count), np.int64)
+    ways = _seatings(exact, discount)
+    order = np.argsort(count, kind="stable")
+    sizes = count[order]
+    u = rng.random(len(count))
+    for c in range(2, exact + 1):
+        at = order[np.searchsorted(sizes, c) : np.searchsorted(sizes, c + 1)]
+        if len(at):
+            # each further table: its ways against the last, and the weight with which it opens
+            step = np.exp(np.diff(ways[c, 1 : c + 1]))
+            odds = (strength + discount * (elsewhere[at] + np.arange(1, c)[:, None])) * parent[at] * step[:, None]
+            law = np.cumsum(np.concatenate([np.ones((1, len(at))), np.cumprod(odds, axis=0)]), axis=0)
+            out[at] = 1 + (u[at] * law[-1] >= law[:-1]).sum(axis=0)
+    big = order[np.searchsorted(sizes, exact + 1) :]
+    best, top = np.ones(len(big)), np.full(len(big), -np.inf)
+    for _ in range(draws if len(big) else 0):  # the largest of log weight + Gumbel noise is a draw in proportion to the weight
+        tables, weight = _seated_once(count[big], parent[big], elsewhere[big], strength, discount, rng)
+        score = weight - np.log(-np.log(rng.random(len(big))))
+        best, top = np.where(score > top, tables, best), np.maximum(score, top)
+    out[big] = best.astype(np.int64)
+    return out
+
+
+def root_probability(customers, tables, all_customers: float, all_tables: float, discount: float, vocabulary: int) -> np.ndarray:
+    """The root's predictive probability of words with so many customers and tables (0 of both: an unseen word); over the vocabulary and one unseen word it sums to 1."""
+    base = 1.0 / (vocabulary + 1)
+    return (customers - discount * tables + (ROOT_STRENGTH + discount * all_tables) * base) / (ROOT_STRENGTH + all_customers)
+
+
+def context_probability(count, tables, customers, opened, parent, discount: float) -> np.ndarray:
+    """A context's predictive probability of words with ``count`` customers at ``tables``; it has ``customers`` at ``opened`` tables in all."""
+    return (count - discount * tables + (STRENGTH + discount * opened) * parent) / (STRENGTH + customers)
+
+
+def _discount(ones: float, twos: float) -> float:
+    """Leave-one-out estimate of a discount from the dishes with one and with two customers."""
+    return float(min(0.95, max(0.05, ones / max(1.0, ones + 2 * twos))))
 
 
 def _runs(ascending: np.ndarray) -> np.ndarray:
@@ -136,7 +221,7 @@ def _rows(rows: list[tuple], kinds: dict) -> pa.Table:
 
 
 _SENT = {"part": pa.int32(), "bucket": pa.int32(), "keys": pa.binary(), "contexts": pa.binary(), "at": pa.binary(), "counts": pa.binary()}
-_STATE = {"bucket": pa.int32(), "part": pa.int32(), "contexts": pa.binary(), "dish": pa.binary(), "at": pa.binary(), "counts": pa.binary()}
+_STATE = {"bucket": pa.int32(), "part": pa.int32(), "contexts": pa.binary(), "dish": pa.binary(), "at": pa.binary(), "counts": pa.binary(), "first": pa.binary()}
 _NEWS = {"kind": pa.string(), "to": pa.int32(), "bucket": pa.int32(), "keys": pa.binary(), "payload": pa.binary()}
 _REPLY = {"part": pa.int32(), "bucket": pa.int32(), "payload": pa.binary()}
 
@@ -145,8 +230,12 @@ def _ddl(kinds: dict) -> str:
     return ", ".join(f"{k} {({pa.int32(): 'int', pa.string(): 'string'}).get(t, 'binary')}" for k, t in kinds.items())
 
 
+#: Rows of a bucket's state: all pairs, and those that are seated again.
+ALL, AGAIN = -1, -2
+
+
 def _merged(table: pa.Table) -> pa.Table:
-    """A bucket's distinct pairs with their counts (row of part -1), and which of them and of its contexts each part asked for."""
+    """A bucket's distinct pairs with their counts, those to be seated again, and which pairs and contexts each part asked for."""
     columns = (table.column(x).to_pylist() for x in ("part", "keys", "contexts", "at", "counts"))
     sent = [(part, unpack(a, _U, True), unpack(b, _U, True), unpack(c, np.int32), unpack(d, np.int64)) for part, a, b, c, d in zip(*columns)]
     contexts = np.unique(np.concatenate([x[2] for x in sent]))
@@ -160,119 +249,163 @@ def _merged(table: pa.Table) -> pa.Table:
     pair[order] = np.cumsum(new) - 1
     dish = (np.cumsum(_runs(w[start])) - 1).astype(np.int32)
     count = np.add.reduceat(np.concatenate([x[4] for x in sent])[order], start)
+    c = c[start]
     bucket = table.column("bucket")[0].as_py()
-    rows = [(bucket, -1, pack(contexts, True), pack(dish, True), pack(c[start]), pack(count))]
+    rows = [(bucket, ALL, pack(contexts, True), pack(dish, True), pack(c), pack(count), None)]
+    again, live, first = _live(dish, count)
+    mine, at = np.unique(c[again], return_inverse=True)
+    place = np.cumsum(live) - 1
+    rows.append((bucket, AGAIN, pack(contexts[mine], True), pack(place[dish[again]].astype(np.int32)), pack(at.astype(np.int32)), pack(count[again]), pack(first[live])))
     for x, a, mine in zip(sent, asked, np.split(pair, np.cumsum([len(x[1]) for x in sent])[:-1])):
-        rows.append((bucket, x[0], pack(a, True), None, pack(mine, True), None))
+        rows.append((bucket, x[0], pack(a, True), None, pack(mine, True), None, None))
     return _rows(rows, _STATE)
 
 
-class _Bucket:
-    """A bucket's pairs with what is known of their seating."""
+def _live(dish: np.ndarray, count: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The pairs seated again, whether a dish can have several customers at the root, and how many contexts serve it."""
+    again = np.flatnonzero(count > 1)
+    first = np.bincount(dish, weights=count > 0).astype(np.int64)
+    live = first > 1
+    live[dish[again]] = True
+    return again, live, first
+
+
+def _told(news: pa.Table | None) -> dict[str, list[bytes]]:
+    heard: dict[str, list[bytes]] = {}
+    if news is not None:
+        for kind, _, payload in sorted(zip(*(news.column(x).to_pylist() for x in ("kind", "to", "payload"))), key=lambda r: r[:2]):
+            heard.setdefault(kind, []).append(payload)
+    return heard
 
-    def __init__(self, state: pa.Table, news: pa.Table | None = None):
-        rows = sorted(zip(*(state.column(x).to_pylist() for x in _STATE)), key=lambda r: r[1])
-        self.number, _, contexts, dish, at, count = rows[0]
-        self.contexts, self.dish, self.context, self.count = unpack(contexts, _U, True), unpack(dish, np.int32, True), unpack(at, np.int32), unpack(count, np.int64)
-        self.asked = rows[1:]
-        self.again = np.flatnonzero(self.count > 1)
-        self.heard: dict[str, list[bytes]] = {}
-        if news is not None:
-            for kind, _, payload in sorted(zip(*(news.column(x).to_pylist() for x in ("kind", "to", "payload"))), key=lambda r: r[:2]):
-                self.heard.setdefault(kind, []).append(payload)
 
-    def told(self, kind: str, width: int) -> np.ndarray:
-        """Sums by context over all buckets, one row each, in the order of the contexts sent."""
-        return np.concatenate([unpack(x, np.int64).reshape(width, -1) for x in self.heard.get(kind, ())] or [np.zeros((width, 0), np.int64)], axis=1)
+def _sums(heard: dict, kind: str, width: int) -> np.ndarray:
+    """Sums by context over all buckets, one row each, in the order of the contexts sent."""
+    return np.concatenate([unpack(x, np.int64).reshape(width, -1) for x in heard.get(kind, ())] or [np.zeros((width, 0), np.int64)], axis=1)
 
-    def kept(self, sweeps: int) -> list[np.ndarray]:
-        """Tables of the pairs in ``again`` after each of the last of so many sweeps."""
-        return list(unpack(self.heard["tables"][0], np.int64).reshape(min(sweeps, KEPT), -1)) if sweeps else []
 
-    def more(self, tables: np.ndarray) -> np.ndarray:
-        """By context, the tables beyond one a pair."""
-        return np.bincount(self.context[self.again], weights=tables - 1, minlength=len(self.contexts)).astype(np.int64)
+def _to_contexts(kind: str, bucket: int, keys: np.ndarray, sums: np.ndarray, buckets: int) -> list[tuple]:
+    """Messages to the buckets of contexts, one row of sums each."""
+    bounds = bucket_bounds(keys, buckets)
+    return [(kind, b, bucket, pack(keys[i:j], True), pack(np.ascontiguousarray(sums[:, i:j]).reshape(-1))) for b, (i, j) in enumerate(zip(bounds[:-1], bounds[1:])) if i < j]
 
-    def at_root(self, tables: np.ndarray) -> np.ndarray:
-        """By dish, the customers of the root."""
-        first = np.bincount(self.dish, weights=self.count > 0)
-        return (first + np.bincount(self.dish[self.again], weights=tables - 1, minlength=len(first))).astype(np.int64)
 
-    def to_contexts(self, kind: str, which: np.ndarray, sums: np.ndarray, buckets: int) -> list[tuple]:
-        """Messages to the buckets of contexts: sums of the contexts ``which``, one row each."""
-        keys = self.contexts[which]
-        bounds = bucket_bounds(keys, buckets)
-        return [(kind, b, self.number, pack(keys[i:j], True), pack(np.ascontiguousarray(sums[:, i:j]).reshape(-1))) for b, (i, j) in enumerate(zip(bounds[:-1], bounds[1:])) if i < j]
+class _All:
+    """All pairs of a bucket and what its parts asked for."""
+
+    def __init__(self, state: pa.Table):
+        rows = sorted(zip(*(state.column(x).to_pylist() for x in _STATE)), key=lambda r: r[1])
+        self.number, _, contexts, dish, at, count, _ = next(r for r in rows if r[1] == ALL)
+        self.contexts, self.dish, self.context, self.count = unpack(contexts, _U, True), unpack(dish, np.int32, True), unpack(at, np.int32), unpack(count, np.int64)
+        self.asked = [r for r in rows if r[1] >= 0]
 
 
 def _opened(buckets: int):
-    """What holds before the first sweep: a context's customers and distinct words, the root's customers."""
+    """What holds before the first sweep: customers and distinct words of all contexts, and of the root and the pairs what the discounts need."""
 
     def run(state: pa.Table) -> pa.Table:
-        b = _Bucket(state)
+        b = _All(state)
         sums = np.stack([np.bincount(b.context, weights=x, minlength=len(b.contexts)) for x in (b.count, b.count > 0)]).astype(np.int64)
-        rows = b.to_contexts("base", np.arange(len(b.contexts)), sums, buckets)
-        return _rows([*rows, ("root", -1, b.number, None, pack(np.array([(b.count > 0).sum()], np.int64)))], _NEWS)
+        rows = _to_contexts("base", b.number, b.contexts, sums, buckets)
+        _, _, first = _live(b.dish, b.count)
+        again = np.unique(b.context[b.count > 1])
+        rows += _to_contexts("mine", b.number, b.contexts[again], np.zeros((1, len(again)), np.int64), buckets)
+        root = [b.count.sum(), (first > 0).sum(), first.sum(), (first == 1).sum(), (first == 2).sum(), (b.count == 1).sum(), (b.count == 2).sum()]
+        return _rows([*rows, ("root", -1, b.number, None, pack(np.array(root, np.int64)))], _NEWS)
 
     return run
 
 
-def _swept(sweep: int, total: int, buckets: int):
-    """One Gibbs sweep over a bucket's dishes, against the root's customers and the tables of each context in all buckets."""
+def _swept(sweep: int, vocabulary: int, root: tuple, discount: float, buckets: int):
+    """One Gibbs sweep over a bucket's dishes, against the root and the tables of each context as the sweep before left them."""
+    all_customers, all_tables, root_discount = root
 
     def run(state: pa.Table, news: pa.Table) -> pa.Table:
-        b = _Bucket(state, news)
-        kept = b.kept(sweep)
-        last = kept[-1] if kept else np.ones(len(b.again), np.int64)
-        mine = np.unique(b.context[b.again])
-        opened = b.told("base", 2)[1].astype(float)
-        if kept:
-            opened[mine] += b.told("more", 1)[0]
-        parent = np.maximum(b.at_root(last) - 0.5, 0.1) / max(1.0, total)
-        tables = seat(b.count[b.again], parent[b.dish[b.again]], opened[b.context[b.again]], np.random.default_rng([b.number, sweep]))
-        kept = [*kept, tables][-KEPT:]
-        if sweep < SWEEPS - 1:
-            rows = b.to_contexts("more", mine, b.more(tables)[None, mine], buckets)
-            root = [b.at_root(tables).sum()]
+        number, _, contexts, dish, at, count, first = next(zip(*(state.column(x).to_pylist() for x in _STATE)))
+        contexts, dish, at, count, first = unpack(contexts, _U, True), unpack(dish, np.int32), unpack(at, np.int32), unpack(count, np.int64), unpack(first, np.int64)
+        heard = _told(news)
+        n, m = len(count), len(first)
+        if sweep:
+            fixed = unpack(heard["fixed"][0], np.int64)
+            opened = fixed + _sums(heard, "more", 1)[0]
+            kept = list(unpack(heard["tables"][0], np.int64).reshape(-1, n + m))
+            last, last_root = kept[-1][:n], kept[-1][n:]
         else:
-            rows = b.to_contexts("more", np.arange(len(b.contexts)), np.stack([b.more(t) for t in kept]), buckets)
-            roots = [b.at_root(t) for t in kept]
-            root = [b.count.sum(), (roots[0] > 0).sum(), *[r.sum() for r in roots], *[(r == 1).sum() for r in roots], *[(r == 2).sum() for r in roots]]
-        rows.append(("tables", -1, b.number, None, pack(np.concatenate(kept))))
-        return _rows([*rows, ("root", -1, b.number, None, pack(np.array(root, np.int64)))], _NEWS)
+            opened = fixed = _sums(heard, "base", 2)[1]
+            kept, last, last_root = [], np.ones(n, np.int64), np.ones(m, np.int64)
+        rng = np.random.default_rng([number, sweep])
+
+        def at_root(tables: np.ndarray) -> np.ndarray:
+            return first + np.bincount(dish, weights=tables - 1, minlength=m).astype(np.int64)
+
+        # the party's own tables leave the root while it is seated: one customer of the dish at least
+        served = at_root(last)[dish] - last
+        own = np.minimum(last_root[dish], served)
+        parent = root_probability(served, own, all_customers - last, all_tables - last_root[dish] + own, root_discount, vocabulary)
+        tables = seat(count, parent, opened[at] - last, STRENGTH, discount, rng)
+        customers = at_root(tables)
+        at_base = seat(customers, np.full(m, 1.0 / (vocabulary + 1)), all_tables - last_root, ROOT_STRENGTH, root_discount, rng)
+        kept = [*kept, np.concatenate([tables, at_base])][-KEPT:]
+        more = [np.bincount(at, weights=t[:n] - 1, minlength=len(contexts)).astype(np.int64) for t in kept]
+        rows = _to_contexts("more", number, contexts, np.stack(more if sweep == SWEEPS - 1 else more[-1:]), buckets)
+        rows.append(("tables", -1, number, None, pack(np.concatenate(kept))))
+        rows.append(("fixed", -1, number, None, pack(fixed)))
+        report = [((c := at_root(t[:n])).sum() - m, t[n:].sum() - m, (c == 1).sum() - m, (c == 2).sum()) for t in kept]
+        report = report if sweep == SWEEPS - 1 else report[-1:]
+        return _rows([*rows, ("root", -1, number, None, pack(np.array(report, np.int64).reshape(-1)))], _NEWS)
 
     return run
 
 
 def _summed(table: pa.Table) -> pa.Table:
-    """Sums by context over the messages of all buckets, returned to each in the order of its own keys."""
-    kind, to = table.column("kind")[0].as_py(), table.column("to")[0].as_py()
-    keys = [unpack(x, _U, True) for x in table.column("keys").to_pylist()]
-    values = np.concatenate([unpack(x, np.int64).reshape(-1, len(k)) for x, k in zip(table.column("payload").to_pylist(), keys)], axis=1)
-    _, inverse = np.unique(np.concatenate(keys), return_inverse=True)
-    sums = np.stack([np.bincount(inverse, weights=v) for v in values]).astype(np.int64)
-    cuts = np.cumsum([len(k) for k in keys])[:-1]
-    return _rows([(kind, to, s, None, pack(sums[:, mine].reshape(-1))) for s, mine in zip(table.column("bucket").to_pylist(), np.split(inverse, cuts))], _NEWS)
+    """Sums by context over the messages of all buckets, returned to each for the keys it asks with.
+
+    ``mine`` asks for the sums of ``base`` and ``more`` for its own; where ``all`` stands, it alone asks, for both.
+    """
+    rows = list(zip(*(table.column(x).to_pylist() for x in ("kind", "to", "bucket", "keys", "payload"))))
+    out = []
+    everything = any(r[0] == "all" for r in rows)
+    for kind, asker in (("base", "mine"), ("more", "more")):
+        keys, values = [], []
+        for r in rows:
+            if r[0] == kind or r[0] == "all" and kind == "base":
+                keys.append(unpack(r[3], _U, True))
+                values.append(unpack(r[4], np.int64).reshape(-1, len(keys[-1])))
+        asking = [r for r in rows if r[0] == ("all" if everything else asker)]
+        if not keys or not asking:
+            continue
+        known, inverse = np.unique(np.concatenate(keys), return_inverse=True)
+        sums = np.stack([np.bincount(inverse, weights=v) for v in np.concatenate(values, axis=1)]).astype(np.int64)
+        sums = np.concatenate([sums, np.zeros((len(sums), 1), np.int64)], axis=1)  # the last column is for contexts nobody told of
+        for r in asking:
+            asked = unpack(r[3], _U, True)
+            at = np.minimum(np.searchsorted(known, asked), len(known) - 1)
+            out.append((kind, r[1], r[2], None, pack(sums[:, np.where(known[at] == asked, at, len(known))].reshape(-1))))
+    return _rows(out, _NEWS)
 
 
 def _replied(state: pa.Table, news: pa.Table) -> pa.Table:
-    """To each part: count and tables of its pairs, then count and root customers of its words, then customers and tables of its contexts."""
-    b = _Bucket(state, news)
-    kept = b.kept(SWEEPS)
-    pairs = [b.count]
-    for t in kept:
+    """To each part: count and tables of its pairs, then count, root customers and root tables of its words, then customers and tables of its contexts."""
+    b, heard = _All(state), _told(news)
+    again, live, first = _live(b.dish, b.count)
+    kept = unpack(heard["tables"][0], np.int64).reshape(KEPT, -1)
+    customers, opened = _sums(heard, "base", 2)
+    pairs, dishes, contexts = [b.count], [np.bincount(b.dish, weights=b.count).astype(np.int64)], [customers]
+    more = _sums(heard, "more", KEPT)
+    for t, extra in zip(kept, more if more.size else np.zeros((KEPT, 1), np.int64)):
         tables = np.minimum(b.count, 1)
-        tables[b.again] = t
+        tables[again] = t[: len(again)]
         pairs.append(tables)
-    dishes = [np.bincount(b.dish, weights=b.count).astype(np.int64), *[b.at_root(t) for t in kept]]
-    customers, first = b.told("base", 2)
-    contexts = [customers, *[first + m for m in b.told("more", KEPT)]]
+        dishes.append(np.bincount(b.dish, weights=tables).astype(np.int64))
+        at_base = np.minimum(first, 1)
+        at_base[live] = t[len(again) :]
+        dishes.append(at_base)
+        contexts.append(opened + extra)
     rows = []
-    for _, part, asked, _, at, _ in b.asked:
-        mine, c = unpack(at, np.int32, True), unpack(asked, np.int32, True)
-        d = b.dish[mine]
+    for _, part, asked, _, at, _, _ in b.asked:
+        theirs, c = unpack(at, np.int32, True), unpack(asked, np.int32, True)
+        d = b.dish[theirs]
         d = d[_runs(d)]
-        rows.append((part, b.number, pack(np.concatenate([*[x[mine] for x in pairs], *[x[d] for x in dishes], *[x[c] for x in contexts]]))))
+        rows.append((part, b.number, pack(np.concatenate([*[x[theirs] for x in pairs], *[x[d] for x in dishes], *[x[c] for x in contexts]]))))
     return _rows(rows, _REPLY)
 
 
@@ -304,6 +437,8 @@ def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
       result; without any training text nothing is known and the model gives unseen words probability 1;
       behind a word that no training text holds the root serves; further columns are ignored.
 
+    For every context the probabilities of the training vocabulary and one unseen word sum to 1.
+
     Counts cross the network as packed (word, context) pairs, once a part, so a word or context
     held by a third of all rows costs one entry a part; restaurants meet by word, where a hot
     context is spread over all buckets, and sums by context meet by context, one entry a bucket.
@@ -320,20 +455,27 @@ def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     dealt_docs = dealt(docs, n, id_col, text_col)
     state = durable(dealt_docs.groupBy("part").applyInArrow(send, _ddl(_SENT)).groupBy("bucket").applyInArrow(_merged, _ddl(_STATE)))
 
-    def summed(news: DataFrame) -> DataFrame:
-        return news.where("to >= 0").groupBy("to").applyInArrow(_summed, _ddl(_NEWS))
-
-    opened = durable(state.groupBy("bucket").applyInArrow(_opened(n), _ddl(_NEWS)))
-    base = durable(summed(opened))
-    heard, total = base, int(_gathered(opened, 1)[0])
+    again = durable(state.where(F.col("part") == AGAIN))
+    rest = state.where(F.col("part") != AGAIN)
+    opened = durable(state.where(F.col("part") == ALL).groupBy("bucket").applyInArrow(_opened(n), _ddl(_NEWS)))
+    n_train, vocabulary, customers, ones, twos, pairs_once, pairs_twice = _gathered(opened, 7).tolist()
+    discount = _discount(pairs_once, pairs_twice)
+    roots = [(customers, vocabulary, _discount(ones, twos))]
+    asked = opened.where("kind IN ('base', 'mine')")
+    heard = durable(asked.groupBy("to").applyInArrow(_summed, _ddl(_NEWS)))
     for sweep in range(SWEEPS):
-        news = durable(state.groupBy("bucket").cogroup(heard.groupBy("bucket")).applyInArrow(_swept(sweep, total, n), _ddl(_NEWS)))
-        heard = base.union(news.where("kind = 'tables'")).union(summed(news))
-        root = _gathered(news, 2 + 3 * KEPT if sweep == SWEEPS - 1 else 1)
-        total = int(root[0])
-    n_train, vocabulary = int(root[0]), int(root[1])
-    at_root, ones, twos = root[2 : 2 + KEPT], root[2 + KEPT : 2 + 2 * KEPT], root[2 + 2 * KEPT :]
-    model = spark.sparkContext.broadcast((at_root, ones / np.maximum(1, ones + 2 * twos)))
+        release()
+        news = durable(again.groupBy("bucket").cogroup(heard.groupBy("bucket")).applyInArrow(_swept(sweep, vocabulary, roots[-1], discount, n), _ddl(_NEWS)))
+        last = sweep == SWEEPS - 1
+        reports = _gathered(news, 4 * (min(KEPT, SWEEPS) if last else 1)).reshape(-1, 4)
+        roots = [(vocabulary + int(c), vocabulary + int(t), _discount(vocabulary + o, w)) for c, t, o, w in reports]
+        told = news.where("kind = 'more'")
+        told = told.union(opened.where("kind = 'base'").withColumn("kind", F.lit("all"))) if last else told
+        heard = durable(news.where("kind IN ('tables', 'fixed')").union(told.groupBy("to").applyInArrow(_summed, _ddl(_NEWS))))
+    del opened, asked, news, told
+    release()
+    # a few numbers of the root, however large the corpus
+    model = (n_train, vocabulary, discount, roots)
 
     def finish(table: pa.Table, replies: pa.Table) -> pa.Table:
         names = ["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"]
@@ -341,28 +483,26 @@ def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         if not table.num_rows:
             return pa.Table.from_arrays([pa.array([], t) for t in kinds], names=names)
         p = _Part(table)
-        at_root, discount = model.value
+        n_train, vocabulary, discount, roots = model
         got = dict(zip(replies.column("bucket").to_pylist(), replies.column("payload").to_pylist()))
         probability, dish = np.zeros(len(p.word)), np.zeros(len(p.word), np.int64)
         for b, at, used, inverse in p.messages(n):
             first = _runs(p.word[at])
-            size, m = 1 + KEPT, len(inverse)
-            pairs, words, contexts = np.split(unpack(got.pop(b), np.int64), [size * m, size * (m + int(first.sum()))])
-            count, *tables = pairs.reshape(size, -1)
-            dish[at], *served = words.reshape(size, -1)[:, np.cumsum(first) - 1]
-            customers, *opened = contexts.reshape(size, -1)[:, inverse]
-            for s in range(KEPT):
-                d = min(0.95, max(0.05, float(discount[s])))
-                new = (ROOT_STRENGTH + d * vocabulary) / (ROOT_STRENGTH + at_root[s])
-                base = np.where(served[s] > 0, (served[s] - d) / (ROOT_STRENGTH + at_root[s]), new)
-                probability[at] += (count - DISCOUNT * tables[s] + (STRENGTH + DISCOUNT * opened[s]) * base) / (STRENGTH + customers)
+            m, w = len(inverse), int(first.sum())
+            pairs, words, contexts = np.split(unpack(got.pop(b), np.int64), [(1 + KEPT) * m, (1 + KEPT) * m + (1 + 2 * KEPT) * w])
+            count, *tables = pairs.reshape(-1, m)
+            dish[at], *served = words.reshape(-1, w)[:, np.cumsum(first) - 1]
+            customers, *opened = contexts.reshape(1 + KEPT, -1)[:, inverse]
+            for s, (all_customers, all_tables, root_discount) in enumerate(roots):
+                parent = root_probability(served[2 * s], served[2 * s + 1], all_customers, all_tables, root_discount, vocabulary)
+                probability[at] += context_probability(count, tables[s], customers, opened[s], parent, discount)
         score = p.per_document(np.log10(probability / KEPT)[p.pair])
         plain = p.per_document(np.log10((dish + 1) / (n_train + vocabulary + 1))[p.pair])
         known = p.per_document((dish > 0)[p.pair].astype(np.int64))
         values = [p.ids, [held_out(i) for i in p.ids], p.sizes, known, np.full(len(p.ids), n_train), plain, score]
         return pa.Table.from_arrays([pa.array(v, t) for v, t in zip(values, kinds)], names=names)
 
-    replies = state.groupBy("bucket").cogroup(heard.groupBy("bucket")).applyInArrow(_replied, _ddl(_REPLY))
+    replies = rest.groupBy("bucket").cogroup(heard.groupBy("bucket")).applyInArrow(_replied, _ddl(_REPLY))
     return dealt_docs.groupBy("part").cogroup(replies.groupBy("part")).applyInArrow(
         finish, "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
     )
