@@ -1,10 +1,10 @@
 """Language-model scores from a hierarchical Pitman-Yor model of words.
 
-The root restaurant serves word types from a uniform base over the training vocabulary and one
-more type for all unseen words.  Above it stands a context restaurant for every word that
+The root restaurant serves word types from a base without atoms: a new table is a new type, so
+every dish has exactly one table there, nothing is left to sample, and all unseen words share
+the probability of a new table.  Above it stands a context restaurant for every word that
 precedes another in the training texts, however rare.  Customers of a context restaurant are
-the words seen after its word, its tables are customers of the root, and the root's tables are
-draws from the base.  Seating follows the Chinese restaurant process and is resampled by Gibbs
+the words seen after its word, its tables are customers of the root.  Seating follows the Chinese restaurant process and is resampled by Gibbs
 sweeps: all customers of a dish leave their restaurant and are seated again one after another.
 Predictive probabilities are averaged over the sweeps kept.
 
@@ -30,8 +30,10 @@ from kcds.session import durable, release
 _LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
 #: Stands for the end token, which no word contains, and for what precedes the first word.
 END = b"\x20end"
-#: Strengths of the context restaurants and of the root; discounts are estimated.
-STRENGTH, ROOT_STRENGTH = 20.0, 10.0
+#: Strength of the root; its discount, and strength and discount of the context restaurants, are estimated.
+ROOT_STRENGTH = 10.0
+#: Values among which the likeliest strength and discount of the context restaurants are sought.
+STRENGTHS, DISCOUNTS = np.geomspace(0.5, 2000.0, 13), np.linspace(0.05, 0.95, 13)
 #: Gibbs sweeps over the seating, and how many of the last are kept for averaging.
 SWEEPS, KEPT = 5, 2
 #: Parties up to this size are seated by the exact law, of larger ones so many seatings are drawn.
@@ -195,15 +197,34 @@ def seat(count, parent, elsewhere, strength: float, discount: float, rng: np.ran
     return out
 
 
-def root_probability(customers, tables, all_customers: float, all_tables: float, discount: float, vocabulary: int) -> np.ndarray:
-    """The root's predictive probability of words with so many customers and tables (0 of both: an unseen word); over the vocabulary and one unseen word it sums to 1."""
-    base = 1.0 / (vocabulary + 1)
-    return (customers - discount * tables + (ROOT_STRENGTH + discount * all_tables) * base) / (ROOT_STRENGTH + all_customers)
+def root_probability(customers, all_customers, discount: float, types) -> np.ndarray:
+    """The root's predictive probability of words with so many customers; 0 stands for the unseen words, which share that of a new type.  The sum over all types and the unseen is 1."""
+    return np.where(customers > 0, customers - discount, ROOT_STRENGTH + discount * types) / (ROOT_STRENGTH + all_customers)
 
 
-def context_probability(count, tables, customers, opened, parent, discount: float) -> np.ndarray:
+def context_probability(count, tables, customers, opened, parent, strength: float, discount: float) -> np.ndarray:
     """A context's predictive probability of words with ``count`` customers at ``tables``; it has ``customers`` at ``opened`` tables in all."""
-    return (count - discount * tables + (STRENGTH + discount * opened) * parent) / (STRENGTH + customers)
+    return (count - discount * tables + (strength + discount * opened) * parent) / (strength + customers)
+
+
+def left_out_pairs(count, opened, parent) -> np.ndarray:
+    """By strength and discount, the log probability that each context gives a word seen there at least twice when one sight is left out; see left_out_contexts for the divisor."""
+    out = np.zeros((len(STRENGTHS), len(DISCOUNTS)), np.int64)
+    for i, a in enumerate(STRENGTHS):
+        for j, d in enumerate(DISCOUNTS):
+            out[i, j] = np.rint(1000 * (count * np.log(count - 1 - d + (a + d * opened) * parent)).sum())
+    return out
+
+
+def left_out_contexts(customers: np.ndarray, opened: np.ndarray, once: np.ndarray) -> np.ndarray:
+    """What left_out_pairs lacks: the divisor of all words, and the share of new tables for those seen once (their root probability is the same everywhere); in thousandths."""
+    some = customers > 0
+    (c, t, n), times = np.unique(np.stack([customers[some], opened[some], once[some]]), axis=1, return_counts=True)
+    out = np.zeros((len(STRENGTHS), len(DISCOUNTS)), np.int64)
+    for i, a in enumerate(STRENGTHS):
+        for j, d in enumerate(DISCOUNTS):
+            out[i, j] = np.rint(1000 * (times * (n * np.log(a + d * (t - 1)) - c * np.log(a + c - 1))).sum())
+    return out
 
 
 def _discount(ones: float, twos: float) -> float:
@@ -252,24 +273,16 @@ def _merged(table: pa.Table) -> pa.Table:
     c = c[start]
     bucket = table.column("bucket")[0].as_py()
     rows = [(bucket, ALL, pack(contexts, True), pack(dish, True), pack(c), pack(count), None)]
-    again, live, first = _live(dish, count)
+    again = np.flatnonzero(count > 1)
     mine, at = np.unique(c[again], return_inverse=True)
-    place = np.cumsum(live) - 1
-    rows.append((bucket, AGAIN, pack(contexts[mine], True), pack(place[dish[again]].astype(np.int32)), pack(at.astype(np.int32)), pack(count[again]), pack(first[live])))
+    dishes, dish_at = np.unique(dish[again], return_inverse=True)
+    first = np.bincount(dish, weights=count > 0).astype(np.int64)
+    rows.append((bucket, AGAIN, pack(contexts[mine], True), pack(dish_at.astype(np.int32)), pack(at.astype(np.int32)), pack(count[again]), pack(first[dishes])))
     for x, a, mine in zip(sent, asked, np.split(pair, np.cumsum([len(x[1]) for x in sent])[:-1])):
         rows.append((bucket, x[0], pack(a, True), None, pack(mine, True), None, None))
     return _rows(rows, _STATE)
 
 
-def _live(dish: np.ndarray, count: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """The pairs seated again, whether a dish can have several customers at the root, and how many contexts serve it."""
-    again = np.flatnonzero(count > 1)
-    first = np.bincount(dish, weights=count > 0).astype(np.int64)
-    live = first > 1
-    live[dish[again]] = True
-    return again, live, first
-
-
 def _told(news: pa.Table | None) -> dict[str, list[bytes]]:
     heard: dict[str, list[bytes]] = {}
     if news is not None:
@@ -304,20 +317,35 @@ def _opened(buckets: int):
 
     def run(state: pa.Table) -> pa.Table:
         b = _All(state)
-        sums = np.stack([np.bincount(b.context, weights=x, minlength=len(b.contexts)) for x in (b.count, b.count > 0)]).astype(np.int64)
+        sums = np.stack([np.bincount(b.context, weights=x, minlength=len(b.contexts)) for x in (b.count, b.count > 0, b.count == 1)]).astype(np.int64)
         rows = _to_contexts("base", b.number, b.contexts, sums, buckets)
-        _, _, first = _live(b.dish, b.count)
+        first = np.bincount(b.dish, weights=b.count > 0)
         again = np.unique(b.context[b.count > 1])
         rows += _to_contexts("mine", b.number, b.contexts[again], np.zeros((1, len(again)), np.int64), buckets)
-        root = [b.count.sum(), (first > 0).sum(), first.sum(), (first == 1).sum(), (first == 2).sum(), (b.count == 1).sum(), (b.count == 2).sum()]
+        root = [b.count.sum(), (first > 0).sum(), first.sum(), (first == 1).sum(), (first == 2).sum()]
         return _rows([*rows, ("root", -1, b.number, None, pack(np.array(root, np.int64)))], _NEWS)
 
     return run
 
 
-def _swept(sweep: int, vocabulary: int, root: tuple, discount: float, buckets: int):
+def _weighed(vocabulary: int, root: tuple):
+    """The part of a bucket's pairs in the likelihood of strength and discount, every dish at one table."""
+    all_customers, root_discount = root
+
+    def run(state: pa.Table, news: pa.Table) -> pa.Table:
+        _, _, _, dish, at, count, first = next(zip(*(state.column(x).to_pylist() for x in _STATE)))
+        dish, at, count, first = unpack(dish, np.int32), unpack(at, np.int32), unpack(count, np.int64), unpack(first, np.int64)
+        opened = _sums(_told(news), "base", 3)[1]
+        parent = root_probability(first[dish], all_customers, root_discount, vocabulary)
+        fit = left_out_pairs(count, opened[at], parent)
+        return _rows([("fit", -1, None, None, pack(fit.reshape(-1)))], _NEWS)
+
+    return run
+
+
+def _swept(sweep: int, vocabulary: int, root: tuple, strength: float, discount: float, buckets: int):
     """One Gibbs sweep over a bucket's dishes, against the root and the tables of each context as the sweep before left them."""
-    all_customers, all_tables, root_discount = root
+    all_customers, root_discount = root
 
     def run(state: pa.Table, news: pa.Table) -> pa.Table:
         number, _, contexts, dish, at, count, first = next(zip(*(state.column(x).to_pylist() for x in _STATE)))
@@ -327,29 +355,25 @@ def _swept(sweep: int, vocabulary: int, root: tuple, discount: float, buckets: i
         if sweep:
             fixed = unpack(heard["fixed"][0], np.int64)
             opened = fixed + _sums(heard, "more", 1)[0]
-            kept = list(unpack(heard["tables"][0], np.int64).reshape(-1, n + m))
-            last, last_root = kept[-1][:n], kept[-1][n:]
+            kept = list(unpack(heard["tables"][0], np.int64).reshape(min(sweep, KEPT), n))
+            last = kept[-1]
         else:
-            opened = fixed = _sums(heard, "base", 2)[1]
-            kept, last, last_root = [], np.ones(n, np.int64), np.ones(m, np.int64)
-        rng = np.random.default_rng([number, sweep])
+            opened = fixed = _sums(heard, "base", 3)[1]
+            kept, last = [], np.ones(n, np.int64)
 
         def at_root(tables: np.ndarray) -> np.ndarray:
             return first + np.bincount(dish, weights=tables - 1, minlength=m).astype(np.int64)
 
-        # the party's own tables leave the root while it is seated: one customer of the dish at least
+        # a party leaves its restaurant, and its tables leave the root, before it is seated again
         served = at_root(last)[dish] - last
-        own = np.minimum(last_root[dish], served)
-        parent = root_probability(served, own, all_customers - last, all_tables - last_root[dish] + own, root_discount, vocabulary)
-        tables = seat(count, parent, opened[at] - last, STRENGTH, discount, rng)
-        customers = at_root(tables)
-        at_base = seat(customers, np.full(m, 1.0 / (vocabulary + 1)), all_tables - last_root, ROOT_STRENGTH, root_discount, rng)
-        kept = [*kept, np.concatenate([tables, at_base])][-KEPT:]
-        more = [np.bincount(at, weights=t[:n] - 1, minlength=len(contexts)).astype(np.int64) for t in kept]
+        parent = root_probability(served, all_customers - last, root_discount, vocabulary - (served == 0))
+        tables = seat(count, parent, opened[at] - last, strength, discount, np.random.default_rng([number, sweep]))
+        kept = [*kept, tables][-KEPT:]
+        more = [np.bincount(at, weights=t - 1, minlength=len(contexts)).astype(np.int64) for t in kept]
         rows = _to_contexts("more", number, contexts, np.stack(more if sweep == SWEEPS - 1 else more[-1:]), buckets)
         rows.append(("tables", -1, number, None, pack(np.concatenate(kept))))
         rows.append(("fixed", -1, number, None, pack(fixed)))
-        report = [((c := at_root(t[:n])).sum() - m, t[n:].sum() - m, (c == 1).sum() - m, (c == 2).sum()) for t in kept]
+        report = [[f(at_root(t)) - f(first) for f in (np.sum, lambda x: (x == 1).sum(), lambda x: (x == 2).sum())] for t in kept]
         report = report if sweep == SWEEPS - 1 else report[-1:]
         return _rows([*rows, ("root", -1, number, None, pack(np.array(report, np.int64).reshape(-1)))], _NEWS)
 
@@ -371,10 +395,12 @@ def _summed(table: pa.Table) -> pa.Table:
                 keys.append(unpack(r[3], _U, True))
                 values.append(unpack(r[4], np.int64).reshape(-1, len(keys[-1])))
         asking = [r for r in rows if r[0] == ("all" if everything else asker)]
-        if not keys or not asking:
+        if not keys:
             continue
         known, inverse = np.unique(np.concatenate(keys), return_inverse=True)
         sums = np.stack([np.bincount(inverse, weights=v) for v in np.concatenate(values, axis=1)]).astype(np.int64)
+        if kind == "base" and not everything:
+            out.append(("fit", -1, None, None, pack(left_out_contexts(*sums).reshape(-1))))
         sums = np.concatenate([sums, np.zeros((len(sums), 1), np.int64)], axis=1)  # the last column is for contexts nobody told of
         for r in asking:
             asked = unpack(r[3], _U, True)
@@ -384,21 +410,18 @@ def _summed(table: pa.Table) -> pa.Table:
 
 
 def _replied(state: pa.Table, news: pa.Table) -> pa.Table:
-    """To each part: count and tables of its pairs, then count, root customers and root tables of its words, then customers and tables of its contexts."""
+    """To each part: count and tables of its pairs, then count and root customers of its words, then customers and tables of its contexts."""
     b, heard = _All(state), _told(news)
-    again, live, first = _live(b.dish, b.count)
+    again = np.flatnonzero(b.count > 1)
     kept = unpack(heard["tables"][0], np.int64).reshape(KEPT, -1)
-    customers, opened = _sums(heard, "base", 2)
+    customers, opened, _ = _sums(heard, "base", 3)
     pairs, dishes, contexts = [b.count], [np.bincount(b.dish, weights=b.count).astype(np.int64)], [customers]
     more = _sums(heard, "more", KEPT)
     for t, extra in zip(kept, more if more.size else np.zeros((KEPT, 1), np.int64)):
         tables = np.minimum(b.count, 1)
-        tables[again] = t[: len(again)]
+        tables[again] = t
         pairs.append(tables)
         dishes.append(np.bincount(b.dish, weights=tables).astype(np.int64))
-        at_base = np.minimum(first, 1)
-        at_base[live] = t[len(again) :]
-        dishes.append(at_base)
         contexts.append(opened + extra)
     rows = []
     for _, part, asked, _, at, _, _ in b.asked:
@@ -420,9 +443,9 @@ def _total(batches):
         yield pa.RecordBatch.from_arrays([pa.array([pack(total)], pa.binary())], names=["payload"])
 
 
-def _gathered(news: DataFrame, length: int) -> np.ndarray:
-    """Sum over buckets of their report on the root; partial sums per task, so the driver sees one short array a task."""
-    rows = news.where("kind = 'root'").select("payload").repartition(min(8, n_parts(news.sparkSession))).mapInArrow(_total, "payload binary").collect()
+def _gathered(news: DataFrame, length: int, kind: str = "root") -> np.ndarray:
+    """Sum over buckets of their reports of a kind; partial sums per task, so the driver sees one short array a task."""
+    rows = news.where(F.col("kind") == kind).select("payload").repartition(min(8, n_parts(news.sparkSession))).mapInArrow(_total, "payload binary").collect()
     return sum((unpack(bytes(r.payload), np.int64) for r in rows), np.zeros(length, np.int64))
 
 
@@ -458,24 +481,28 @@ def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     again = durable(state.where(F.col("part") == AGAIN))
     rest = state.where(F.col("part") != AGAIN)
     opened = durable(state.where(F.col("part") == ALL).groupBy("bucket").applyInArrow(_opened(n), _ddl(_NEWS)))
-    n_train, vocabulary, customers, ones, twos, pairs_once, pairs_twice = _gathered(opened, 7).tolist()
-    discount = _discount(pairs_once, pairs_twice)
-    roots = [(customers, vocabulary, _discount(ones, twos))]
+    n_train, vocabulary, customers, ones, twos = _gathered(opened, 5).tolist()
+    roots = [(customers, _discount(ones, twos))]
     asked = opened.where("kind IN ('base', 'mine')")
     heard = durable(asked.groupBy("to").applyInArrow(_summed, _ddl(_NEWS)))
+    grid = len(STRENGTHS) * len(DISCOUNTS)
+    by_context, heard = _gathered(heard, grid, "fit"), heard.where("kind <> 'fit'")
+    by_pair = _gathered(again.groupBy("bucket").cogroup(heard.groupBy("bucket")).applyInArrow(_weighed(vocabulary, roots[0]), _ddl(_NEWS)), grid, "fit")
+    i, j = np.unravel_index(np.argmax(by_context + by_pair), (len(STRENGTHS), len(DISCOUNTS)))
+    strength, discount = float(STRENGTHS[i]), float(DISCOUNTS[j])
     for sweep in range(SWEEPS):
         release()
-        news = durable(again.groupBy("bucket").cogroup(heard.groupBy("bucket")).applyInArrow(_swept(sweep, vocabulary, roots[-1], discount, n), _ddl(_NEWS)))
+        news = durable(again.groupBy("bucket").cogroup(heard.groupBy("bucket")).applyInArrow(_swept(sweep, vocabulary, roots[-1], strength, discount, n), _ddl(_NEWS)))
         last = sweep == SWEEPS - 1
-        reports = _gathered(news, 4 * (min(KEPT, SWEEPS) if last else 1)).reshape(-1, 4)
-        roots = [(vocabulary + int(c), vocabulary + int(t), _discount(vocabulary + o, w)) for c, t, o, w in reports]
+        reports = _gathered(news, 3 * (KEPT if last else 1)).reshape(-1, 3)
+        roots = [(customers + int(c), _discount(ones + int(o), twos + int(w))) for c, o, w in reports]
         told = news.where("kind = 'more'")
         told = told.union(opened.where("kind = 'base'").withColumn("kind", F.lit("all"))) if last else told
         heard = durable(news.where("kind IN ('tables', 'fixed')").union(told.groupBy("to").applyInArrow(_summed, _ddl(_NEWS))))
     del opened, asked, news, told
     release()
     # a few numbers of the root, however large the corpus
-    model = (n_train, vocabulary, discount, roots)
+    model = (n_train, vocabulary, strength, discount, roots)
 
     def finish(table: pa.Table, replies: pa.Table) -> pa.Table:
         names = ["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"]
@@ -483,19 +510,19 @@ def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         if not table.num_rows:
             return pa.Table.from_arrays([pa.array([], t) for t in kinds], names=names)
         p = _Part(table)
-        n_train, vocabulary, discount, roots = model
+        n_train, vocabulary, strength, discount, roots = model
         got = dict(zip(replies.column("bucket").to_pylist(), replies.column("payload").to_pylist()))
         probability, dish = np.zeros(len(p.word)), np.zeros(len(p.word), np.int64)
         for b, at, used, inverse in p.messages(n):
             first = _runs(p.word[at])
             m, w = len(inverse), int(first.sum())
-            pairs, words, contexts = np.split(unpack(got.pop(b), np.int64), [(1 + KEPT) * m, (1 + KEPT) * m + (1 + 2 * KEPT) * w])
+            pairs, words, contexts = np.split(unpack(got.pop(b), np.int64), [(1 + KEPT) * m, (1 + KEPT) * (m + w)])
             count, *tables = pairs.reshape(-1, m)
             dish[at], *served = words.reshape(-1, w)[:, np.cumsum(first) - 1]
             customers, *opened = contexts.reshape(1 + KEPT, -1)[:, inverse]
-            for s, (all_customers, all_tables, root_discount) in enumerate(roots):
-                parent = root_probability(served[2 * s], served[2 * s + 1], all_customers, all_tables, root_discount, vocabulary)
-                probability[at] += context_probability(count, tables[s], customers, opened[s], parent, discount)
+            for s, (all_customers, root_discount) in enumerate(roots):
+                parent = root_probability(served[s], all_customers, root_discount, vocabulary)
+                probability[at] += context_probability(count, tables[s], customers, opened[s], parent, strength, discount)
         score = p.per_document(np.log10(probability / KEPT)[p.pair])
         plain = p.per_document(np.log10((dish + 1) / (n_train + vocabulary + 1))[p.pair])
         known = p.per_document((dish > 0)[p.pair].astype(np.int64))

@@ -95,7 +95,7 @@ class _Slice:
     def at_anchors(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """(pointer, context, doc) of every anchor; the context is 0 where a text ends within reach."""
         if not len(self.window):
-            return np.empty(0, _U), np.empty(0, np.uint32), np.empty(0, np.int64)
+            return np.empty(0, _U), np.empty(0, _U), np.empty(0, np.int64)
         fresh = self.fresh
         a, doc, own = self.anchor[fresh], self.window_doc[fresh], self.window_owner[fresh]
         first, last = self.starts[own], self.starts[own] + self.sizes[own]
@@ -103,8 +103,8 @@ class _Slice:
         x = a[inside]
         p = self.p20
         c = _pair(_pair(p[x - REACH], p[x - GRAM]), _pair(p[x + GRAM], p[x + REACH]))
-        context = np.zeros(len(a), np.uint32)
-        context[inside] = (c >> _U(33)).astype(np.uint32) * np.uint32(2) | np.uint32(2)
+        context = np.zeros(len(a), _U)
+        context[inside] = c & ~_U(1) | _U(2)
         return _name(p[a]), context, doc
 
     def depth50(self, windows: np.ndarray) -> np.ndarray:
@@ -133,7 +133,7 @@ def _part_buckets(table: pa.Table) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """The part's distinct pointers in order, with context (0 if mixed; the low bit tells of several documents) and smallest id."""
     found = [s.at_anchors() for s, _ in _slices(table)]
     if not found:
-        return np.empty(0, _U), np.empty(0, np.uint32), np.empty(0, np.int64)
+        return np.empty(0, _U), np.empty(0, _U), np.empty(0, np.int64)
     key, context, doc = map(np.concatenate, zip(*found))
     order = np.argsort(key)
     return _merge(key[order], context[order], doc[order], doc[order])
@@ -143,10 +143,10 @@ def _merge(key, context, low, high):
     start = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]])) if len(key) else np.empty(0, np.int64)
     if not len(start):
         return key, context, low
-    c0, c1 = np.minimum.reduceat(context & ~np.uint32(1), start), np.maximum.reduceat(context & ~np.uint32(1), start)
+    c0, c1 = np.minimum.reduceat(context & ~_U(1), start), np.maximum.reduceat(context & ~_U(1), start)
     lo, hi = np.minimum.reduceat(low, start), np.maximum.reduceat(high, start)
-    several = (lo != hi) | np.bitwise_or.reduceat(context & np.uint32(1), start).astype(bool)
-    return key[start], np.where(c0 == c1, c0, 0).astype(np.uint32) | several, lo
+    several = (lo != hi) | np.bitwise_or.reduceat(context & _U(1), start).astype(bool)
+    return key[start], np.where(c0 == c1, c0, 0).astype(_U) | several, lo
 
 
 def _messages(part: int, buckets: int, keys, context, docs) -> pa.Table:
@@ -168,7 +168,7 @@ def _settle(kind: int):
         parts = table.column("part").to_pylist()
         keys = [unpack(x, _U, True) for x in table.column("keys").to_pylist()]
         docs = [unpack(x, np.int64) for x in table.column("docs").to_pylist()]
-        contexts = [unpack(x, np.uint32) if x is not None else np.zeros(len(k), np.uint32) for x, k in zip(table.column("context").to_pylist(), keys)]
+        contexts = [unpack(x, _U) if x is not None else np.zeros(len(k), _U) for x, k in zip(table.column("context").to_pylist(), keys)]
         sizes = [len(k) for k in keys]
         key, doc, context = np.concatenate(keys), np.concatenate(docs), np.concatenate(contexts)
         order = np.argsort(key)
@@ -178,7 +178,7 @@ def _settle(kind: int):
         group = np.empty(len(key), np.int64)
         group[order] = np.repeat(np.arange(len(start)), np.diff(np.append(start, len(key))))
         m = merged[group]
-        flags = (m & np.uint32(1)).astype(np.uint8) | ((m > 1).astype(np.uint8) * 2) | ((low[group] < doc).astype(np.uint8) * 4)
+        flags = (m & _U(1)).astype(np.uint8) | ((m > 1).astype(np.uint8) * 2) | ((low[group] < doc).astype(np.uint8) * 4)
         cuts = np.cumsum(sizes)[:-1]
         bucket = table.column("bucket")[0].as_py()
         return _answers([(p, bucket, kind, pack(f)) for p, f in zip(parts, np.split(flags, cuts))])
@@ -233,7 +233,7 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
                 found.append((s.depth50(s.window[w]), s.window_doc[w]))
         key, doc = map(np.concatenate, zip(*found)) if found else (np.empty(0, _U), np.empty(0, np.int64))
         order = np.argsort(key)
-        key, _, doc = _merge(key[order], np.zeros(len(key), np.uint32), doc[order], doc[order])
+        key, _, doc = _merge(key[order], np.zeros(len(key), _U), doc[order], doc[order])
         return _messages(table.column("part")[0].as_py(), n, key, None, doc)
 
     names = ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"] + ["kept"] * with_kept
@@ -251,7 +251,7 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
                     parts_open.append((s.depth50(s.window[w]), s.window_doc[w]))
             key, doc = map(np.concatenate, zip(*parts_open)) if parts_open else (np.empty(0, _U), np.empty(0, np.int64))
             order = np.argsort(key)
-            key50, _, low50 = _merge(key[order], np.zeros(len(key), np.uint32), doc[order], doc[order])
+            key50, _, low50 = _merge(key[order], np.zeros(len(key), _U), doc[order], doc[order])
             flags50 = _flags(answers, 2)
             for s, ids in _slices(table):
                 covered = np.zeros(int(s.sizes.sum()) + 1, np.int64)

@@ -5,6 +5,9 @@ from __future__ import annotations
 import math
 from collections import Counter
 
+import numpy as np
+import pytest
+
 from kcds.llm import pitman_yor
 
 
@@ -21,12 +24,18 @@ def test_rare_contexts_have_restaurants(spark):
     customers, served = Counter(c for c, _ in pairs), Counter(w for _, w in pairs)
     total, ones, twos = len(pairs), sum(v == 1 for v in served.values()), sum(v == 2 for v in served.values())
     d = min(0.95, max(0.05, ones / (ones + 2 * twos)))
+    # every pair stands once, so leaving one out asks only how likely its context opens a new table
+    fit = {
+        (a, e): sum(n * (math.log(a + e * (n - 1)) - math.log(a + n - 1)) for n in customers.values())
+        for a in pitman_yor.STRENGTHS for e in pitman_yor.DISCOUNTS
+    }
+    strength, discount = max(fit, key=lambda x: round(fit[x], 6))
     root = lambda w: (served[w] - d if served[w] else pitman_yor.ROOT_STRENGTH + d * len(served)) / (pitman_yor.ROOT_STRENGTH + total)
     for i, t in rows:
         want = 0.0
         for c, w in zip(["<end>", *t.split()], [*t.split(), "<end>"]):
             n = pairs[c, w]
-            want += math.log10((n * (1 - pitman_yor.DISCOUNT) + (pitman_yor.STRENGTH + pitman_yor.DISCOUNT * customers[c]) * root(w)) / (pitman_yor.STRENGTH + customers[c]))
+            want += math.log10((n * (1 - discount) + (strength + discount * customers[c]) * root(w)) / (strength + customers[c]))
         assert math.isclose(got[i].score, want, rel_tol=1e-9) and math.isclose(again[i].score, want, rel_tol=1e-9)
 
 
@@ -36,3 +45,37 @@ def test_tables_of_a_context_are_those_of_all_buckets(spark):
     df = spark.createDataFrame(rows, "doc_id long, text string")
     one, many = ({r.doc_id: r.score for r in pitman_yor.score_documents(df, parts=k).collect()} for k in (1, 12))
     assert abs(sum(many.values()) / sum(one.values()) - 1) < 0.01
+
+
+def exact_law(c, parent, elsewhere, strength, discount):
+    """Law of the tables of one dish's customers, by summing over all seatings one customer after another."""
+    ways = {1: 1.0}
+    for i in range(1, c):
+        grown = Counter()
+        for t, w in ways.items():
+            grown[t] += w * (i - discount * t)
+            grown[t + 1] += w
+        ways = grown
+    law = {t: w * math.prod((strength + discount * (elsewhere + k)) * parent for k in range(t)) for t, w in ways.items()}
+    return {t: w / sum(law.values()) for t, w in law.items()}
+
+
+@pytest.mark.parametrize("c, parent, elsewhere, strength, discount", [(2, 0.3, 2, 5, 0.3), (12, 0.03, 7, 5, 0.6), (20, 0.001, 300, 20, 0.85)])
+@pytest.mark.parametrize("exact, slack", [(24, 0.006), (1, 0.02)])
+def test_parties_are_seated_by_their_conditional_law(c, parent, elsewhere, strength, discount, exact, slack):
+    n = 60_000
+    got = pitman_yor.seat(np.full(n, c), np.full(n, parent), np.full(n, elsewhere), strength, discount, np.random.default_rng(5), exact=exact)
+    law = exact_law(c, parent, elsewhere, strength, discount)
+    shares = np.bincount(got, minlength=c + 1) / n
+    assert max(abs(shares[t] - p) for t, p in law.items()) < slack
+
+
+def test_probabilities_sum_to_one():
+    rng = np.random.default_rng(6)
+    at_root = rng.integers(1, 9, 50)
+    root = pitman_yor.root_probability(np.append(at_root, 0), at_root.sum(), 0.7, 50)
+    assert math.isclose(root.sum(), 1)
+    count = np.append(rng.integers(0, 5, 50), 0)
+    tables = np.minimum(count, rng.integers(1, 3, 51))
+    context = pitman_yor.context_probability(count, tables, count.sum(), tables.sum(), root, 12.0, 0.6)
+    assert math.isclose(context.sum(), 1)
