@@ -308,7 +308,8 @@ class _All:
     def __init__(self, state: pa.Table):
         rows = sorted(zip(*(state.column(x).to_pylist() for x in _STATE)), key=lambda r: r[1])
         self.number, _, contexts, dish, at, count, _ = next(r for r in rows if r[1] == ALL)
-        self.contexts, self.dish, self.context, self.count = unpack(contexts, _U, True), unpack(dish, np.int32, True), unpack(at, np.int32), unpack(count, np.int64)
+        self.contexts = None if contexts is None else unpack(contexts, _U, True)
+        self.dish, self.context, self.count = unpack(dish, np.int32, True), unpack(at, np.int32), unpack(count, np.int64)
         self.asked = [r for r in rows if r[1] >= 0]
 
 
@@ -409,6 +410,11 @@ def _summed(table: pa.Table) -> pa.Table:
     return _rows(out, _NEWS)
 
 
+def _steps(rows: list[np.ndarray]) -> np.ndarray:
+    """Rows that differ little, as the first and the differences of each from the one before."""
+    return np.concatenate([rows[0], *(b - a for a, b in zip(rows, rows[1:]))])
+
+
 def _replied(state: pa.Table, news: pa.Table) -> pa.Table:
     """To each part: count and tables of its pairs, then count and root customers of its words, then customers and tables of its contexts."""
     b, heard = _All(state), _told(news)
@@ -428,7 +434,7 @@ def _replied(state: pa.Table, news: pa.Table) -> pa.Table:
         theirs, c = unpack(at, np.int32, True), unpack(asked, np.int32, True)
         d = b.dish[theirs]
         d = d[_runs(d)]
-        rows.append((part, b.number, pack(np.concatenate([*[x[theirs] for x in pairs], *[x[d] for x in dishes], *[x[c] for x in contexts]]))))
+        rows.append((part, b.number, pack(np.concatenate([_steps([x[at] for x in table]) for table, at in ((pairs, theirs), (dishes, d), (contexts, c))]))))
     return _rows(rows, _REPLY)
 
 
@@ -469,6 +475,7 @@ def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     """
     spark = docs.sparkSession
     n = parts or n_parts(spark)
+    m = -(-n // 2)  # buckets of contexts; they hold far less than those of words, and messages go from each to each
 
     def send(table: pa.Table) -> pa.Table:
         p = _Part(table)
@@ -479,8 +486,8 @@ def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     state = durable(dealt_docs.groupBy("part").applyInArrow(send, _ddl(_SENT)).groupBy("bucket").applyInArrow(_merged, _ddl(_STATE)))
 
     again = durable(state.where(F.col("part") == AGAIN))
-    rest = state.where(F.col("part") != AGAIN)
-    opened = durable(state.where(F.col("part") == ALL).groupBy("bucket").applyInArrow(_opened(n), _ddl(_NEWS)))
+    rest = state.where(F.col("part") != AGAIN).withColumn("contexts", F.when(F.col("part") >= 0, F.col("contexts")))  # the names of all contexts are done with
+    opened = durable(state.where(F.col("part") == ALL).groupBy("bucket").applyInArrow(_opened(m), _ddl(_NEWS)))
     n_train, vocabulary, customers, ones, twos = _gathered(opened, 5).tolist()
     roots = [(customers, _discount(ones, twos))]
     asked = opened.where("kind IN ('base', 'mine')")
@@ -492,7 +499,7 @@ def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     strength, discount = float(STRENGTHS[i]), float(DISCOUNTS[j])
     for sweep in range(SWEEPS):
         release()
-        news = durable(again.groupBy("bucket").cogroup(heard.groupBy("bucket")).applyInArrow(_swept(sweep, vocabulary, roots[-1], strength, discount, n), _ddl(_NEWS)))
+        news = durable(again.groupBy("bucket").cogroup(heard.groupBy("bucket")).applyInArrow(_swept(sweep, vocabulary, roots[-1], strength, discount, m), _ddl(_NEWS)))
         last = sweep == SWEEPS - 1
         reports = _gathered(news, 3 * (KEPT if last else 1)).reshape(-1, 3)
         roots = [(customers + int(c), _discount(ones + int(o), twos + int(w))) for c, o, w in reports]
@@ -517,9 +524,9 @@ def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
             first = _runs(p.word[at])
             m, w = len(inverse), int(first.sum())
             pairs, words, contexts = np.split(unpack(got.pop(b), np.int64), [(1 + KEPT) * m, (1 + KEPT) * (m + w)])
-            count, *tables = pairs.reshape(-1, m)
-            dish[at], *served = words.reshape(-1, w)[:, np.cumsum(first) - 1]
-            customers, *opened = contexts.reshape(1 + KEPT, -1)[:, inverse]
+            count, *tables = np.cumsum(pairs.reshape(-1, m), axis=0)
+            dish[at], *served = np.cumsum(words.reshape(-1, w), axis=0)[:, np.cumsum(first) - 1]
+            customers, *opened = np.cumsum(contexts.reshape(1 + KEPT, -1), axis=0)[:, inverse]
             for s, (all_customers, root_discount) in enumerate(roots):
                 parent = root_probability(served[s], all_customers, root_discount, vocabulary)
                 probability[at] += context_probability(count, tables[s], customers, opened[s], parent, strength, discount)
