@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from kcds.operators.graph import h_index
+from kcds.operators.graph import h_indices
 from kcds.session import durable
 
 
@@ -56,7 +56,7 @@ def clique_core(cliques: DataFrame, method: str = "hindex") -> DataFrame:
             # smallest and second smallest value of each clique give everyone the smallest among the others
             two = valued.groupBy("cid").agg(F.slice(F.sort_array(F.collect_list(F.struct("kappa", "v"))), 1, 2).alias("two"))
             other = valued.join(two, "cid").select("v", "kappa", F.when(F.col("two")[0]["v"] == F.col("v"), F.col("two")[1]["kappa"]).otherwise(F.col("two")[0]["kappa"]).alias("low"))
-            fresh = other.groupBy("v", "kappa").agg(h_index(F.collect_list("low")).alias("h"))
+            fresh = h_indices(other, "v", "low").join(state, "v")
             merged = durable(fresh.select("v", F.least("kappa", "h").alias("kappa"), (F.col("h") < F.col("kappa")).alias("moved")))
             state = merged.select("v", "kappa")
             if merged.where("moved").isEmpty():

@@ -69,7 +69,7 @@ class Stats:
 
 
 class PushRelabel:
-    """State that survives a change of p/q: only the sink capacities differ between tests."""
+    """Tests of one network: its arcs are laid out once, and every test starts from the pre-flow of its own sink capacities."""
 
     def __init__(self, net: Network, options: FlowOptions = FlowOptions(), stats: Stats | None = None):
         self.net, self.o, self.stats = net, options, stats or Stats()
@@ -120,9 +120,11 @@ class PushRelabel:
 
     def _lowest(self, h: np.ndarray, usable: np.ndarray, order: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Per node: height of its lowest usable neighbour and the arc to it (arcs in ``order``, grouped at ``starts``)."""
-        key = np.where(usable, h, BIG) * np.int64(len(order) + 1) + np.arange(len(order))
+        top = np.int64(h.max(initial=0) + 1)  # stands for BIG, which times the number of arcs would wrap
+        key = np.where(usable, h, top) * np.int64(len(order) + 1) + np.arange(len(order))
         best = np.minimum.reduceat(key, starts)
-        return best // (len(order) + 1), order[best % (len(order) + 1)]
+        height = best // (len(order) + 1)
+        return np.where(height >= top, BIG, height), order[best % (len(order) + 1)]
 
     def _vertices(self, cap: int) -> bool:
         net = self.net

@@ -59,13 +59,24 @@ def h_index(values: Column) -> Column:
     return F.size(F.filter(F.transform(ordered, lambda x, i: x > i), lambda ok: ok)).cast("long")
 
 
+def h_indices(values: DataFrame, by: str, value: str) -> DataFrame:
+    """(by, h): the largest h such that h of a group's values are at least h.
+
+    Values are counted before they meet, and the running count goes over the distinct values of
+    a group only, so a hub's values are never gathered in one row.
+    """
+    counted = values.groupBy(by, value).agg(F.count("*").alias("n"))
+    down = Window.partitionBy(by).orderBy(F.desc(value)).rowsBetween(Window.unboundedPreceding, 0)
+    return counted.withColumn("upto", F.sum("n").over(down)).groupBy(by).agg(F.max(F.least(F.col(value), F.col("upto"))).cast("long").alias("h"))
+
+
 def kcore(edges: DataFrame, method: str = "hindex") -> DataFrame:
     """(v, core): the ordinary core value, by a fixpoint of h-indices or by peeling levels."""
     arcs = durable(both_ways(edges))
     if method == "hindex":
         state = durable(arcs.groupBy(F.col("src").alias("v")).agg(F.count("*").alias("core")))
         while True:
-            offered = arcs.join(state, F.col("dst") == F.col("v")).groupBy(F.col("src").alias("u")).agg(h_index(F.collect_list("core")).alias("h"))
+            offered = h_indices(arcs.join(state, F.col("dst") == F.col("v")).withColumnRenamed("src", "u"), "u", "core")
             merged = durable(state.join(offered, F.col("v") == F.col("u")).select("v", F.least("core", "h").alias("core"), (F.col("h") < F.col("core")).alias("moved")))
             state = merged.select("v", "core")
             if merged.where("moved").isEmpty():

@@ -170,9 +170,12 @@ def solve_serially(cliques: DataFrame, order: list[int], o: SearchOptions = Sear
 
 def best_over_components(solved: DataFrame, tie: str = "maximal") -> DataFrame:
     """(v, num, den): the densest set over all components; with ``maximal`` the union of equally dense ones."""
-    top = solved.select("num", "den").distinct().orderBy((F.col("num").cast("double") / F.col("den")).desc(), F.col("den")).limit(1000).collect()
-    if not top:
+    ratio = F.col("num").cast("double") / F.col("den").cast("double")
+    near = solved.agg(F.max(ratio)).first()[0]
+    if near is None:
         return solved.select(F.explode("members").alias("v"), "num", "den")
+    # the few distinct fractions that doubles cannot tell from the largest are compared exactly
+    top = solved.where(ratio >= near * (1 - 1e-12)).select("num", "den").distinct().collect()
     best = max(Fraction(r.num, r.den) for r in top)
     rows = solved.where((F.col("num") == best.numerator) & (F.col("den") == best.denominator))
     if tie == "any":

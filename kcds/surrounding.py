@@ -422,11 +422,21 @@ def sink_partitioned_roundtrip(spark, d):
 
 @query("recursive_components", f"WITH RECURSIVE {_E['doc_exact']}, a AS (SELECT src, dst FROM e UNION SELECT dst, src FROM e), r(v, u) AS (SELECT DISTINCT src, src FROM a UNION SELECT r.v, a.dst FROM r JOIN a ON a.src = r.u) SELECT v, min(u) AS comp FROM r GROUP BY v")
 def recursive_components(spark, d):
-    """Components of a small graph by recursive SQL, hop by hop up to the longest distance."""
+    """Components of a small graph by recursive SQL, hop by hop; hops are doubled until no edge joins two components."""
     e = durable(GRAPHS["doc_exact"](spark, d))
-    durable(both_ways(e)).createOrReplaceTempView("kcds_both")
-    hops = "WITH RECURSIVE r(v, u, n) AS (SELECT src, src, 0 FROM (SELECT DISTINCT src FROM kcds_both) UNION ALL SELECT r.v, b.dst, n + 1 FROM r JOIN kcds_both b ON b.src = r.u WHERE n < 2)"
-    return spark.sql(f"{hops} SELECT v, min(u) AS comp FROM r GROUP BY v")
+    return components_by_recursion(spark, e)
+
+
+def components_by_recursion(spark: SparkSession, edges):
+    durable(both_ways(edges)).createOrReplaceTempView("kcds_both")
+    hops = 2
+    while True:
+        walk = f"WITH RECURSIVE r(v, u, n) AS (SELECT src, src, 0 FROM (SELECT DISTINCT src FROM kcds_both) UNION ALL SELECT r.v, b.dst, n + 1 FROM r JOIN kcds_both b ON b.src = r.u WHERE n < {hops})"
+        comp = durable(spark.sql(f"{walk} SELECT v, min(u) AS comp FROM r GROUP BY v"))
+        ends = edges.join(comp.select(F.col("v").alias("src"), F.col("comp").alias("ca")), "src").join(comp.select(F.col("v").alias("dst"), F.col("comp").alias("cb")), "dst")
+        if ends.where("ca <> cb").isEmpty():
+            return comp
+        hops *= 2
 
 
 # streams
@@ -460,9 +470,11 @@ def stream_session(spark, d):
     return windows.drain(windows.session_sizes(_stream(spark, d))).groupBy("user_id").agg(F.count("*").alias("sessions"), F.sum("n").alias("events"))
 
 
-@query("stream_sliding", None)
+@query("stream_sliding", "WITH x AS (SELECT user_id, event_type, epoch_us(ts) // 300000000 AS b FROM events), y AS (SELECT b AS w, event_type, user_id FROM x UNION SELECT b - 1, event_type, user_id FROM x) SELECT w * 300 AS start_s, event_type, count(DISTINCT user_id) AS n_users FROM y GROUP BY w, event_type")
 def stream_sliding(spark, d):
-    return windows.drain(windows.windowed_members(_stream(spark, d), "600 seconds", "300 seconds")).select("start", "event_type", F.size("users").alias("n_users"))
+    """Update mode over all input: the last state of each window, closed or not."""
+    members = windows.drain(windows.windowed_members(_stream(spark, d), "600 seconds", "300 seconds"), mode="update")
+    return members.groupBy(F.unix_seconds("start").alias("start_s"), "event_type").agg(F.max(F.size("users")).cast("long").alias("n_users"))
 
 
 @query("stream_interval_join", "WITH x AS (SELECT event_type, user_id, epoch_us(ts) AS t FROM events) SELECT a.user_id AS src, b.user_id AS dst, a.event_type FROM x a JOIN x b ON a.event_type = b.event_type AND a.user_id < b.user_id AND abs(a.t - b.t) <= 60000000")
@@ -472,8 +484,13 @@ def stream_interval_join(spark, d):
 
 @query("stream_state_degree", "SELECT user_id, count(*) AS n FROM events GROUP BY user_id")
 def stream_state_degree(spark, d):
-    spark.conf.set("spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
-    return windows.drain(windows.running_degrees(_stream(spark, d)), mode="update").groupBy("user_id").agg(F.max("n").alias("n"))
+    provider = "spark.sql.streaming.stateStore.providerClass"
+    before = spark.conf.get(provider, None)
+    spark.conf.set(provider, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    try:
+        return windows.drain(windows.running_degrees(_stream(spark, d)), mode="update").groupBy("user_id").agg(F.max("n").alias("n"))
+    finally:
+        spark.conf.set(provider, before) if before else spark.conf.unset(provider)
 
 
 @query("stream_densest_foreachbatch", None)
