@@ -43,7 +43,8 @@ def star_contract(edges: DataFrame) -> DataFrame:
         if state == seen:
             break
         seen = state
-        release()
+        if parts > 1:  # a graph in one partition leaves no shuffle files behind
+            release()
     roots = pairs.groupBy("dst").agg(F.min("src").alias("comp")).select(F.col("dst").alias("v"), "comp")
     return roots.select(F.explode(F.array("v", "comp")).alias("v"), "comp").distinct()
 
