@@ -8,11 +8,16 @@ held by a third of all documents costs one entry a part.
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
+import pyarrow as pa
 import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from kcds.llm.arrow import slices
+
 _U = np.uint64
 
 
@@ -60,3 +65,40 @@ def dealt(docs: DataFrame, parts: int, id_col: str, text_col: str) -> DataFrame:
     text = F.coalesce(F.col(text_col).cast("string"), F.lit("")).cast("binary")
     doc = F.col(id_col).cast("long")
     return docs.select(F.pmod(F.xxhash64(doc), F.lit(parts)).cast("int").alias("part"), doc.alias("doc_id"), text.alias("text")).repartition(parts, "part")
+
+
+#: Bytes of text that are packed together before they are dealt.
+PACKED_BYTES = 32 << 20
+
+
+def _packed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """One compressed Arrow stream of (doc_id, text) a part and slice."""
+    options = pa.ipc.IpcWriteOptions(compression="zstd")
+    for batch in batches:
+        for piece in slices(batch, "text", PACKED_BYTES):
+            table = pa.Table.from_batches([piece]).sort_by("part")
+            part = table.column("part").to_numpy()
+            start = np.flatnonzero(np.concatenate([[True], part[1:] != part[:-1]])).tolist()
+            docs = table.select(["doc_id", "text"])
+            streams = []
+            for i, j in zip(start, [*start[1:], len(part)]):
+                sink = pa.BufferOutputStream()
+                with pa.ipc.new_stream(sink, docs.schema, options=options) as out:
+                    out.write_table(docs.slice(i, j - i))
+                streams.append(sink.getvalue().to_pybytes())
+            yield pa.RecordBatch.from_arrays([pa.array(part[start], pa.int32()), pa.array(streams, pa.binary())], names=["part", "docs"])
+
+
+def dealt_packed(docs: DataFrame, parts: int, id_col: str, text_col: str) -> DataFrame:
+    """As dealt, in rows (part, docs) of packed documents, which take about half the disk; see unpacked."""
+    text = F.coalesce(F.col(text_col).cast("string"), F.lit("")).cast("binary")
+    doc = F.col(id_col).cast("long")
+    rows = docs.select(F.pmod(F.xxhash64(doc), F.lit(parts)).cast("int").alias("part"), doc.alias("doc_id"), text.alias("text"))
+    return rows.mapInArrow(_packed, "part int, docs binary").repartition(parts, "part")
+
+
+def unpacked(table: pa.Table) -> Iterator[pa.Table]:
+    """The documents (doc_id, text) of a part's rows, a stream at a time."""
+    for stream in table.column("docs"):
+        with pa.ipc.open_stream(stream.as_buffer()) as read:
+            yield read.read_all()

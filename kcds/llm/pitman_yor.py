@@ -24,8 +24,8 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from kcds.llm.exchange import bucket_bounds, dealt, n_parts, pack, unpack
-from kcds.session import durable, release
+from kcds.llm.exchange import bucket_bounds, dealt_packed, n_parts, pack, unpack, unpacked
+from kcds.session import discard, release, stored
 
 _LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
 #: Stands for the end token, which no word contains, and for what precedes the first word.
@@ -67,15 +67,17 @@ class _Part:
     """A part's documents as (word, context) pairs, sorted by word; a context is the position of the word before in ``vocabulary``."""
 
     def __init__(self, table: pa.Table):
-        self.ids = table.column("doc_id").to_pylist()
+        self.ids = []
         ids = _Ids()
         end = ids[END]
         tokens, sizes = [], []
-        for t in table.column("text"):
-            words = words_of(t.as_py())
-            tokens.append(np.fromiter(map(ids.__getitem__, words), np.int32, len(words)))
-            tokens.append(np.array([end], np.int32))
-            sizes.append(len(words) + 1)
+        for docs in unpacked(table):
+            self.ids += docs.column("doc_id").to_pylist()
+            for t in docs.column("text"):
+                words = words_of(t.as_py())
+                tokens.append(np.fromiter(map(ids.__getitem__, words), np.int32, len(words)))
+                tokens.append(np.array([end], np.int32))
+                sizes.append(len(words) + 1)
         self.sizes = np.array(sizes, np.int64)
         hashes = _hashes(ids)
         by_hash = np.argsort(hashes)
@@ -99,12 +101,17 @@ class _Part:
         self.pair = np.empty(len(key), np.int64)
         self.pair[order] = np.cumsum(new) - 1
 
-    def messages(self, buckets: int):
-        """(bucket, slice of the pairs, distinct contexts of the slice, position of each pair's context in these)."""
+    def slices(self, buckets: int):
+        """(bucket, slice of the pairs)."""
         bounds = bucket_bounds(self.word, buckets)
         for b, (i, j) in enumerate(zip(bounds[:-1], bounds[1:])):
             if i < j:
-                yield b, slice(i, j), *np.unique(self.context[i:j], return_inverse=True)
+                yield b, slice(i, j)
+
+    def messages(self, buckets: int):
+        """(bucket, slice of the pairs, distinct contexts of the slice, position of each pair's context in these)."""
+        for b, at in self.slices(buckets):
+            yield b, at, *np.unique(self.context[at], return_inverse=True)
 
     def per_document(self, values: np.ndarray) -> np.ndarray:
         return np.add.reduceat(values, np.concatenate([[0], np.cumsum(self.sizes)[:-1]]))
@@ -251,14 +258,21 @@ def _ddl(kinds: dict) -> str:
     return ", ".join(f"{k} {({pa.int32(): 'int', pa.string(): 'string'}).get(t, 'binary')}" for k, t in kinds.items())
 
 
-#: Rows of a bucket's state: all pairs, and those that are seated again.
-ALL, AGAIN = -1, -2
+#: Rows of a bucket's state: all pairs, those that are seated again, and what part p asks of the bucket of contexts with the same number, as ASK - p.
+ALL, AGAIN, ASK = -1, -2, -3
 
 
 def _merged(table: pa.Table) -> pa.Table:
-    """A bucket's distinct pairs with their counts, those to be seated again, and which pairs and contexts each part asked for."""
-    columns = (table.column(x).to_pylist() for x in ("part", "keys", "contexts", "at", "counts"))
-    sent = [(part, unpack(a, _U, True), unpack(b, _U, True), unpack(c, np.int32), unpack(d, np.int64)) for part, a, b, c, d in zip(*columns)]
+    """A bucket's distinct pairs with their counts, those to be seated again, and which pairs each part asked for; questions about contexts pass through."""
+    bucket = table.column("bucket")[0].as_py()
+    rows, sent = [], []
+    for part, a, b, c, d in zip(*(table.column(x).to_pylist() for x in ("part", "keys", "contexts", "at", "counts"))):
+        if b is None:
+            rows.append((bucket, ASK - part, a, None, None, None, None))
+        else:
+            sent.append((part, unpack(a, _U, True), unpack(b, _U, True), unpack(c, np.int32), unpack(d, np.int64)))
+    if not sent:
+        return _rows(rows, _STATE)
     contexts = np.unique(np.concatenate([x[2] for x in sent]))
     asked = [np.searchsorted(contexts, x[2]).astype(np.int32) for x in sent]
     word, context = np.concatenate([x[1] for x in sent]), np.concatenate([a[x[3]] for a, x in zip(asked, sent)])
@@ -271,15 +285,14 @@ def _merged(table: pa.Table) -> pa.Table:
     dish = (np.cumsum(_runs(w[start])) - 1).astype(np.int32)
     count = np.add.reduceat(np.concatenate([x[4] for x in sent])[order], start)
     c = c[start]
-    bucket = table.column("bucket")[0].as_py()
-    rows = [(bucket, ALL, pack(contexts, True), pack(dish, True), pack(c), pack(count), None)]
+    rows.append((bucket, ALL, pack(contexts, True), pack(dish, True), pack(c), pack(count), None))
     again = np.flatnonzero(count > 1)
     mine, at = np.unique(c[again], return_inverse=True)
     dishes, dish_at = np.unique(dish[again], return_inverse=True)
     first = np.bincount(dish, weights=count > 0).astype(np.int64)
     rows.append((bucket, AGAIN, pack(contexts[mine], True), pack(dish_at.astype(np.int32)), pack(at.astype(np.int32)), pack(count[again]), pack(first[dishes])))
-    for x, a, mine in zip(sent, asked, np.split(pair, np.cumsum([len(x[1]) for x in sent])[:-1])):
-        rows.append((bucket, x[0], pack(a, True), None, pack(mine, True), None, None))
+    for x, mine in zip(sent, np.split(pair, np.cumsum([len(x[1]) for x in sent])[:-1])):
+        rows.append((bucket, x[0], None, None, pack(mine, True), None, None))
     return _rows(rows, _STATE)
 
 
@@ -302,29 +315,19 @@ def _to_contexts(kind: str, bucket: int, keys: np.ndarray, sums: np.ndarray, buc
     return [(kind, b, bucket, pack(keys[i:j], True), pack(np.ascontiguousarray(sums[:, i:j]).reshape(-1))) for b, (i, j) in enumerate(zip(bounds[:-1], bounds[1:])) if i < j]
 
 
-class _All:
-    """All pairs of a bucket and what its parts asked for."""
-
-    def __init__(self, state: pa.Table):
-        rows = sorted(zip(*(state.column(x).to_pylist() for x in _STATE)), key=lambda r: r[1])
-        self.number, _, contexts, dish, at, count, _ = next(r for r in rows if r[1] == ALL)
-        self.contexts = None if contexts is None else unpack(contexts, _U, True)
-        self.dish, self.context, self.count = unpack(dish, np.int32, True), unpack(at, np.int32), unpack(count, np.int64)
-        self.asked = [r for r in rows if r[1] >= 0]
-
-
 def _opened(buckets: int):
     """What holds before the first sweep: customers and distinct words of all contexts, and of the root and the pairs what the discounts need."""
 
     def run(state: pa.Table) -> pa.Table:
-        b = _All(state)
-        sums = np.stack([np.bincount(b.context, weights=x, minlength=len(b.contexts)) for x in (b.count, b.count > 0, b.count == 1)]).astype(np.int64)
-        rows = _to_contexts("base", b.number, b.contexts, sums, buckets)
-        first = np.bincount(b.dish, weights=b.count > 0)
-        again = np.unique(b.context[b.count > 1])
-        rows += _to_contexts("mine", b.number, b.contexts[again], np.zeros((1, len(again)), np.int64), buckets)
-        root = [b.count.sum(), (first > 0).sum(), first.sum(), (first == 1).sum(), (first == 2).sum()]
-        return _rows([*rows, ("root", -1, b.number, None, pack(np.array(root, np.int64)))], _NEWS)
+        number, _, contexts, dish, at, count, _ = next(zip(*(state.column(x).to_pylist() for x in _STATE)))
+        contexts, dish, at, count = unpack(contexts, _U, True), unpack(dish, np.int32, True), unpack(at, np.int32), unpack(count, np.int64)
+        sums = np.stack([np.bincount(at, weights=x, minlength=len(contexts)) for x in (count, count > 0, count == 1)]).astype(np.int64)
+        rows = _to_contexts("base", number, contexts, sums, buckets)
+        first = np.bincount(dish, weights=count > 0)
+        again = np.unique(at[count > 1])
+        rows += _to_contexts("mine", number, contexts[again], np.zeros((1, len(again)), np.int64), buckets)
+        root = [count.sum(), (first > 0).sum(), first.sum(), (first == 1).sum(), (first == 2).sum()]
+        return _rows([*rows, ("root", -1, number, None, pack(np.array(root, np.int64)))], _NEWS)
 
     return run
 
@@ -381,61 +384,76 @@ def _swept(sweep: int, vocabulary: int, root: tuple, strength: float, discount:
     return run
 
 
+def _by_context(rows: list[tuple], kind: str) -> tuple[np.ndarray, np.ndarray]:
+    """The distinct contexts that rows of a kind tell of, and the sums of what they tell, a row a figure."""
+    told = [(unpack(r[3], _U, True), unpack(r[4], np.int64)) for r in rows if r[0] == kind]
+    known, inverse = np.unique(np.concatenate([k for k, _ in told]), return_inverse=True)
+    values = np.concatenate([v.reshape(-1, len(k)) for k, v in told], axis=1)
+    return known, np.stack([np.bincount(inverse, weights=v) for v in values]).astype(np.int64)
+
+
+def _looked_up(asked: np.ndarray, known: np.ndarray, sums: np.ndarray) -> np.ndarray:
+    """The sums of the contexts asked for; 0 for those nobody told of."""
+    at = np.minimum(np.searchsorted(known, asked), len(known) - 1)
+    return np.where(known[at] == asked, sums[:, at], 0)
+
+
 def _summed(table: pa.Table) -> pa.Table:
-    """Sums by context over the messages of all buckets, returned to each for the keys it asks with.
+    """Sums by context over the messages of all buckets, returned to each for the keys it asks with: ``mine`` for the sums of ``base``, ``more`` for its own.
 
-    ``mine`` asks for the sums of ``base`` and ``more`` for its own; where ``all`` stands, it alone asks, for both.
+    The sums of ``base`` are also kept as they are, as ``total``.
     """
     rows = list(zip(*(table.column(x).to_pylist() for x in ("kind", "to", "bucket", "keys", "payload"))))
     out = []
-    everything = any(r[0] == "all" for r in rows)
     for kind, asker in (("base", "mine"), ("more", "more")):
-        keys, values = [], []
-        for r in rows:
-            if r[0] == kind or r[0] == "all" and kind == "base":
-                keys.append(unpack(r[3], _U, True))
-                values.append(unpack(r[4], np.int64).reshape(-1, len(keys[-1])))
-        asking = [r for r in rows if r[0] == ("all" if everything else asker)]
-        if not keys:
+        if not any(r[0] == kind for r in rows):
             continue
-        known, inverse = np.unique(np.concatenate(keys), return_inverse=True)
-        sums = np.stack([np.bincount(inverse, weights=v) for v in np.concatenate(values, axis=1)]).astype(np.int64)
-        if kind == "base" and not everything:
+        known, sums = _by_context(rows, kind)
+        if kind == "base":
             out.append(("fit", -1, None, None, pack(left_out_contexts(*sums).reshape(-1))))
-        sums = np.concatenate([sums, np.zeros((len(sums), 1), np.int64)], axis=1)  # the last column is for contexts nobody told of
-        for r in asking:
-            asked = unpack(r[3], _U, True)
-            at = np.minimum(np.searchsorted(known, asked), len(known) - 1)
-            out.append((kind, r[1], r[2], None, pack(sums[:, np.where(known[at] == asked, at, len(known))].reshape(-1))))
+            out.append(("total", rows[0][1], None, pack(known, True), pack(sums.reshape(-1))))
+        for r in rows:
+            if r[0] == asker:
+                out.append((kind, r[1], r[2], None, pack(_looked_up(unpack(r[3], _U, True), known, sums).reshape(-1))))
     return _rows(out, _NEWS)
 
 
-def _steps(rows: list[np.ndarray]) -> np.ndarray:
+def _answered(table: pa.Table) -> pa.Table:
+    """To each part that asks a bucket of contexts: customers of its contexts and their tables after each sweep kept; the bucket is given as -1 - its number."""
+    rows = list(zip(*(table.column(x).to_pylist() for x in ("kind", "to", "bucket", "keys", "payload"))))
+    known, (customers, opened, _) = _by_context(rows, "total")
+    figures = np.stack([customers, *[opened] * KEPT])
+    if any(r[0] == "more" for r in rows):
+        moved, extra = _by_context(rows, "more")
+        figures[1:] += _looked_up(known, moved, extra)
+    return _rows([(r[2], -1 - r[1], pack(_steps(_looked_up(unpack(r[3], _U, True), known, figures)))) for r in rows if r[0] == "ask"], _REPLY)
+
+
+def _steps(rows) -> np.ndarray:
     """Rows that differ little, as the first and the differences of each from the one before."""
     return np.concatenate([rows[0], *(b - a for a, b in zip(rows, rows[1:]))])
 
 
 def _replied(state: pa.Table, news: pa.Table) -> pa.Table:
-    """To each part: count and tables of its pairs, then count and root customers of its words, then customers and tables of its contexts."""
-    b, heard = _All(state), _told(news)
-    again = np.flatnonzero(b.count > 1)
-    kept = unpack(heard["tables"][0], np.int64).reshape(KEPT, -1)
-    customers, opened, _ = _sums(heard, "base", 3)
-    pairs, dishes, contexts = [b.count], [np.bincount(b.dish, weights=b.count).astype(np.int64)], [customers]
-    more = _sums(heard, "more", KEPT)
-    for t, extra in zip(kept, more if more.size else np.zeros((KEPT, 1), np.int64)):
-        tables = np.minimum(b.count, 1)
+    """To each part: count and tables of its pairs, then count and root customers of its words."""
+    rows = list(zip(*(state.column(x).to_pylist() for x in ("bucket", "part", "dish", "at", "counts"))))
+    number, _, dish, _, count = next(r for r in rows if r[1] == ALL)
+    dish, count = unpack(dish, np.int32, True), unpack(count, np.int64)
+    again = np.flatnonzero(count > 1)
+    pairs, dishes = [count], [np.bincount(dish, weights=count).astype(np.int64)]
+    for t in unpack(news.column("payload")[0].as_py(), np.int64).reshape(KEPT, -1):
+        tables = np.minimum(count, 1)
         tables[again] = t
         pairs.append(tables)
-        dishes.append(np.bincount(b.dish, weights=tables).astype(np.int64))
-        contexts.append(opened + extra)
-    rows = []
-    for _, part, asked, _, at, _, _ in b.asked:
-        theirs, c = unpack(at, np.int32, True), unpack(asked, np.int32, True)
-        d = b.dish[theirs]
-        d = d[_runs(d)]
-        rows.append((part, b.number, pack(np.concatenate([_steps([x[at] for x in table]) for table, at in ((pairs, theirs), (dishes, d), (contexts, c))]))))
-    return _rows(rows, _REPLY)
+        dishes.append(np.bincount(dish, weights=tables).astype(np.int64))
+    out = []
+    for _, part, _, at, _ in rows:
+        if part >= 0:
+            theirs = unpack(at, np.int32, True)
+            d = dish[theirs]
+            d = d[_runs(d)]
+            out.append((part, number, pack(np.concatenate([_steps([x[at] for x in table]) for table, at in ((pairs, theirs), (dishes, d))]))))
+    return _rows(out, _REPLY)
 
 
 def _total(batches):
@@ -480,33 +498,41 @@ def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     def send(table: pa.Table) -> pa.Table:
         p = _Part(table)
         part = table.column("part")[0].as_py()
-        return _rows([(part, b, pack(p.word[at], True), pack(p.vocabulary[used], True), pack(inverse.astype(np.int32)), pack(p.count[at])) for b, at, used, inverse in p.messages(n)], _SENT)
-
-    dealt_docs = dealt(docs, n, id_col, text_col)
-    state = durable(dealt_docs.groupBy("part").applyInArrow(send, _ddl(_SENT)).groupBy("bucket").applyInArrow(_merged, _ddl(_STATE)))
+        rows = [(part, b, pack(p.word[at], True), pack(p.vocabulary[used], True), pack(inverse.astype(np.int32)), pack(p.count[at])) for b, at, used, inverse in p.messages(n)]
+        bounds = bucket_bounds(p.vocabulary, m)  # every word precedes another or the end
+        return _rows([*rows, *[(part, b, pack(p.vocabulary[i:j], True), None, None, None) for b, (i, j) in enumerate(zip(bounds[:-1], bounds[1:])) if i < j]], _SENT)
 
-    again = durable(state.where(F.col("part") == AGAIN))
-    rest = state.where(F.col("part") != AGAIN).withColumn("contexts", F.when(F.col("part") >= 0, F.col("contexts")))  # the names of all contexts are done with
-    opened = durable(state.where(F.col("part") == ALL).groupBy("bucket").applyInArrow(_opened(m), _ddl(_NEWS)))
+    dealt_docs = dealt_packed(docs, n, id_col, text_col)
+    # what later steps read is written in the shared folder and deleted once nothing reads it any more
+    state, state_at = stored(dealt_docs.groupBy("part").applyInArrow(send, _ddl(_SENT)).groupBy("bucket").applyInArrow(_merged, _ddl(_STATE)), "seats")
+    release()
+    again, again_at = stored(state.where(F.col("part") == AGAIN), "seats")
+    opened, opened_at = stored(state.where(F.col("part") == ALL).groupBy("bucket").applyInArrow(_opened(m), _ddl(_NEWS)), "seats")
+    # names of contexts serve the questions only from here on, and pairs no longer need theirs
+    rest = state.where(F.col("part") != AGAIN).withColumn("contexts", F.when(F.col("part") <= ASK, F.col("contexts"))).withColumn("at", F.when(F.col("part") >= 0, F.col("at")))
+    rest, _ = stored(rest, "seats")
+    discard(spark, state_at)
     n_train, vocabulary, customers, ones, twos = _gathered(opened, 5).tolist()
     roots = [(customers, _discount(ones, twos))]
-    asked = opened.where("kind IN ('base', 'mine')")
-    heard = durable(asked.groupBy("to").applyInArrow(_summed, _ddl(_NEWS)))
+    heard, heard_at = stored(opened.where("kind IN ('base', 'mine')").groupBy("to").applyInArrow(_summed, _ddl(_NEWS)), "seats")
+    discard(spark, opened_at)
     grid = len(STRENGTHS) * len(DISCOUNTS)
-    by_context, heard = _gathered(heard, grid, "fit"), heard.where("kind <> 'fit'")
+    by_context, totals = _gathered(heard, grid, "fit"), stored(heard.where("kind = 'total'"), "seats")[0]
+    heard = heard.where("kind = 'base'")
     by_pair = _gathered(again.groupBy("bucket").cogroup(heard.groupBy("bucket")).applyInArrow(_weighed(vocabulary, roots[0]), _ddl(_NEWS)), grid, "fit")
     i, j = np.unravel_index(np.argmax(by_context + by_pair), (len(STRENGTHS), len(DISCOUNTS)))
     strength, discount = float(STRENGTHS[i]), float(DISCOUNTS[j])
     for sweep in range(SWEEPS):
         release()
-        news = durable(again.groupBy("bucket").cogroup(heard.groupBy("bucket")).applyInArrow(_swept(sweep, vocabulary, roots[-1], strength, discount, m), _ddl(_NEWS)))
+        news, news_at = stored(again.groupBy("bucket").cogroup(heard.groupBy("bucket")).applyInArrow(_swept(sweep, vocabulary, roots[-1], strength, discount, m), _ddl(_NEWS)), "seats")
+        discard(spark, heard_at)
         last = sweep == SWEEPS - 1
         reports = _gathered(news, 3 * (KEPT if last else 1)).reshape(-1, 3)
         roots = [(customers + int(c), _discount(ones + int(o), twos + int(w))) for c, o, w in reports]
-        told = news.where("kind = 'more'")
-        told = told.union(opened.where("kind = 'base'").withColumn("kind", F.lit("all"))) if last else told
-        heard = durable(news.where("kind IN ('tables', 'fixed')").union(told.groupBy("to").applyInArrow(_summed, _ddl(_NEWS))))
-    del opened, asked, news, told
+        if not last:
+            heard, heard_at = stored(news.where("kind IN ('tables', 'fixed')").union(news.where("kind = 'more'").groupBy("to").applyInArrow(_summed, _ddl(_NEWS))), "seats")
+            discard(spark, news_at)
+    discard(spark, again_at)
     release()
     # a few numbers of the root, however large the corpus
     model = (n_train, vocabulary, strength, discount, roots)
@@ -518,15 +544,17 @@ def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
             return pa.Table.from_arrays([pa.array([], t) for t in kinds], names=names)
         p = _Part(table)
         n_train, vocabulary, strength, discount, roots = model
+        bounds = bucket_bounds(p.vocabulary, m)
         got = dict(zip(replies.column("bucket").to_pylist(), replies.column("payload").to_pylist()))
+        contexts = np.concatenate([np.cumsum(unpack(got.pop(-1 - b), np.int64).reshape(1 + KEPT, -1), axis=0) for b in range(m) if bounds[b] < bounds[b + 1]], axis=1)
         probability, dish = np.zeros(len(p.word)), np.zeros(len(p.word), np.int64)
-        for b, at, used, inverse in p.messages(n):
+        for b, at in p.slices(n):
             first = _runs(p.word[at])
-            m, w = len(inverse), int(first.sum())
-            pairs, words, contexts = np.split(unpack(got.pop(b), np.int64), [(1 + KEPT) * m, (1 + KEPT) * (m + w)])
-            count, *tables = np.cumsum(pairs.reshape(-1, m), axis=0)
+            size, w = len(p.word[at]), int(first.sum())
+            pairs, words = np.split(unpack(got.pop(b), np.int64), [(1 + KEPT) * size])
+            count, *tables = np.cumsum(pairs.reshape(-1, size), axis=0)
             dish[at], *served = np.cumsum(words.reshape(-1, w), axis=0)[:, np.cumsum(first) - 1]
-            customers, *opened = np.cumsum(contexts.reshape(1 + KEPT, -1), axis=0)[:, inverse]
+            customers, *opened = contexts[:, p.context[at]]
             for s, (all_customers, root_discount) in enumerate(roots):
                 parent = root_probability(served[s], all_customers, root_discount, vocabulary)
                 probability[at] += context_probability(count, tables[s], customers, opened[s], parent, strength, discount)
@@ -536,7 +564,9 @@ def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         values = [p.ids, [held_out(i) for i in p.ids], p.sizes, known, np.full(len(p.ids), n_train), plain, score]
         return pa.Table.from_arrays([pa.array(v, t) for v, t in zip(values, kinds)], names=names)
 
-    replies = rest.groupBy("bucket").cogroup(heard.groupBy("bucket")).applyInArrow(_replied, _ddl(_REPLY))
+    asks = rest.where(F.col("part") <= ASK).select(F.lit("ask").alias("kind"), F.col("bucket").alias("to"), (ASK - F.col("part")).alias("bucket"), F.col("contexts").alias("keys"), F.lit(None).cast("binary").alias("payload"))
+    answers = asks.union(totals).union(news.where("kind = 'more'")).groupBy("to").applyInArrow(_answered, _ddl(_REPLY))
+    replies = rest.where(F.col("part") >= ALL).groupBy("bucket").cogroup(news.where("kind = 'tables'").groupBy("bucket")).applyInArrow(_replied, _ddl(_REPLY)).union(answers)
     return dealt_docs.groupBy("part").cogroup(replies.groupBy("part")).applyInArrow(
         finish, "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
     )
