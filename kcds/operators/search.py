@@ -85,6 +85,8 @@ def solve_component(members: np.ndarray, n: int, o: SearchOptions, floor: Fracti
     kappa = local_core_values(members, n)
     low, best = _start(net, o, kappa)
     table = B.upper_bounds(n, net.t, net.k, int(kappa.max()), int(net.degree.max()), int((net.degree.astype(object) ** 2).sum()))
+    if floor is not None and B.upper(table, "sound") < floor:  # decided without a flow
+        return low, best, stats, "SKIPPED"
     test = _Tester(net, o, stats)
     tight = None
     if o.ub == "certified":

@@ -65,6 +65,7 @@ def reduce_graph(edges: DataFrame, k: int, o: Options, counts: dict[str, int] |
     kappa = core.clique_core(found, o.core)
     counts["vertices_in_cliques"] = kappa.count()
     top = core.densest_core(found, kappa).first()
+    counts["core_cliques"], counts["core_size"] = top.n_cliques, top.size
     keep = durable(core.prune_vertices(kappa, top.n_cliques, top.size))
     counts["vertices_kept"] = keep.count()
     if counts["vertices_kept"] < counts["vertices_in_cliques"]:
@@ -108,15 +109,17 @@ def densest(edges: DataFrame, k: int, options: Options = Options()) -> Result:
     counts["n_components"] = sizes.count()
     clock.lap("divide")
     largest = sizes.agg(F.max("t")).first()[0]
+    # the densest core is a witness: a component whose bound is below it is skipped; a tie must stay for the maximal answer
+    floor = Fraction(counts["core_cliques"], counts["core_size"]) if "core_size" in counts and options.search.tie == "maximal" else None
     if options.schedule == "serial":
         order = [r.comp for r in sizes.orderBy(F.desc("t"), "comp").collect()]
         solved = durable(solve_serially(placed, order, options.search))
     elif choose_tier(largest * k, options) == "local":
-        solved = durable(solve_components(placed, options.search))
+        solved = durable(solve_components(placed, options.search, floor))
     else:
         giant = sizes.where(F.lit(options.tier == "bsp") | (F.col("t") * k > _limit(options)))
         small = placed.join(giant, "comp", "left_anti")
-        solved = durable(solve_components(small, options.search))
+        solved = durable(solve_components(small, options.search, floor))
         for r in giant.collect():  # as many as exceed one task's memory
             solved = solved.union(solve_giant(placed.where(F.col("comp") == r.comp), k))
         solved = durable(solved)

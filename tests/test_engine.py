@@ -125,3 +125,12 @@ def test_expansion_has_no_cartesian_product(edges):
     e = edges(TOY15)
     plan = cliques.count_cliques(e, 4, "degree")._jdf.queryExecution().toString()
     assert "CartesianProduct" not in plan and "Python" not in plan
+
+
+def test_weak_components_are_skipped_without_a_flow(edges):
+    k5 = " ".join(f"{a}-{b}" for a, b in combinations(range(5), 2))
+    k4 = " ".join(f"{a}-{b}" for a, b in combinations(range(10, 14), 2))
+    value, chosen, r = answer(edges(f"{k5} {k4}"), 3)
+    assert value == 2 and chosen == set(range(5))
+    status = {min(x.members): (x.status, x.flows) for x in r.solved.collect()}
+    assert status[0][0] == "OPTIMAL" and status[10] == ("SKIPPED", 0)
