@@ -31,6 +31,7 @@ class FlowOptions:
     relabel_every: int = 0  # half-rounds between global relabels; 0: twice the vertices
     scan: str = "vertex"  # vertex: only active nodes look at their arcs | edge: every arc is looked at
     verdict: str = "value"  # value: compare the flow with what was sent | cut: look for a source side
+    warm: bool = True  # the next test starts from what the last one lent, rescaled to its denominator
 
 
 @dataclass
@@ -69,24 +70,35 @@ class Stats:
 
 
 class PushRelabel:
-    """Tests of one network: its arcs are laid out once, and every test starts from the pre-flow of its own sink capacities."""
+    """Tests of one network: its arcs are laid out once and keep what they carry, so a test only changes the sink capacities.
+
+    What a vertex lent is rescaled from the last denominator to the new one and rounded up: no arc then
+    carries more than its capacity, no clique passes on more than it got, and no vertex lends more than it
+    has, whether the density tested rises or falls.
+    """
 
     def __init__(self, net: Network, options: FlowOptions = FlowOptions(), stats: Stats | None = None):
         self.net, self.o, self.stats = net, options, stats or Stats()
         self.x = np.zeros(net.k * net.t, np.int64)
+        self.q = 1
 
     def solve(self, p: int, q: int) -> np.ndarray | None:
         """A boolean vertex set denser than p/q (the largest minimum-cut side), or None."""
         net, st = self.net, self.stats
         st.flows += 1
+        if self.o.warm:
+            self.x = -(-self.x * q // self.q)
+        else:
+            self.x[:] = 0
         self.p, self.q = p, q
-        self.x[:] = 0
         room = np.full(net.n, net.k * p, np.int64)
-        excess = net.degree * q
+        lent = np.zeros(net.n, np.int64)
+        np.add.at(lent, net.arc_v, self.x)
+        excess = net.degree * q - lent
         drained = np.minimum(excess, room)  # two-stage pre-flow: fill, then drain at once
         room -= drained
         excess -= drained
-        self.room, self.ev, self.ec = room, excess, np.zeros(net.t, np.int64)
+        self.room, self.ev, self.ec = room, excess, self.x.reshape(net.t, net.k).sum(axis=1)
         self.hv = np.where(room > 0, 1, 1).astype(np.int64)
         self.hc = np.full(net.t, 2, np.int64)
         cap = 2 * net.n if self.o.height_cap == "tight" else net.n + net.t + 2

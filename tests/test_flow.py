@@ -95,3 +95,30 @@ def test_larger_random_components_agree():
     ids, at = small.positions(small.cliques(edges, 3))
     answers = {solve_component(at, len(ids), o)[0] for o in (SearchOptions(), SearchOptions(flow="augmenting"), SearchOptions(search="bisect"))}
     assert len(answers) == 1
+
+
+@pytest.mark.parametrize("search", ["newton", "bisect"])
+def test_warm_and_cold_starts_agree(search):
+    rng, rounds = random.Random(11), {True: 0, False: 0}
+    for _ in range(40):
+        n = rng.randint(5, 8)
+        found = small.cliques([p for p in combinations(range(n), 2) if rng.random() < 0.6], 3)
+        if not found:
+            continue
+        ids, at = small.positions(found)
+        value, union = small.densest(found)
+        for warm in (True, False):
+            got, chosen, work, _ = solve_component(at, len(ids), SearchOptions(search=search, flow_options=FlowOptions(warm=warm)))
+            rounds[warm] += work.rounds
+            assert got == value and {ids[i] for i in np.flatnonzero(chosen)} == union
+    assert rounds[True] <= rounds[False]
+
+
+def test_a_warm_start_is_a_valid_pre_flow_in_both_directions():
+    ids, at = small.positions(small.cliques(list(combinations(range(5), 2)) + [(4, 5), (3, 5), (5, 6), (4, 6)], 3))
+    state = PushRelabel(Network(at, len(ids)))
+    for p, q in ((1, 3), (7, 4), (2, 1), (13, 7), (3, 1), (1, 2)):
+        warm = state.solve(p, q)
+        cold = PushRelabel(Network(at, len(ids)), FlowOptions(warm=False)).solve(p, q)
+        assert (warm is None) == (cold is None) and (warm is None or (warm == cold).all())
+        assert (state.x <= q).all() and (state.ec >= 0).all() and (state.ev >= 0).all() and (state.room >= 0).all()
