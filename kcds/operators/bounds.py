@@ -45,6 +45,14 @@ def component_stats(cliques: DataFrame, kappa: DataFrame, comp: DataFrame, k: in
     return per.select("comp", F.lit(k).alias("k"), "n", (F.col("kt") / k).cast("long").alias("t"), "kappa_max", "d_max", "sum_d2")
 
 
+def global_stats(stats: DataFrame) -> DataFrame:
+    """The component table as one row for the whole graph (comp -1): the scope in which no component is told apart."""
+    whole = stats.groupBy(F.lit(-1).cast("long").alias("comp"), "k").agg(
+        F.sum("n").alias("n"), F.sum("t").alias("t"), F.max("kappa_max").alias("kappa_max"), F.max("d_max").alias("d_max"), F.sum("sum_d2").cast("decimal(38,0)").alias("sum_d2")
+    )
+    return whole.select("comp", "k", "n", "t", "kappa_max", "d_max", "sum_d2")
+
+
 def fewest_vertices(t: int, k: int) -> int:
     """The smallest x with C(x, k) >= t, by bisection."""
     low, high = k, k
@@ -119,6 +127,11 @@ def dominance(stats: DataFrame) -> DataFrame:
     return stats.select("comp", below.alias("moment_below_ratio"), (F.col("d_max") < F.col("k") * F.col("kappa_max")).alias("moment_below_maxcore"))
 
 
-def asymptotic(t: int, k: int) -> float:
-    """The order of growth of the combinatorial bound, t^((k-1)/k)."""
-    return float(t) ** ((k - 1) / k)
+def scaling(stats: DataFrame) -> DataFrame:
+    """(comp, t, growth, share): the order of growth of the combinatorial bound, t^((k-1)/k), and the bound's share of it.
+
+    The share tends to 1 / (k!)^(1/k) as t grows.
+    """
+    closed = F.udf(lambda t, k: float(Fraction(comb(x := fewest_vertices(t, k), k), x)), "double", useArrow=True)
+    growth = F.pow(F.col("t").cast("double"), (F.col("k") - 1) / F.col("k"))
+    return stats.select("comp", "t", growth.alias("growth"), (closed("t", "k") / growth).alias("share"))

@@ -131,6 +131,23 @@ def count_cliques(edges: DataFrame, k: int, order: str = "core") -> DataFrame:
     return partials.agg(F.coalesce(F.sum(F.size("cand").cast("long")), F.lit(0)).alias("n_cliques"))
 
 
+def level_rows(edges: DataFrame, k: int, order: str = "core") -> DataFrame:
+    """(level, n_rows): partial cliques with so many members that enumeration by expansion carries on."""
+    if k < 3:
+        raise ValueError("levels exist from k = 3 on")
+    arcs = edges.select(F.col("src").alias("u"), F.col("dst").alias("v"))
+    arcs = arcs.union(arcs.select(F.col("v").alias("u"), F.col("u").alias("v"))) if order == "none" else graph.orient(edges, order)
+    outs = durable(graph.out_adjacency(arcs))
+    partials = _seed(outs, k)
+    out = None
+    for level in range(1, k):
+        if level > 1:
+            partials = durable(_expand_level(partials, outs, k - level))
+        row = partials.agg(F.lit(level).cast("long").alias("level"), F.count("*").alias("n_rows"))
+        out = row if out is None else out.union(row)
+    return out
+
+
 def degree_only(edges: DataFrame, k: int, order: str = "core") -> DataFrame:
     """(v, cdeg) without writing cliques: earlier members get the number of completions, each candidate one."""
     if k == 2:

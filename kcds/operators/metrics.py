@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
+import time
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from kcds.operators import cliques, core
+from kcds.session import durable
 
 
 def footprint(n: int, t: int, k: int) -> dict[str, int]:
@@ -63,3 +66,36 @@ def search_trace(edges: DataFrame, k: int, variants: dict[str, object]) -> DataF
         row = row.select(F.lit(name).alias("variant"), "best.num", "best.den", "flows", "rounds", "pushes", "relabels", "seconds")
         out = row if out is None else out.union(row)
     return out
+
+
+def enumeration_trace(edges: DataFrame, k: int, variants: dict[str, dict]) -> DataFrame:
+    """(variant, n_cliques, n_rows, seconds): cliques, partial cliques carried between levels, and time until the cliques are written.
+
+    ``variants`` maps a name to arguments of cliques.enumerate_cliques; n_rows is null where a method has no levels.
+    """
+    out = None
+    for name, how in variants.items():
+        began = time.monotonic()
+        n = durable(cliques.enumerate_cliques(edges, k, **how)).count()
+        seconds = round(time.monotonic() - began, 3)
+        levels = how.get("method", "expand") == "expand"
+        rows = cliques.level_rows(edges, k, how.get("order", "core")).agg(F.sum("n_rows")).first()[0] if levels else None
+        row = edges.sparkSession.createDataFrame([(name, n, rows, seconds)], "variant string, n_cliques long, n_rows long, seconds double")
+        out = row if out is None else out.union(row)
+    return out
+
+
+def overall(runs: dict[str, object]) -> DataFrame:
+    """(system, k, status, num, den, size, seconds, speedup): the results of several systems side by side, the first one as the measure of speed.
+
+    ``runs`` maps a name to a function without arguments that gives a pipeline.Result.
+    """
+    out, first = None, None
+    for name, run in runs.items():
+        began = time.monotonic()
+        r = run()
+        seconds = time.monotonic() - began
+        first = first or seconds
+        row = r.summary().select(F.lit(name).alias("system"), "k", "status", "num", "den", "size", F.lit(round(seconds, 3)).alias("seconds"), F.lit(round(first / seconds, 3)).alias("speedup"))
+        out = row if out is None else out.union(row)
+    return out

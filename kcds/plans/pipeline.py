@@ -76,15 +76,21 @@ def reduce_graph(edges: DataFrame, k: int, o: Options, counts: dict[str, int] |
     return found, kappa
 
 
-def divide(found: DataFrame, o: Options) -> DataFrame:
-    """Cliques with their component; without division all of them are one."""
+def divide(found: DataFrame, o: Options, edges: DataFrame | None = None) -> DataFrame:
+    """Cliques with their component; without division all of them are one.
+
+    With ``edge_prune`` components hang together by edges that lie in a clique; without it, and with
+    ``edges`` given, by every edge between vertices of the cliques, so components are fewer and larger.
+    """
     if not o.divide:
         return found.withColumn("comp", F.lit(0).cast("long"))
-    if o.components == "cliques":
+    unpruned = not o.edge_prune and edges is not None
+    if o.components == "cliques" and not unpruned:
         comp = components.of_cliques(found)
     else:
-        pairs = core.clique_pairs(found)
-        comp = {"lp": components.label_propagation, "star": components.star_contract, "bfs": components.bfs}[o.components](pairs)
+        kept = found.select(F.explode("members").alias("v")).distinct()
+        pairs = durable(graph.induced(edges, kept)) if unpruned else core.clique_pairs(found)
+        comp = {"cliques": components.star_contract, "lp": components.label_propagation, "star": components.star_contract, "bfs": components.bfs}[o.components](pairs)
     return durable(components.assign_cliques(found, comp))
 
 
@@ -104,7 +110,7 @@ def densest(edges: DataFrame, k: int, options: Options = Options()) -> Result:
     if not counts["n_cliques"]:
         none = spark.createDataFrame([], "v long, num long, den long")
         return Result(k, "NO_CLIQUE", none, spark.createDataFrame([], schema.SOLVED), 0, 1, counts, seconds)
-    placed = divide(found, options)
+    placed = divide(found, options, edges)
     sizes = durable(placed.groupBy("comp").agg(F.count("*").alias("t")))
     counts["n_components"] = sizes.count()
     clock.lap("divide")

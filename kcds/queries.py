@@ -209,6 +209,31 @@ def factorial(k: int) -> int:
 
 for g, k in (("events_300s", 3), ("emb_30", 3), ("supp_30", 4), ("part_co2", 3)):
     add(f"bounds{k}_{g}", listed(g, k, lambda c, k=k: bounds_wide(c, k)), bounds_sql(g, k))
+
+
+def stats_of(c: DataFrame, k: int) -> DataFrame:
+    return pipeline.component_stats(c, core.clique_core(c), k)
+
+
+def whole_bounds(c: DataFrame, k: int) -> DataFrame:
+    """The bounds of bounds_wide for the graph as one, whatever its components."""
+    value = F.round(F.col("num").cast("double") / F.col("den"), 9)
+    names = ["lb_density", "lb_core", *[f"ub_{b}" for b in bounds.UPPER]]
+    return bounds.bound_table(bounds.global_stats(stats_of(c, k))).groupBy("comp").pivot("bound", names).agg(F.first(value))
+
+
+def whole_sql(g: str, k: int) -> str:
+    return bounds_sql(g, k).replace("SELECT comp, count(*) AS n,", "SELECT -1::BIGINT AS comp, count(*) AS n,").replace("JOIN kap USING (v) GROUP BY comp)", "JOIN kap USING (v) HAVING count(*) > 0)")
+
+
+for g, k in (("events_300s", 3), ("emb_30", 3), ("page_href2", 4)):
+    add(f"bounds_global{k}_{g}", listed(g, k, lambda c, k=k: whole_bounds(c, k)), whole_sql(g, k))
+    head = bounds_sql(g, k).rsplit("SELECT comp, round(", 1)[0]
+    add(f"dominance{k}_{g}", listed(g, k, lambda c, k=k: bounds.dominance(stats_of(c, k))),
+        head + f"SELECT comp, d2 * x < (t * {k}) * (t * {k}) AS moment_below_ratio, dm < {k} * km AS moment_below_maxcore FROM x")
+    choose = "(" + " * ".join(f"(x - {i})::DOUBLE" for i in range(k)) + f" / {factorial(k)})"
+    add(f"bound_scaling{k}_{g}", listed(g, k, lambda c, k=k: bounds.scaling(stats_of(c, k)).select("comp", "t", F.round("growth", 6).alias("growth"), F.round("share", 6).alias("share"))),
+        head + f"SELECT comp, t::BIGINT AS t, round(pow(t, {k - 1}::DOUBLE / {k}), 6) AS growth, round({choose} / x / pow(t, {k - 1}::DOUBLE / {k}), 6) AS share FROM x")
 for g, k in (("supp_30", 3), ("emb_30", 3)):
     sub = "arcs AS MATERIALIZED (SELECT DISTINCT a.v AS src, b.v AS dst FROM (SELECT m, unnest(m) AS v FROM c) a JOIN (SELECT m, unnest(m) AS v FROM c) b ON a.m = b.m AND a.v <> b.v)"
     add(f"participation{k}_{g}",
@@ -280,6 +305,8 @@ VARIANTS: dict[str, Options] = {
     "classic_cap": Options(search=SearchOptions(flow_options=FlowOptions(height_cap="classic"))),
     "bfs_relabel": Options(search=SearchOptions(flow_options=FlowOptions(relabel="bfs"))),
     "no_relabel": Options(search=SearchOptions(flow_options=FlowOptions(relabel="none"))),
+    "no_edge_prune": Options(edge_prune=False),
+    "cold_start": Options(search=SearchOptions(flow_options=FlowOptions(warm=False))),
     "edge_scan": Options(search=SearchOptions(flow_options=FlowOptions(scan="edge"))),
 }
 for name, o in VARIANTS.items():
@@ -320,9 +347,74 @@ ABLATIONS = {
     "scan": {s: SearchOptions(flow_options=FlowOptions(scan=s)) for s in ("vertex", "edge")},
     "admissible": {a: SearchOptions(flow_options=FlowOptions(admissible=a)) for a in ("relaxed", "classic")},
     "search": {s: SearchOptions(search=s) for s in ("newton", "bisect")},
+    "start": {"warm": SearchOptions(search="bisect"), "cold": SearchOptions(search="bisect", flow_options=FlowOptions(warm=False))},
+}
+#: Bounds that may lie below the optimum: their searches show what such a bound costs, not the answer.
+UNSOUND = ("min3", "moment")
+
+
+def traced(g: str, k: int, name: str) -> Callable:
+    return on(g, lambda e: metrics.search_trace(e, k, ABLATIONS[name]))
+
+
+def trace_answers(g: str, k: int, name: str) -> tuple[Callable, str]:
+    """The answers of an ablation's exact variants, and brute force repeated for each."""
+    exact = {n: o for n, o in ABLATIONS[name].items() if n not in UNSOUND}
+    names = ", ".join(f"('{n}')" for n in exact)
+    twin = brute_sql(g, k)
+    cut = twin.index("SELECT " + str(k) + "::BIGINT AS k")
+    return on(g, lambda e: metrics.search_trace(e, k, exact).select("variant", "num", "den")), f"{twin[:cut]}, vs(variant) AS (VALUES {names}) SELECT variant, b.n // gcd(b.n, b.z) AS num, b.z // gcd(b.n, b.z) AS den FROM b, vs"
+
+
+for name in ABLATIONS:
+    add(f"ablation_{name}_supp_30", traced("supp_30", 3, name))
+    add(f"ablation_answers_{name}_page_href2", *trace_answers("page_href2", 4, name))
+for name in ("height_cap", "bounds", "relabel"):
+    for g, k in (("events_300s", 3), ("events_300s", 4), ("doc_line2", 3), ("doc_line2", 5), ("page_href2", 3)):
+        add(f"ablation_{name}{k}_{g}", traced(g, k, name))
+
+ENUMERATIONS = {
+    "ordered_flushed": {"flush": True},
+    "ordered": {"flush": False},
+    "by_id": {"order": "id", "flush": False},
+    "join": {"method": "join"},
+    "ego": {"method": "ego"},
+    "unordered": {"order": "none", "flush": False},
 }
-for name, variants in ABLATIONS.items():
-    add(f"ablation_{name}_supp_30", on("supp_30", lambda e, v=variants: metrics.search_trace(e, 3, v)))
+for g, k in (("page_href2", 3), ("page_href2", 4), ("events_300s", 4), ("doc_line2", 3)):
+    add(f"ablation_enumerate{k}_{g}", on(g, lambda e, k=k: metrics.enumeration_trace(e, k, ENUMERATIONS)))
+
+
+def levels_sql(arcs: str) -> str:
+    """Partial cliques of one, two and three members that can still become four, over arcs (src, dst)."""
+    return f"""l1 AS (SELECT src FROM {arcs} GROUP BY src HAVING count(*) >= 3),
+l2 AS (SELECT x.src AS a, x.dst AS b FROM {arcs} x JOIN l1 ON l1.src = x.src JOIN {arcs} y ON y.src = x.src JOIN {arcs} z ON z.src = x.dst AND z.dst = y.dst GROUP BY x.src, x.dst HAVING count(*) >= 2),
+l3 AS (SELECT DISTINCT l2.a, l2.b, p.dst AS c FROM l2 JOIN {arcs} p ON p.src = l2.a JOIN {arcs} q ON q.src = l2.b AND q.dst = p.dst
+  JOIN {arcs} r ON r.src = l2.a JOIN {arcs} s ON s.src = l2.b AND s.dst = r.dst JOIN {arcs} t ON t.src = p.dst AND t.dst = r.dst)"""
+
+
+for g in ("events_300s", "page_href2"):
+    for order, arcs in (("id", "e"), ("none", "arcs")):
+        add(f"enumerate_levels4_{order}_{g}", on(g, lambda e, o=order: cliques.level_rows(e, 4, o)),
+            with_(e_sql(g), ARCS, levels_sql(arcs)) + "SELECT 1::BIGINT AS level, (SELECT count(*) FROM l1) AS n_rows UNION ALL SELECT 2, (SELECT count(*) FROM l2) UNION ALL SELECT 3, (SELECT count(*) FROM l3)")
+
+
+def systems(e: DataFrame, k: int) -> dict[str, Callable]:
+    """The four systems that the experiments compare."""
+    return {
+        "serial_maxcore": lambda: baselines.serial_exact(e, k),
+        "serial_combined": lambda: baselines.serial_exact(e, k, "certified"),
+        "parallel": lambda: baselines.parallel_exact(e, k),
+        "kcds": lambda: pipeline.densest(e, k),
+    }
+
+
+for g, k in (("doc_line2", 3), ("doc_line2", 4), ("page_href2", 4), ("page_href2", 5)):
+    add(f"overall{k}_{g}", on(g, lambda e, k=k: metrics.overall(systems(e, k))))
+    twin = brute_sql(g, k)
+    at = twin.index("SELECT " + str(k) + "::BIGINT AS k")
+    add(f"overall_answers{k}_{g}", on(g, lambda e, k=k: metrics.overall(systems(e, k)).select("system", "k", "num", "den", "size")),
+        twin[:at] + ", sy(system) AS (VALUES ('serial_maxcore'), ('serial_combined'), ('parallel'), ('kcds')) " + twin[at:].replace("SELECT ", "SELECT system, ", 1) + ", sy")
 for g in ("page_href2", "supp_30"):
     add(f"task_sizes_{g}", on(g, lambda e: cliques.task_sizes(e, "id")),
         with_(e_sql(g)) + "SELECT e.src AS root, count(*) AS n_candidates, (SELECT count(*) FROM e a JOIN e b ON a.src = e.src AND b.src = e.src JOIN e x ON x.src = a.dst AND x.dst = b.dst) AS n_valid, count(*) + (SELECT count(*) FROM e a JOIN e b ON a.src = e.src AND b.src = e.src JOIN e x ON x.src = a.dst AND x.dst = b.dst) AS task_size FROM e GROUP BY e.src")

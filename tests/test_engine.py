@@ -134,3 +134,49 @@ def test_weak_components_are_skipped_without_a_flow(edges):
     assert value == 2 and chosen == set(range(5))
     status = {min(x.members): (x.status, x.flows) for x in r.solved.collect()}
     assert status[0][0] == "OPTIMAL" and status[10] == ("SKIPPED", 0)
+
+
+def test_edge_prune_decides_how_components_hang_together(edges):
+    bridged = edges("0-1 0-2 1-2 2-3 3-4 3-5 4-5")
+    with_it, without = (answer(bridged, 3, Options(edge_prune=on)) for on in (True, False))
+    assert with_it[:2] == without[:2] == (Fraction(1, 3), set(range(6)))
+    assert (with_it[2].counts["n_components"], without[2].counts["n_components"]) == (2, 1)
+
+
+@pytest.mark.parametrize("order", ["id", "none"])
+def test_rows_between_levels(edges, order):
+    from itertools import permutations
+
+    plain = pairs(TOY15)
+    near = {}
+    for a, b in plain:
+        near.setdefault(a, set()).add(b)
+        if order == "none":
+            near.setdefault(b, set()).add(a)
+    want, partials = {}, [((v,), near[v]) for v in near]
+    for level in (1, 2, 3):
+        partials = [p for p in partials if len(p[1]) >= 4 - level]
+        want[level] = len(partials)
+        partials = [((*m, w), cand & near.get(w, set())) for m, cand in partials for w in cand]
+    assert {r.level: r.n_rows for r in cliques.level_rows(edges(TOY15), 4, order).collect()} == want
+    assert len(partials) == len(small.cliques(plain, 4)) * (len(list(permutations(range(4)))) if order == "none" else 1)
+
+
+def test_enumeration_and_systems_side_by_side(edges):
+    from kcds import queries
+
+    e = edges(FIG2)
+    traced = {r.variant: (r.n_cliques, r.n_rows) for r in metrics.enumeration_trace(e, 3, {"ordered": {}, "unordered": {"order": "none"}, "ego": {"method": "ego"}}).collect()}
+    assert {n for n, _ in traced.values()} == {5} and traced["unordered"][1] > traced["ordered"][1] and traced["ego"][1] is None
+    rows = metrics.overall(queries.systems(e, 3)).collect()
+    assert len(rows) == 4 and {(r.num, r.den, r.size, r.status) for r in rows} == {(1, 1, 5, "OPTIMAL")} and rows[0].speedup == 1.0
+
+
+def test_bounds_of_the_whole_graph(edges):
+    from kcds.operators import bounds
+
+    found = core.with_ids(cliques.enumerate_cliques(edges("0-1 0-2 1-2 3-4 3-5 4-5"), 3))
+    stats = pipeline.component_stats(found, core.clique_core(found), 3)
+    whole = bounds.global_stats(stats).first()
+    assert (whole.comp, whole.n, whole.t, whole.kappa_max, whole.d_max, int(whole.sum_d2)) == (-1, 6, 2, 1, 1, 6)
+    assert bounds.scaling(stats).count() == bounds.dominance(stats).count() == 2
