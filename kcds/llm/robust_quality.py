@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from kcds.llm.arrow import slices
 from kcds.llm.rows import few, row_identity
-from kcds.session import durable
+from kcds.session import durable, release
 
 _WORD = re.compile(r"[^\x20\x09-\x0D]+")
 _SYMBOL = re.compile(r"[#*$%&|<>]")
@@ -198,6 +198,8 @@ def mcd_estimates(rows: DataFrame, by: list[str]) -> DataFrame:
         fit = _sized(both.select(*keys, *pick.values(), better.alias("moved")))
         if fit.where("moved").isEmpty():
             break
+        del measured, bins, cut, inner, fresh, both
+        release()  # each step plans a dozen stages anew; the driver keeps their garbage otherwise
     best = Window.partitionBy(*by).orderBy("logdet", "start")
     raw = fit.withColumn("place", F.row_number().over(best)).where("place = 1").select(*by, "centre", "inverse")
     inner = _on(rows, raw, by).where(_distance() <= CHI2_REWEIGHT)
