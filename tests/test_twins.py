@@ -8,7 +8,9 @@ from math import comb
 
 import pytest
 
+from kcds import queries
 from kcds.operators import cliques, metrics, twins
+from kcds.plans import pipeline
 
 
 def blown_up(seed: int) -> list[tuple[int, int]]:
@@ -60,3 +62,31 @@ def test_no_edges(spark):
     assert cliques.count_cliques(none, 3, "degree").first()[0] == 0
     assert cliques.degree_only(none, 3, "degree").count() == 0
     assert [tuple(r) for r in cliques.level_rows(none, 3, "none").orderBy("level").collect()] == [(1, 0), (2, 0)]
+
+
+def test_complete_components_are_settled(spark, edges, monkeypatch):
+    """Two complete components of equal size, a smaller one and a path of triangles: with and without closed form, and never listed."""
+    groups = [range(0, 9), range(20, 29), range(40, 46)]
+    pairs = [p for g in groups for p in combinations(g, 2)] + [(60, 61), (60, 62), (61, 62), (62, 63), (61, 63)]
+    e = edges(pairs)
+    plain = pipeline.densest(e, 3)
+    monkeypatch.setattr(twins, "LISTED", 30)  # C(9, 3) = 84 cliques are settled, C(6, 3) = 20 are listed
+    r = pipeline.densest(e, 3)
+    assert (r.num, r.den) == (plain.num, plain.den) == (28, 3)
+    assert {x.v for x in r.members.collect()} == {x.v for x in plain.members.collect()} == {*groups[0], *groups[1]}
+    assert r.counts["n_cliques"] == plain.counts["n_cliques"] == 84 + 84 + 20 + 2
+    whole, rest = twins.split_complete(e, 3)
+    assert whole.count() == 18 and rest.count() == 15 + 5
+    same = lambda df: sorted(map(tuple, df.collect()))
+    settled = same(queries.stats_of_graph(e, 3))
+    monkeypatch.setattr(twins, "LISTED", 10**6)
+    assert settled == same(queries.stats_of_graph(e, 3))
+
+
+def test_answer_of_a_complete_graph(edges):
+    """C(60, 5) cliques are not listed; the whole graph is the answer of the pipeline and of every variant of a search."""
+    e = edges(list(combinations(range(60), 2)))
+    r = pipeline.densest(e, 5)
+    assert r.num * 60 == comb(60, 5) * r.den and r.members.count() == 60
+    traced = metrics.search_trace(e, 5, queries.ABLATIONS["search"]).collect()
+    assert [(x.variant, x.num, x.den) for x in traced] == [("newton", r.num, r.den), ("bisect", r.num, r.den)]
