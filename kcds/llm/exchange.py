@@ -73,7 +73,7 @@ PACKED_BYTES = 32 << 20
 
 def _packed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """One compressed Arrow stream of (doc_id, text) a part and slice."""
-    options = pa.ipc.IpcWriteOptions(compression="zstd")
+    options = pa.ipc.IpcWriteOptions(compression=pa.Codec("zstd", compression_level=3))
     for batch in batches:
         for piece in slices(batch, "text", PACKED_BYTES):
             table = pa.Table.from_batches([piece]).sort_by("part")

@@ -20,6 +20,7 @@ import zlib
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -46,12 +47,13 @@ def words_of(raw: bytes) -> list[bytes]:
     return raw.translate(_LOWER).split()
 
 
-class _Ids(dict):
-    """Dense ids of words in order of appearance."""
-
-    def __missing__(self, word: bytes) -> int:
-        self[word] = n = len(self)
-        return n
+def _words(texts: pa.Array) -> tuple[pa.DictionaryArray, np.ndarray]:
+    """The words of all texts, as words_of gives them, by their distinct ones, and how many each text holds."""
+    listed = pc.ascii_split_whitespace(pc.ascii_lower(texts.view(pa.string())))
+    ends, words = np.cumsum(listed.value_lengths().to_numpy()), listed.flatten()
+    some = pc.greater(pc.binary_length(words), 0)  # a text that begins or ends with white space has an empty piece there
+    held = np.diff(np.concatenate([[0], np.cumsum(some.to_numpy(zero_copy_only=False))])[np.concatenate([[0], ends])])
+    return words.filter(some).dictionary_encode(), held
 
 
 def _hashes(words) -> np.ndarray:
@@ -68,38 +70,36 @@ class _Part:
 
     def __init__(self, table: pa.Table):
         self.ids = []
-        ids = _Ids()
-        end = ids[END]
-        tokens, sizes = [], []
+        hashes, codes, sizes, n = [], [], [], 0
         for docs in unpacked(table):
             self.ids += docs.column("doc_id").to_pylist()
-            for t in docs.column("text"):
-                words = words_of(t.as_py())
-                tokens.append(np.fromiter(map(ids.__getitem__, words), np.int32, len(words)))
-                tokens.append(np.array([end], np.int32))
-                sizes.append(len(words) + 1)
-        self.sizes = np.array(sizes, np.int64)
-        hashes = _hashes(ids)
-        by_hash = np.argsort(hashes)
-        rank = np.empty(len(hashes), np.int64)
-        rank[by_hash] = np.arange(len(hashes))
-        token = rank[np.concatenate(tokens)]
-        del tokens
-        self.vocabulary = hashes[by_hash]
-        width = len(hashes)
+            for texts in docs.column("text").chunks:
+                words, held = _words(texts)
+                hashes += [_hashes(words.dictionary.view(pa.binary()).to_pylist()), _hashes([END])]
+                codes.append(np.insert(words.indices.to_numpy(), np.cumsum(held), len(words.dictionary)) + np.int32(n))
+                sizes.append(held + 1)
+                n += len(words.dictionary) + 1
+        self.sizes = np.concatenate(sizes).astype(np.int64)
+        self.vocabulary, rank = np.unique(np.concatenate(hashes), return_inverse=True)
+        del hashes
+        token = rank[np.concatenate(codes)]
+        del codes, rank
+        end = np.searchsorted(self.vocabulary, _hashes([END])[0])
+        width = len(self.vocabulary)
         key = token * width
         key[1:] += token[:-1]
-        key[0] += rank[end]
+        key[0] += end
         del token
         order = np.argsort(key)
         ordered = key[order]
         new = np.concatenate([[True], ordered[1:] != ordered[:-1]])
         start = np.flatnonzero(new)
-        self.word, self.context = self.vocabulary[ordered[start] // width], (ordered[start] % width).astype(np.int32)
+        word = ordered[start] // width
+        self.word, self.context = self.vocabulary[word], (ordered[start] - word * width).astype(np.int32)
         train = np.repeat(np.array([not held_out(i) for i in self.ids]), self.sizes)
-        self.count = np.add.reduceat(train[order].astype(np.int64), start)
-        self.pair = np.empty(len(key), np.int64)
-        self.pair[order] = np.cumsum(new) - 1
+        self.count = np.add.reduceat(train[order], start, dtype=np.int64)
+        self.pair = np.empty(len(key), np.int32)
+        self.pair[order] = np.cumsum(new, dtype=np.int32) - np.int32(1)
 
     def slices(self, buckets: int):
         """(bucket, slice of the pairs)."""
@@ -119,14 +119,17 @@ class _Part:
 
 def log_gamma(x: np.ndarray) -> np.ndarray:
     """Logarithm of the gamma function of positive numbers: recurrence up to 8, then Stirling's series."""
-    x = np.array(x, np.float64)
-    shift = np.ones_like(x)
-    for _ in range(8):
-        low = x < 8
-        shift = np.where(low, shift * x, shift)
-        x = np.where(low, x + 1, x)
+    x = np.array(x, np.float64, ndmin=1)
+    low = np.flatnonzero(x < 8)
+    small = x[low]
+    shift = small.copy()
+    for i in range(1, 8):
+        shift *= small + i
+    x[low] = small + 8
     y = 1 / (x * x)
-    return (x - 0.5) * np.log(x) - x + 0.9189385332046727 + (1 / 12 - y * (1 / 360 - y / 1260)) / x - np.log(shift)
+    out = (x - 0.5) * np.log(x) - x + 0.9189385332046727 + (1 / 12 - y * (1 / 360 - y / 1260)) / x
+    out[low] -= np.log(shift)
+    return out
 
 
 def _seated_once(count, parent, elsewhere, strength, discount, rng) -> tuple[np.ndarray, np.ndarray]:
@@ -510,14 +513,14 @@ def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     opened, opened_at = stored(state.where(F.col("part") == ALL).groupBy("bucket").applyInArrow(_opened(m), _ddl(_NEWS)), "seats")
     # names of contexts serve the questions only from here on, and pairs no longer need theirs
     rest = state.where(F.col("part") != AGAIN).withColumn("contexts", F.when(F.col("part") <= ASK, F.col("contexts"))).withColumn("at", F.when(F.col("part") >= 0, F.col("at")))
-    rest, _ = stored(rest, "seats")
+    rest, rest_at = stored(rest, "seats")
     discard(spark, state_at)
     n_train, vocabulary, customers, ones, twos = _gathered(opened, 5).tolist()
     roots = [(customers, _discount(ones, twos))]
     heard, heard_at = stored(opened.where("kind IN ('base', 'mine')").groupBy("to").applyInArrow(_summed, _ddl(_NEWS)), "seats")
     discard(spark, opened_at)
     grid = len(STRENGTHS) * len(DISCOUNTS)
-    by_context, totals = _gathered(heard, grid, "fit"), stored(heard.where("kind = 'total'"), "seats")[0]
+    by_context, (totals, totals_at) = _gathered(heard, grid, "fit"), stored(heard.where("kind = 'total'"), "seats")
     heard = heard.where("kind = 'base'")
     by_pair = _gathered(again.groupBy("bucket").cogroup(heard.groupBy("bucket")).applyInArrow(_weighed(vocabulary, roots[0]), _ddl(_NEWS)), grid, "fit")
     i, j = np.unravel_index(np.argmax(by_context + by_pair), (len(STRENGTHS), len(DISCOUNTS)))
@@ -567,6 +570,10 @@ def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     asks = rest.where(F.col("part") <= ASK).select(F.lit("ask").alias("kind"), F.col("bucket").alias("to"), (ASK - F.col("part")).alias("bucket"), F.col("contexts").alias("keys"), F.lit(None).cast("binary").alias("payload"))
     answers = asks.union(totals).union(news.where("kind = 'more'")).groupBy("to").applyInArrow(_answered, _ddl(_REPLY))
     replies = rest.where(F.col("part") >= ALL).groupBy("bucket").cogroup(news.where("kind = 'tables'").groupBy("bucket")).applyInArrow(_replied, _ddl(_REPLY)).union(answers)
+    replies, _ = stored(replies, "seats")
+    for path in (rest_at, totals_at, news_at):
+        discard(spark, path)
+    release()
     return dealt_docs.groupBy("part").cogroup(replies.groupBy("part")).applyInArrow(
         finish, "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
     )

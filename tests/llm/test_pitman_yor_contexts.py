@@ -4,11 +4,14 @@ from __future__ import annotations
 
 import math
 from collections import Counter
+from pathlib import Path
 
 import numpy as np
+import pyarrow as pa
 import pytest
 
 from kcds.llm import pitman_yor
+from kcds.session import checkpoint_dir
 
 
 def test_rare_contexts_have_restaurants(spark):
@@ -79,3 +82,22 @@ def test_probabilities_sum_to_one():
     tables = np.minimum(count, rng.integers(1, 3, 51))
     context = pitman_yor.context_probability(count, tables, count.sum(), tables.sum(), root, 12.0, 0.6)
     assert math.isclose(context.sum(), 1)
+
+
+def test_only_the_replies_stay_stored(spark):
+    """Restaurants and news are deleted before the texts cross the network a second time."""
+    rows = [(i, f"some words {i % 7} and other words {i % 3}") for i in range(60)]
+    folder = Path(checkpoint_dir(spark).removeprefix("file:"))
+    before = set(folder.glob("seats-*"))
+    out = pitman_yor.score_documents(spark.createDataFrame(rows, "doc_id long, text string"), parts=3)
+    assert len(set(folder.glob("seats-*")) - before) == 1
+    assert out.count() == 60
+
+
+def test_words_of_arrays():
+    """Arrow's splitting gives the words that cutting at white space gives."""
+    raw = [b"", b" ", b"\x0b\x0cA\x1c\x85 b\xc2\xa0c\r\n", b" x", b"x ", b"\xff\xfe A", b"END", b"\x00 \x00a", b"a  b\t\tA"]
+    words, held = pitman_yor._words(pa.array(raw, pa.binary()))
+    assert held.tolist() == [len(pitman_yor.words_of(t)) for t in raw]
+    distinct = words.dictionary.view(pa.binary()).to_pylist()
+    assert [distinct[i] for i in words.indices.to_pylist()] == [w for t in raw for w in pitman_yor.words_of(t)]
