@@ -25,6 +25,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from kcds.llm.arrow import trim
 from kcds.llm.exchange import bucket_bounds, dealt_packed, n_parts, pack, unpack, unpacked
 from kcds.session import discard, release, stored
 
@@ -50,23 +51,40 @@ def words_of(raw: bytes) -> list[bytes]:
 def _words(texts: pa.Array) -> tuple[pa.DictionaryArray, np.ndarray]:
     """The words of all texts, as words_of gives them, by their distinct ones, and how many each text holds."""
     listed = pc.ascii_split_whitespace(pc.ascii_lower(texts.view(pa.string())))
-    ends, words = np.cumsum(listed.value_lengths().to_numpy()), listed.flatten()
-    some = pc.greater(pc.binary_length(words), 0)  # a text that begins or ends with white space has an empty piece there
-    held = np.diff(np.concatenate([[0], np.cumsum(some.to_numpy(zero_copy_only=False))])[np.concatenate([[0], ends])])
-    return words.filter(some).dictionary_encode(), held
+    held, words = listed.value_lengths().to_numpy(), listed.flatten().dictionary_encode()
+    # a text that begins or ends with white space has an empty piece there
+    empty = words.dictionary.index(pa.scalar("", pa.string())).as_py()
+    if empty < 0:
+        return words, held
+    codes = words.indices.to_numpy()
+    some = codes != empty
+    held = np.diff(np.concatenate([[0], np.cumsum(some)])[np.concatenate([[0], np.cumsum(held)])])
+    codes = codes[some]
+    codes -= codes > empty
+    return pa.DictionaryArray.from_arrays(pa.array(codes), words.dictionary.filter(pc.not_equal(words.dictionary, ""))), held
 
 
 def _hashes(words) -> np.ndarray:
     return np.fromiter(map(xxhash.xxh3_64_intdigest, words), _U, len(words))
 
 
+def _hashes_of(words: pa.Array) -> np.ndarray:
+    """_hashes of an Arrow array of strings, cut out of its bytes."""
+    if not len(words):
+        return np.empty(0, _U)
+    _, ends, raw = words.buffers()
+    ends = np.frombuffer(ends, np.int32)[words.offset : words.offset + len(words) + 1].tolist()
+    raw = raw.to_pybytes() if raw else b""
+    return _hashes([raw[i:j] for i, j in zip(ends, ends[1:])])
+
+
 def held_out(doc_id: int | None) -> bool:
     """Whether crc32 of the id's text leaves 2 modulo 7; a null id is written as an empty text."""
     return zlib.crc32(b"" if doc_id is None else str(doc_id).encode()) % 7 == 2
 
 
 class _Part:
-    """A part's documents as (word, context) pairs, sorted by word; a context is the position of the word before in ``vocabulary``."""
+    """A part's documents as (word, context) pairs, sorted by word; both are positions in ``vocabulary``, a context that of the word before."""
 
     def __init__(self, table: pa.Table):
         self.ids = []
@@ -75,43 +93,54 @@ class _Part:
             self.ids += docs.column("doc_id").to_pylist()
             for texts in docs.column("text").chunks:
                 words, held = _words(texts)
-                hashes += [_hashes(words.dictionary.view(pa.binary()).to_pylist()), _hashes([END])]
+                hashes += [_hashes_of(words.dictionary), _hashes([END])]
                 codes.append(np.insert(words.indices.to_numpy(), np.cumsum(held), len(words.dictionary)) + np.int32(n))
                 sizes.append(held + 1)
                 n += len(words.dictionary) + 1
+                del words
+            del docs, texts
+        trim()
         self.sizes = np.concatenate(sizes).astype(np.int64)
         self.vocabulary, rank = np.unique(np.concatenate(hashes), return_inverse=True)
         del hashes
-        token = rank[np.concatenate(codes)]
+        token = rank.astype(np.int32)[np.concatenate(codes)]
         del codes, rank
         end = np.searchsorted(self.vocabulary, _hashes([END])[0])
         width = len(self.vocabulary)
-        key = token * width
+        key = token * np.int64(width)
         key[1:] += token[:-1]
         key[0] += end
         del token
         order = np.argsort(key)
-        ordered = key[order]
-        new = np.concatenate([[True], ordered[1:] != ordered[:-1]])
+        key = key[order]
+        new = _runs(key)
         start = np.flatnonzero(new)
-        word = ordered[start] // width
-        self.word, self.context = self.vocabulary[word], (ordered[start] - word * width).astype(np.int32)
         train = np.repeat(np.array([not held_out(i) for i in self.ids]), self.sizes)
-        self.count = np.add.reduceat(train[order], start, dtype=np.int64)
+        self.count = np.add.reduceat(train[order], start, dtype=np.int32)
         self.pair = np.empty(len(key), np.int32)
         self.pair[order] = np.cumsum(new, dtype=np.int32) - np.int32(1)
+        del order, new, train
+        key = key[start]
+        del start
+        word = key // width
+        self.word, self.context = word.astype(np.int32), (key - word * width).astype(np.int32)
+        del key, word
+        trim()
 
     def slices(self, buckets: int):
-        """(bucket, slice of the pairs)."""
-        bounds = bucket_bounds(self.word, buckets)
-        for b, (i, j) in enumerate(zip(bounds[:-1], bounds[1:])):
-            if i < j:
-                yield b, slice(i, j)
+        """(bucket, slice of the pairs, slice of the vocabulary): every word of the vocabulary is that of some pairs."""
+        bounds = bucket_bounds(self.vocabulary, buckets)
+        at = np.searchsorted(self.word, bounds)
+        for b in range(buckets):
+            if bounds[b] < bounds[b + 1]:
+                yield b, slice(at[b], at[b + 1]), slice(bounds[b], bounds[b + 1])
 
     def messages(self, buckets: int):
-        """(bucket, slice of the pairs, distinct contexts of the slice, position of each pair's context in these)."""
-        for b, at in self.slices(buckets):
-            yield b, at, *np.unique(self.context[at], return_inverse=True)
+        """(bucket, its words, how many pairs each has, distinct contexts of the pairs, position of each pair's context in these, counts of the pairs)."""
+        for b, at, words in self.slices(buckets):
+            used, inverse = np.unique(self.context[at], return_inverse=True)
+            runs = np.bincount(self.word[at] - np.int32(words.start)).astype(np.int32)
+            yield b, self.vocabulary[words], runs, self.vocabulary[used], inverse.astype(np.int32), self.count[at]
 
     def per_document(self, values: np.ndarray) -> np.ndarray:
         return np.add.reduceat(values, np.concatenate([[0], np.cumsum(self.sizes)[:-1]]))
@@ -198,12 +227,11 @@ def seat(count, parent, elsewhere, strength: float, discount: float, rng: np.ran
             law = np.cumsum(np.concatenate([np.ones((1, len(at))), np.cumprod(odds, axis=0)]), axis=0)
             out[at] = 1 + (u[at] * law[-1] >= law[:-1]).sum(axis=0)
     big = order[np.searchsorted(sizes, exact + 1) :]
-    best, top = np.ones(len(big)), np.full(len(big), -np.inf)
-    for _ in range(draws if len(big) else 0):  # the largest of log weight + Gumbel noise is a draw in proportion to the weight
-        tables, weight = _seated_once(count[big], parent[big], elsewhere[big], strength, discount, rng)
-        score = weight - np.log(-np.log(rng.random(len(big))))
-        best, top = np.where(score > top, tables, best), np.maximum(score, top)
-    out[big] = best.astype(np.int64)
+    if len(big):  # all draws step together; the largest of log weight + Gumbel noise is a draw in proportion to the weight
+        tables, weight = _seated_once(*(np.tile(x[big], draws) for x in (count, parent, elsewhere)), strength, discount, rng)
+        score = weight - np.log(-np.log(rng.random(len(weight))))
+        best = np.argmax(score.reshape(draws, -1), axis=0)
+        out[big] = tables.reshape(draws, -1)[best, np.arange(len(big))].astype(np.int64)
     return out
 
 
@@ -251,7 +279,7 @@ def _rows(rows: list[tuple], kinds: dict) -> pa.Table:
     return pa.Table.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate(kinds.values())], names=list(kinds))
 
 
-_SENT = {"part": pa.int32(), "bucket": pa.int32(), "keys": pa.binary(), "contexts": pa.binary(), "at": pa.binary(), "counts": pa.binary()}
+_SENT = {"part": pa.int32(), "bucket": pa.int32(), "keys": pa.binary(), "runs": pa.binary(), "contexts": pa.binary(), "at": pa.binary(), "counts": pa.binary()}
 _STATE = {"bucket": pa.int32(), "part": pa.int32(), "contexts": pa.binary(), "dish": pa.binary(), "at": pa.binary(), "counts": pa.binary(), "first": pa.binary()}
 _NEWS = {"kind": pa.string(), "to": pa.int32(), "bucket": pa.int32(), "keys": pa.binary(), "payload": pa.binary()}
 _REPLY = {"part": pa.int32(), "bucket": pa.int32(), "payload": pa.binary()}
@@ -269,33 +297,41 @@ def _merged(table: pa.Table) -> pa.Table:
     """A bucket's distinct pairs with their counts, those to be seated again, and which pairs each part asked for; questions about contexts pass through."""
     bucket = table.column("bucket")[0].as_py()
     rows, sent = [], []
-    for part, a, b, c, d in zip(*(table.column(x).to_pylist() for x in ("part", "keys", "contexts", "at", "counts"))):
-        if b is None:
-            rows.append((bucket, ASK - part, a, None, None, None, None))
+    for part, keys, runs, near, at, counts in zip(*(table.column(x).to_pylist() for x in list(_SENT) if x != "bucket")):
+        if near is None:
+            rows.append((bucket, ASK - part, keys, None, None, None, None))
         else:
-            sent.append((part, unpack(a, _U, True), unpack(b, _U, True), unpack(c, np.int32), unpack(d, np.int64)))
+            sent.append((part, unpack(keys, _U, True), unpack(runs, np.int32), unpack(near, _U, True), at, counts))
     if not sent:
         return _rows(rows, _STATE)
-    contexts = np.unique(np.concatenate([x[2] for x in sent]))
-    asked = [np.searchsorted(contexts, x[2]).astype(np.int32) for x in sent]
-    word, context = np.concatenate([x[1] for x in sent]), np.concatenate([a[x[3]] for a, x in zip(asked, sent)])
-    order = np.lexsort((context, word))
-    w, c = word[order], context[order]
-    new = _runs(w) | _runs(c)
+    words, contexts = (np.unique(np.concatenate([x[i] for x in sent])) for i in (1, 3))
+    width = len(contexts)
+    ends = np.cumsum([0] + [int(x[2].sum()) for x in sent])
+    key = np.empty(ends[-1], np.int64)
+    for (_, keys, runs, near, at, _), i, j in zip(sent, ends, ends[1:]):
+        key[i:j] = np.repeat(np.searchsorted(words, keys) * width, runs)
+        key[i:j] += np.searchsorted(contexts, near)[unpack(at, np.int32)]
+    order = np.argsort(key)
+    key = key[order]
+    new = _runs(key)
     start = np.flatnonzero(new)
-    pair = np.empty(len(word), np.int32)
-    pair[order] = np.cumsum(new) - 1
-    dish = (np.cumsum(_runs(w[start])) - 1).astype(np.int32)
-    count = np.add.reduceat(np.concatenate([x[4] for x in sent])[order], start)
-    c = c[start]
+    pair = np.empty(len(key), np.int32)
+    pair[order] = np.cumsum(new, dtype=np.int32) - np.int32(1)
+    count = np.add.reduceat(np.concatenate([unpack(x[5], np.int32) for x in sent])[order], start, dtype=np.int64)
+    del order, new
+    key = key[start]
+    del start
+    dish = key // width
+    dish, c = dish.astype(np.int32), (key - dish * width).astype(np.int32)
+    del key
     rows.append((bucket, ALL, pack(contexts, True), pack(dish, True), pack(c), pack(count), None))
     again = np.flatnonzero(count > 1)
     mine, at = np.unique(c[again], return_inverse=True)
     dishes, dish_at = np.unique(dish[again], return_inverse=True)
     first = np.bincount(dish, weights=count > 0).astype(np.int64)
     rows.append((bucket, AGAIN, pack(contexts[mine], True), pack(dish_at.astype(np.int32)), pack(at.astype(np.int32)), pack(count[again]), pack(first[dishes])))
-    for x, mine in zip(sent, np.split(pair, np.cumsum([len(x[1]) for x in sent])[:-1])):
-        rows.append((bucket, x[0], None, None, pack(mine, True), None, None))
+    for x, i, j in zip(sent, ends, ends[1:]):
+        rows.append((bucket, x[0], None, None, pack(pair[i:j], True), None, None))
     return _rows(rows, _STATE)
 
 
@@ -501,9 +537,9 @@ def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     def send(table: pa.Table) -> pa.Table:
         p = _Part(table)
         part = table.column("part")[0].as_py()
-        rows = [(part, b, pack(p.word[at], True), pack(p.vocabulary[used], True), pack(inverse.astype(np.int32)), pack(p.count[at])) for b, at, used, inverse in p.messages(n)]
+        rows = [(part, b, pack(words, True), pack(runs), pack(near, True), pack(at), pack(counts)) for b, words, runs, near, at, counts in p.messages(n)]
         bounds = bucket_bounds(p.vocabulary, m)  # every word precedes another or the end
-        return _rows([*rows, *[(part, b, pack(p.vocabulary[i:j], True), None, None, None) for b, (i, j) in enumerate(zip(bounds[:-1], bounds[1:])) if i < j]], _SENT)
+        return _rows([*rows, *[(part, b, pack(p.vocabulary[i:j], True), None, None, None, None) for b, (i, j) in enumerate(zip(bounds[:-1], bounds[1:])) if i < j]], _SENT)
 
     dealt_docs = dealt_packed(docs, n, id_col, text_col)
     # what later steps read is written in the shared folder and deleted once nothing reads it any more
@@ -551,17 +587,19 @@ def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         got = dict(zip(replies.column("bucket").to_pylist(), replies.column("payload").to_pylist()))
         contexts = np.concatenate([np.cumsum(unpack(got.pop(-1 - b), np.int64).reshape(1 + KEPT, -1), axis=0) for b in range(m) if bounds[b] < bounds[b + 1]], axis=1)
         probability, dish = np.zeros(len(p.word)), np.zeros(len(p.word), np.int64)
-        for b, at in p.slices(n):
-            first = _runs(p.word[at])
-            size, w = len(p.word[at]), int(first.sum())
-            pairs, words = np.split(unpack(got.pop(b), np.int64), [(1 + KEPT) * size])
+        for b, at, words in p.slices(n):
+            size, w = at.stop - at.start, words.stop - words.start
+            pairs, by_word = np.split(unpack(got.pop(b), np.int64), [(1 + KEPT) * size])
             count, *tables = np.cumsum(pairs.reshape(-1, size), axis=0)
-            dish[at], *served = np.cumsum(words.reshape(-1, w), axis=0)[:, np.cumsum(first) - 1]
+            dish[at], *served = np.cumsum(by_word.reshape(-1, w), axis=0)[:, p.word[at] - words.start]
             customers, *opened = contexts[:, p.context[at]]
             for s, (all_customers, root_discount) in enumerate(roots):
                 parent = root_probability(served[s], all_customers, root_discount, vocabulary)
                 probability[at] += context_probability(count, tables[s], customers, opened[s], parent, strength, discount)
+        del contexts, got
+        trim()
         score = p.per_document(np.log10(probability / KEPT)[p.pair])
+        del probability
         plain = p.per_document(np.log10((dish + 1) / (n_train + vocabulary + 1))[p.pair])
         known = p.per_document((dish > 0)[p.pair].astype(np.int64))
         values = [p.ids, [held_out(i) for i in p.ids], p.sizes, known, np.full(len(p.ids), n_train), plain, score]
