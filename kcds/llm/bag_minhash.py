@@ -393,7 +393,9 @@ def _merged(comp: DataFrame | None, fresh: DataFrame) -> DataFrame:
     edges = fresh.select(F.col("a").alias("src"), F.col("b").alias("dst"))
     if comp is not None:
         edges = edges.union(comp.where("v <> comp").select(F.col("comp").alias("src"), F.col("v").alias("dst")))
-    return durable(star_contract(edges))
+    merged = durable(star_contract(edges))
+    release()  # the rounds are planned anew; the driver keeps their garbage otherwise
+    return merged
 
 
 def keep_one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: float = SIMILARITY) -> DataFrame:
