@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import gc
 import time
 
 from pyspark.sql import functions as F
@@ -28,3 +27,12 @@ def test_last_shuffle_is_let_go(spark, tmp_path):
     while held(spark) > before and time.time() < end:
         time.sleep(0.2)
     assert held(spark) <= before
+
+
+def test_frames_are_let_go_at_once(spark):
+    """Py4J's thread looks once a second what Python let go of, too late for the garbage collection that follows."""
+    release()
+    frames = [spark.range(i) for i in range(300)]
+    del frames
+    release()
+    assert len(spark.sparkContext._gateway._gateway_client.finalizer_deque) < 100

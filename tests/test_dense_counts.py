@@ -5,7 +5,7 @@ from __future__ import annotations
 import numpy as np
 import pytest
 
-from kcds.operators import twins
+from kcds.operators import cliques, components, twins
 
 
 def drawn(n: int, share: float, seed: int) -> np.ndarray:
@@ -38,3 +38,33 @@ def test_lists_are_lent_packed(spark, monkeypatch):
         assert twins.count_cliques(edges, k).first()[0] == counted(near, k)
     ids = np.flatnonzero(np.random.default_rng(2).random(100_000) < 0.1)
     assert len(twins.pack(ids)) < 1.1 * len(ids) and np.array_equal(twins.unpack(twins.pack(ids)), ids)
+
+
+def test_triangle_components_are_counted(spark, monkeypatch):
+    """Components and triangles without a list of triangles: several parts, twins, edges in no triangle, and no triangle at all."""
+    near = np.zeros((140, 140), bool)
+    near[:50, :50], near[50:90, 50:90], near[90:95, 90:95] = drawn(50, 0.3, 3), drawn(40, 0.5, 4), drawn(5, 1.0, 5)
+    near[10, 60] = near[95, 96] = near[96, 97] = near[97, 98] = True
+    edges = spark.createDataFrame([(int(a) * 10**12 - 5, int(b) * 10**12 - 5) for a, b in zip(*np.nonzero(near))], "src long, dst long")
+    monkeypatch.setattr(twins, "PACKED_ARCS", 60)
+    found = cliques.enumerate_cliques(edges, 3)
+    comp = components.of_cliques(found)
+    sizes = {r.comp: r["count"] for r in components.assign_cliques(found, comp).groupBy("comp").count().collect()}
+    vertices = {r.comp: r["count"] for r in comp.groupBy("comp").count().collect()}
+    monkeypatch.setattr(cliques, "enumerate_cliques", None)
+    got = {r.comp: (r.k, r.n, r.t) for r in twins.triangle_components(edges).collect()}
+    assert got == {c: (3, vertices[c], t) for c, t in sizes.items()} and len(got) > 2
+    assert twins.triangle_components(edges.where("src < 0 AND dst < 20 * 1000000000000 AND dst > 1000000000000")).count() == 0
+
+
+def test_queries_on_vectors_write_no_triangle(spark, monkeypatch):
+    """At 1 GB the list of triangles took more disk than there is."""
+    from kcds import queries
+
+    near = drawn(30, 0.4, 7)
+    edges = spark.createDataFrame([(int(a), int(b)) for a, b in zip(*np.nonzero(near))], "src long, dst long")
+    for module in (queries.cliques, queries.core):
+        monkeypatch.setattr(module, "enumerate_cliques" if module is queries.cliques else "with_ids", lambda *a, **b: pytest.fail("triangles are listed"))
+    monkeypatch.setattr(queries, "edges", lambda g: lambda spark, d: edges)
+    (size,) = queries.Q["cc_clique_sizes3_emb_30"](spark, "").collect()
+    assert size.n_cliques == counted(near, 3)
