@@ -67,4 +67,5 @@ def test_queries_on_vectors_write_no_triangle(spark, monkeypatch):
         monkeypatch.setattr(module, "enumerate_cliques" if module is queries.cliques else "with_ids", lambda *a, **b: pytest.fail("triangles are listed"))
     monkeypatch.setattr(queries, "edges", lambda g: lambda spark, d: edges)
     (size,) = queries.Q["cc_clique_sizes3_emb_30"](spark, "").collect()
-    assert size.n_cliques == counted(near, 3)
+    (scaled,) = queries.Q["bound_scaling3_emb_30"](spark, "").collect()
+    assert size.n_cliques == scaled.t == counted(near, 3)
