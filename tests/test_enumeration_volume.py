@@ -31,3 +31,15 @@ def test_no_shuffle_of_orderings(spark):
     edges = spark.createDataFrame(EDGES, "src long, dst long")
     plan = cliques.enumerate_cliques(edges, 4, order="none", flush=False)._jdf.queryExecution().executedPlan().toString()
     assert "hashpartitioning" not in plan.lower() and plan.count("Exchange RoundRobinPartitioning") <= 1
+
+
+@pytest.mark.parametrize("k", [3, 4, 5])
+@pytest.mark.parametrize("bound", [0, 2_000_000])
+def test_join_chain(spark, monkeypatch, k, bound):
+    """Few arcs are broadcast to every join of the chain: wedges and open partial cliques do not cross the network."""
+    monkeypatch.setattr(cliques, "BROADCAST_ARCS", bound)
+    found = cliques.enumerate_cliques(spark.createDataFrame(EDGES, "src long, dst long"), k, "join")
+    plan = found._jdf.queryExecution().executedPlan().toString()
+    assert ("hashpartitioning" in plan) == (bound == 0)
+    got = [tuple(r.members) for r in found.collect()]
+    assert len(got) == len(set(got)) and set(got) == wanted(k)
