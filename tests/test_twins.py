@@ -90,3 +90,18 @@ def test_answer_of_a_complete_graph(edges):
     assert r.num * 60 == comb(60, 5) * r.den and r.members.count() == 60
     traced = metrics.search_trace(e, 5, queries.ABLATIONS["search"]).collect()
     assert [(x.variant, x.num, x.den) for x in traced] == [("newton", r.num, r.den), ("bisect", r.num, r.den)]
+
+
+@pytest.mark.parametrize("wide", [0, 512])
+@pytest.mark.parametrize("k", [3, 4, 5, 6])
+def test_levels_of_wide_classes(edges, monkeypatch, k, wide):
+    """Classes of several members, one matrix product for the last two members or one step at a time."""
+    monkeypatch.setattr(twins, "WIDE_VERTICES", wide)
+    pairs = blown_up(3)
+    has, vs = set(pairs), sorted({v for p in pairs for v in p})
+    clique = lambda c: all((min(p), max(p)) in has for p in combinations(c, 2))
+    rows = {}
+    for level in range(1, k):
+        able = [c for c in combinations(vs, level) if clique(c) and sum(clique((*c, x)) for x in vs if x not in c) >= k - level]
+        rows[level] = len(able) * len(list(permutations(range(level))))
+    assert {r.level: r.n_rows for r in cliques.level_rows(edges(pairs), k, "none").collect()} == rows
